@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from blockgraph.llm import toxicity
 from blockgraph.llm.neardup import NearDupParams, near_duplicates
 from blockgraph.storage import table
 
@@ -31,7 +32,7 @@ def near_duplicate_sql(size: int, num: int, den: int, source: str = "documents")
     """CTEs that end in ``near(doc_id, n_shingles, component_id, kept)``."""
     return f"""w as (select doc_id, {_WORDS} as ws from {source}),
     s as (select doc_id, case when len(ws) = 0 then [] when len(ws) < {size} then [array_to_string(ws, ' ')]
-        else list_distinct(list_transform(range(1, len(ws) - {size - 2}), i -> array_to_string(ws[i:i + {size - 1}], ' '))) end as sh from w),
+        else list_distinct(list_transform(range(1, len(ws) - {size - 2}), lambda i: array_to_string(ws[i:i + {size - 1}], ' '))) end as sh from w),
     class as (select doc_id, len(sh) as n, md5(array_to_string(list_sort(sh), chr(10))) as k from s),
     rep as (select k, min(doc_id) as rep, any_value(n) as n from class where n > 0 group by k),
     g as (select rep, n, unnest(sh) as g from rep join s on s.doc_id = rep.rep),
@@ -51,3 +52,11 @@ def near_duplicate_sql(size: int, num: int, den: int, source: str = "documents")
 @query("op6_minhash_near_dedup", "with recursive " + near_duplicate_sql(4, 80, 100) + " select doc_id, cast(n_shingles as bigint) as n_shingles, component_id, kept from near")
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), NearDupParams(shingle=4))
+
+
+@query("op5_pu_toxicity")
+def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = toxicity.train(docs, table(spark, sf_dir, "labels"))
+    held_out = ~toxicity.in_training_fold()
+    return toxicity.score(docs, model).select("doc_id", held_out.alias("held_out"), "score", "predicted")

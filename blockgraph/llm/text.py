@@ -36,6 +36,8 @@ def stream(seed: int, n: int) -> np.ndarray:
 
 _SPACE = np.zeros(256, dtype=bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
+_BREAK = _SPACE.copy()
+_BREAK[[*range(0x21, 0x30), *range(0x3A, 0x41), *range(0x5B, 0x61), *range(0x7B, 0x7F)]] = True
 _CODE = stream(11, 256) | np.uint64(1)
 _FOLDED = _CODE.copy()
 _FOLDED[65:91] = _CODE[97:123]
@@ -85,12 +87,16 @@ def slices(offsets: np.ndarray, limit: int = SLICE) -> Iterator[tuple[int, int]]
         i = j
 
 
-def _segment(data: np.ndarray, bounds: np.ndarray, code: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Word hashes, starts and ends in a slice; no word crosses one of ``bounds``."""
+def _segment(data: np.ndarray, bounds: np.ndarray, code: np.ndarray, gap: np.ndarray = _SPACE, prefixes: tuple[int, ...] = ()) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Word hashes, starts and ends in a slice; no word crosses one of ``bounds``.
+
+    With ``prefixes`` the hashes are a matrix: the word, then its first so many bytes (the
+    whole word again where it is shorter).
+    """
     n = len(data)
     if n == 0:
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    space = _SPACE[data]
+        return np.zeros((0, 1 + len(prefixes)) if prefixes else 0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+    space = gap[data]
     before = np.empty(n, dtype=bool)
     before[0] = True
     before[1:] = space[:-1]
@@ -107,36 +113,42 @@ def _segment(data: np.ndarray, bounds: np.ndarray, code: np.ndarray) -> tuple[np
     total = np.empty(n + 1, dtype=np.uint64)
     total[0] = 0
     np.cumsum(code[data] * up, out=total[1:])
-    return mix((total[ends] - total[starts]) * down[starts]), starts, ends
+    whole = mix((total[ends] - total[starts]) * down[starts])
+    if prefixes:
+        heads = [mix((total[np.minimum(starts + m, ends)] - total[starts]) * down[starts] ^ _STEP[m]) for m in prefixes]
+        whole = np.stack([whole, *heads], axis=1)
+    return whole, starts, ends
 
 
-def words(data: np.ndarray, offsets: np.ndarray, fold: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def words(data: np.ndarray, offsets: np.ndarray, fold: bool = True, punctuation: bool = False, prefixes: tuple[int, ...] = ()) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Word hashes of rows, row offsets into them, and byte starts and ends.
 
     A row longer than a slice is cut at white space; a word longer than a slice stays whole.
+    punctuation: ASCII punctuation ends a word as well.
     """
     code = _FOLDED if fold else _CODE
+    gap = _BREAK if punctuation else _SPACE
     hashes, begins, finishes = [], [], []
     for i, j in slices(offsets):
         lo, hi = int(offsets[i]), int(offsets[j])
         if hi - lo <= 2 * SLICE or j - i > 1:
-            h, s, e = _segment(data[lo:hi], offsets[i : j + 1] - lo, code)
+            h, s, e = _segment(data[lo:hi], offsets[i : j + 1] - lo, code, gap, prefixes)
             hashes.append(h), begins.append(s + lo), finishes.append(e + lo)
             continue
         at = lo
         while at < hi:
             to, width = hi, SLICE
             while hi - at > width:
-                gaps = np.flatnonzero(_SPACE[data[at : at + width]])
+                gaps = np.flatnonzero(gap[data[at : at + width]])
                 if len(gaps):
                     to = at + int(gaps[-1]) + 1
                     break
                 width *= 2
-            h, s, e = _segment(data[at:to], np.zeros(0, np.int64), code)
+            h, s, e = _segment(data[at:to], np.zeros(0, np.int64), code, gap, prefixes)
             hashes.append(h), begins.append(s + at), finishes.append(e + at)
             at = to
     if not hashes:
-        return np.zeros(0, np.uint64), np.zeros(len(offsets), np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        return np.zeros((0, 1 + len(prefixes)) if prefixes else 0, np.uint64), np.zeros(len(offsets), np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
     starts = np.concatenate(begins)
     return np.concatenate(hashes), np.searchsorted(starts, offsets), starts, np.concatenate(finishes)
 
