@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from blockgraph.llm import toxicity
+from blockgraph.llm import fingerprint, toxicity
 from blockgraph.llm.neardup import NearDupParams, near_duplicates
 from blockgraph.storage import table
 
@@ -60,3 +60,8 @@ def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
     model = toxicity.train(docs, table(spark, sf_dir, "labels"))
     held_out = ~toxicity.in_training_fold()
     return toxicity.score(docs, model).select("doc_id", held_out.alias("held_out"), "score", "predicted")
+
+
+@query("op10_fingerprints")
+def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprint.edited_likeness(table(spark, sf_dir, "documents"))
