@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from blockgraph.llm import fingerprint, toxicity
+from blockgraph.llm import fingerprint, sentences, toxicity
 from blockgraph.llm.neardup import NearDupParams, near_duplicates
 from blockgraph.storage import table
 
@@ -65,3 +66,9 @@ def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("op10_fingerprints")
 def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprint.edited_likeness(table(spark, sf_dir, "documents"))
+
+
+@query("op8_sentence_span_dedup")
+def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return sentences.remove_repeated_spans(docs).select("doc_id", "text", F.col("_sentences").alias("sentences"), F.col("_removed").alias("removed"))
