@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockgraph.llm import fingerprint, sentences, toxicity
+from blockgraph.llm import decontaminate, fingerprint, sentences, toxicity
 from blockgraph.llm.neardup import NearDupParams, near_duplicates
 from blockgraph.storage import table
 
@@ -72,3 +72,8 @@ def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return sentences.remove_repeated_spans(docs).select("doc_id", "text", F.col("_sentences").alias("sentences"), F.col("_removed").alias("removed"))
+
+
+@query("op4_latent_decontamination")
+def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
