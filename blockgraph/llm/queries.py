@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockgraph.llm import decontaminate, fingerprint, sentences, toxicity
+from blockgraph.llm import decontaminate, fingerprint, packing, sentences, toxicity
 from blockgraph.llm.neardup import NearDupParams, near_duplicates
 from blockgraph.storage import table
 
@@ -77,3 +77,16 @@ def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("op4_latent_decontamination")
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def vocabulary() -> str:
+    """Path of the public vocabulary file that the queries use."""
+    from blockgraph import _tokenizer_assets
+
+    return str(_tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+@query("op7_retrieval_packing")
+def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pieces = packing.pack(table(spark, sf_dir, "documents"), packing.PackParams(vocabulary()))
+    return pieces.select("doc_id", "start", "length", F.crc32("tokens").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
