@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockgraph.llm import decontaminate, fingerprint, packing, sentences, toxicity
+from blockgraph.llm import decontaminate, fingerprint, packing, sentences, toxicity, training_order, warc
 from blockgraph.llm.neardup import NearDupParams, near_duplicates
 from blockgraph.storage import table
 
@@ -90,3 +90,27 @@ def vocabulary() -> str:
 def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
     pieces = packing.pack(table(spark, sf_dir, "documents"), packing.PackParams(vocabulary()))
     return pieces.select("doc_id", "start", "length", F.crc32("tokens").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
+
+
+@query("op9_training_order")
+def op9(spark: SparkSession, sf_dir: str) -> DataFrame:
+    p = training_order.OrderParams(vocabulary())
+    manifest = training_order.write(table(spark, sf_dir, "documents"), p)
+    return training_order.read(manifest, p).select("slot", "shard", "byte_offset", "doc_id", "seq_no", "length", F.crc32("ids").alias("ids_crc32"))
+
+
+_BASE32 = """array_to_string(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', 1 + (((
+    (instr('0123456789abcdef', substr(h, 1 + (5 * i) // 4, 1)) - 1) * 16 + instr('0123456789abcdef', substr(h, 2 + (5 * i) // 4, 1)) - 1) >> (3 - (5 * i) % 4)) & 31), 1)), '')"""
+
+
+@query(
+    "op2_indexed_warc",
+    f"""with b as (select page_id, coalesce(html, '') as html from pages), d as (select page_id, sha1(html) as h, octet_length(encode(html)) as n from b),
+    f as (select h, min(page_id) as first from d group by h)
+    select page_id, cast(n as bigint) as payload_bytes, {_BASE32.replace('(h,', '(d.h,')} as payload_digest,
+        case when page_id = first then 'response' else 'revisit' end as record_type, case when page_id <> first then first end as refers_to
+    from d join f using (h)""",
+)
+def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = warc.write_archives(table(spark, sf_dir, "pages"))
+    return warc.read_records(index).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
