@@ -261,3 +261,17 @@ def verified_links(docs: DataFrame, clusters: DataFrame, sizes: DataFrame, p: Ne
         .select("cluster", "tile_a", "tile_b", "doc_id", "side", "sketch", "shingles")
         .mapInArrow(verify, "src long, dst long")
     )
+
+
+def drop_near_duplicates(docs: DataFrame, p: NearDupParams = NearDupParams()) -> DataFrame:
+    """``docs`` with one document of each group, all columns as they were.
+
+    The document with the smallest id stays; of repeated rows (same id and text) one stays; a
+    row without an id or without words stays.
+    """
+    lost = near_duplicates(docs, p).where("not kept").select(F.col("doc_id").alias("_lost")).distinct()
+    kept = docs.join(lost, docs["doc_id"].cast("long") == lost["_lost"], "left_anti")
+    again = docs.where("doc_id is not null").groupBy(F.col("doc_id").alias("_again")).agg(F.count("*").alias("n")).where("n > 1").select("_again")
+    once = kept.join(again, kept["doc_id"] == again["_again"], "left_anti")
+    more = kept.join(again, kept["doc_id"] == again["_again"], "left_semi").dropDuplicates(["doc_id", "text"])
+    return once.unionByName(more)

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockgraph.llm import decontaminate, fingerprint, packing, sentences, toxicity, training_order, warc
+from blockgraph.llm import chat, decontaminate, fingerprint, packing, quality, sentences, toxicity, training_order, warc
 from blockgraph.llm.neardup import NearDupParams, near_duplicates
 from blockgraph.storage import table
 
@@ -114,3 +114,15 @@ _BASE32 = """array_to_string(list_transform(range(32), lambda i: substr('ABCDEFG
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
     index = warc.write_archives(table(spark, sf_dir, "pages"))
     return warc.read_records(index).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+@query("op1_ordinal_quality")
+def op1(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    ratings = table(spark, sf_dir, "labels").select("doc_id", F.col("quality").alias("grade"))
+    return quality.grade(docs, quality.train(docs, ratings))
+
+
+@query("op3_chat_role_repair")
+def op3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.format_conversations(table(spark, sf_dir, "conversations"))
