@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
@@ -42,7 +44,7 @@ def uniform(*parts) -> Column:
 def send_prob(degree, base: float = 2.718281828459045) -> Column:
     """Probability that a vertex of this degree sends a match request: 1 / log(1 + degree), at most 1."""
     d = F.col(degree) if isinstance(degree, str) else degree
-    return F.least(F.lit(1.0), 1.0 / (F.log1p(d.cast("double")) / F.log(F.lit(float(base)))))
+    return F.least(F.lit(1.0), float(math.log(base)) / F.log1p(F.greatest(d.cast("double"), F.lit(1.0))))
 
 
 def dot(a: str, b: str) -> Column:

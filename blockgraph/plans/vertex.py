@@ -42,15 +42,18 @@ def combine_messages(messages: DataFrame, how: str, level: str = "full") -> Data
     return messages.groupBy("src_pid", "dst").agg(fold) if level == "sender" else messages.groupBy("dst").agg(fold)
 
 
-def run_vertex(pg: PGraph, program: VertexProgram, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None) -> RunResult:
+def run_vertex(pg: PGraph, program: VertexProgram, attributes: DataFrame | None = None, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None) -> RunResult:
     """Run to quiet or to ``program.steps``; returns (vid, value) and a row of counters per superstep.
 
     Only vertices that changed send: the frontier is its own small table joined with the
-    topology, messages are folded per sender block and then per receiver.
+    topology, messages are folded per sender block and then per receiver.  attributes(vid, ...)
+    are columns that ``program.init`` may use; a vertex without a row has nulls.
     """
     spark = pg.edges.sparkSession
     degree = pg.edges.groupBy(F.col("src").alias("vid")).agg(F.count("*").alias("degree"))
     start = pg.vertices.join(degree, "vid", "left").select("vid", "pid", F.coalesce("degree", F.lit(0)).alias("degree"))
+    if attributes is not None:
+        start = start.join(attributes, "vid", "left")
     state = {"state": cut(start.select("vid", "pid", "degree", program.init.alias("value"), program.init.alias("sent"), F.lit(True).alias("active")), "vertices")[0]}
     edges = layout(pg.edges.select("src", "dst", "w", "src_pid", "dst_pid"), "src")
 
