@@ -134,7 +134,7 @@ def _rounded(df: DataFrame, digits: int = 6) -> DataFrame:
     return df.select("vid", F.round("rank", digits).alias("rank"))
 
 
-add("rank_vertex_trade_flow_k20", lambda s, d: _rounded(rank.rank_vertex(pgraph(s, d, "trade_flow"), 20).df, 4), rank_sql("trade_flow", 20, True, 4))
+add("rank_vertex_trade_flow_k20", lambda s, d: _rounded(rank.rank_vertex(pgraph(s, d, "trade_flow"), 20).df), rank_sql("trade_flow", 20, True))
 add("rank_vertex_sparse_trade_k20", lambda s, d: _rounded(rank.rank_vertex(pgraph(s, d, "sparse_trade"), 20).df), rank_sql("sparse_trade", 20))
 add("rank_classic_sparse_trade_k20", lambda s, d: _rounded(rank.rank_classic(build_graph(s, d, "sparse_trade"), 20).df), rank_sql("sparse_trade", 20))
 add("rank_block_event_chain_range", lambda s, d: _rounded(rank.rank_block(pgraph(s, d, "event_chain", "range"), 120).df, 5), rank_sql("event_chain", 160, False, 5))

@@ -21,12 +21,13 @@ def _named(run: RunResult) -> RunResult:
     return RunResult(run.df.select("vid", F.col("value").cast("long").alias("component")), run.metrics, run.info)
 
 
-LABELS = VertexProgram(init=F.col("vid"), send=F.col("value"), update=lambda v, box: F.least(v, box), combine="min")
+def label_program() -> VertexProgram:
+    return VertexProgram(init=F.col("vid"), send=F.col("value"), update=lambda v, box: F.least(v, box), combine="min")
 
 
 def cc_vertex(pg: PGraph, **options) -> RunResult:
     """Every vertex keeps the smallest id it has seen and passes it on when it shrinks."""
-    return _named(run_vertex(pg, LABELS, **options))
+    return _named(run_vertex(pg, label_program(), **options))
 
 
 SCALAR_LABELS = ScalarProgram(

@@ -56,15 +56,15 @@ add("op_agg_approx_distinct", lambda s, d: line(s, d).agg((F.abs(F.approx_count_
 add("op_agg_rollup", lambda s, d: line(s, d).rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("n")), "select l_returnflag, l_linestatus, count(*) as n from lineitem group by rollup (l_returnflag, l_linestatus)")
 add("op_agg_cube", lambda s, d: line(s, d).cube("l_returnflag", "l_linestatus").agg(F.count("*").alias("n")), "select l_returnflag, l_linestatus, count(*) as n from lineitem group by cube (l_returnflag, l_linestatus)")
 add("op_agg_grouping_sets", lambda s, d: line(s, d).groupingSets([["l_returnflag"], ["l_linestatus"]], "l_returnflag", "l_linestatus").agg(F.count("*").alias("n")), "select l_returnflag, l_linestatus, count(*) as n from lineitem group by grouping sets ((l_returnflag), (l_linestatus))")
-add("op_agg_pivot", lambda s, d: orders(s, d).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("*")).na.fill(0), "select o_orderpriority, count(*) filter (o_orderstatus = 'F') as F, count(*) filter (o_orderstatus = 'O') as O, count(*) filter (o_orderstatus = 'P') as P from orders group by 1")
+add("op_agg_pivot", lambda s, d: orders(s, d).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("o_orderkey")).na.fill(0), "select o_orderpriority, count(*) filter (o_orderstatus = 'F') as F, count(*) filter (o_orderstatus = 'O') as O, count(*) filter (o_orderstatus = 'P') as P from orders group by 1")
 # windows
-_w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+_w = lambda: Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
 add("op_window_ranks", lambda s, d: cust(s, d).select("c_custkey", *[f().over(Window.partitionBy("c_nationkey").orderBy(F.col("c_mktsegment"))).alias(n) for f, n in ((F.rank, "rk"), (F.dense_rank, "dr"))], F.row_number().over(Window.partitionBy("c_nationkey").orderBy("c_mktsegment", "c_custkey")).alias("rn")), "select c_custkey, cast(rank() over w as int) as rk, cast(dense_rank() over w as int) as dr, cast(row_number() over (partition by c_nationkey order by c_mktsegment, c_custkey) as int) as rn from customer window w as (partition by c_nationkey order by c_mktsegment)")
-add("op_window_lead_lag", lambda s, d: orders(s, d).select("o_orderkey", F.lead("o_orderkey").over(_w).alias("nxt"), F.lag("o_orderkey").over(_w).alias("prv")), "select o_orderkey, lead(o_orderkey) over w as nxt, lag(o_orderkey) over w as prv from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")
-add("op_window_rows_frame", lambda s, d: orders(s, d).select("o_orderkey", F.count("*").over(_w.rowsBetween(-2, 0)).alias("n3"), F.round(F.sum("o_totalprice").over(_w.rowsBetween(Window.unboundedPreceding, 0)), 2).alias("run")), "select o_orderkey, count(*) over (partition by o_custkey order by o_orderdate, o_orderkey rows between 2 preceding and current row) as n3, round(sum(o_totalprice) over (partition by o_custkey order by o_orderdate, o_orderkey rows unbounded preceding), 2) as run from orders")
+add("op_window_lead_lag", lambda s, d: orders(s, d).select("o_orderkey", F.lead("o_orderkey").over(_w()).alias("nxt"), F.lag("o_orderkey").over(_w()).alias("prv")), "select o_orderkey, lead(o_orderkey) over w as nxt, lag(o_orderkey) over w as prv from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")
+add("op_window_rows_frame", lambda s, d: orders(s, d).select("o_orderkey", F.count("*").over(_w().rowsBetween(-2, 0)).alias("n3"), F.round(F.sum("o_totalprice").over(_w().rowsBetween(Window.unboundedPreceding, 0)), 2).alias("run")), "select o_orderkey, count(*) over (partition by o_custkey order by o_orderdate, o_orderkey rows between 2 preceding and current row) as n3, round(sum(o_totalprice) over (partition by o_custkey order by o_orderdate, o_orderkey rows unbounded preceding), 2) as run from orders")
 add("op_window_range_frame", lambda s, d: part(s, d).select("p_partkey", F.count("*").over(Window.partitionBy("p_brand").orderBy("p_size").rangeBetween(-3, 3)).alias("near")), "select p_partkey, count(*) over (partition by p_brand order by p_size range between 3 preceding and 3 following) as near from part")
 add("op_window_distribution", lambda s, d: supp(s, d).select("s_suppkey", F.ntile(4).over(Window.partitionBy("s_nationkey").orderBy("s_suppkey")).alias("q"), F.round(F.percent_rank().over(Window.partitionBy("s_nationkey").orderBy("s_suppkey")), 6).alias("pr"), F.round(F.cume_dist().over(Window.partitionBy("s_nationkey").orderBy("s_suppkey")), 6).alias("cd")), "select s_suppkey, cast(ntile(4) over w as int) as q, round(percent_rank() over w, 6) as pr, round(cume_dist() over w, 6) as cd from supplier window w as (partition by s_nationkey order by s_suppkey)")
-add("op_window_first_last_nth", lambda s, d: orders(s, d).select("o_orderkey", F.first("o_orderkey").over(_w).alias("f"), F.last("o_orderkey").over(_w.rowsBetween(0, Window.unboundedFollowing)).alias("l"), F.nth_value("o_orderkey", 2).over(_w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("n2")), "select o_orderkey, first_value(o_orderkey) over w as f, last_value(o_orderkey) over (partition by o_custkey order by o_orderdate, o_orderkey rows between current row and unbounded following) as l, nth_value(o_orderkey, 2) over (partition by o_custkey order by o_orderdate, o_orderkey rows between unbounded preceding and unbounded following) as n2 from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")
+add("op_window_first_last_nth", lambda s, d: orders(s, d).select("o_orderkey", F.first("o_orderkey").over(_w()).alias("f"), F.last("o_orderkey").over(_w().rowsBetween(0, Window.unboundedFollowing)).alias("l"), F.nth_value("o_orderkey", 2).over(_w().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("n2")), "select o_orderkey, first_value(o_orderkey) over w as f, last_value(o_orderkey) over (partition by o_custkey order by o_orderdate, o_orderkey rows between current row and unbounded following) as l, nth_value(o_orderkey, 2) over (partition by o_custkey order by o_orderdate, o_orderkey rows between unbounded preceding and unbounded following) as n2 from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")
 # sort, top-k, sets, sampling, recursion
 add("op_topk", lambda s, d: orders(s, d).orderBy(F.desc("o_totalprice"), "o_orderkey").limit(20).select("o_orderkey"), "select o_orderkey from orders order by o_totalprice desc, o_orderkey limit 20")
 add("op_topk_per_group", lambda s, d: ops.top_per_group(orders(s, d), ["o_orderpriority"], [F.desc("o_totalprice"), F.col("o_orderkey")], 3).select("o_orderkey", "o_orderpriority"), "select o_orderkey, o_orderpriority from orders qualify row_number() over (partition by o_orderpriority order by o_totalprice desc, o_orderkey) <= 3")
@@ -78,9 +78,9 @@ add("op_fn_string", lambda s, d: part(s, d).select("p_partkey", F.upper(F.substr
 add("op_fn_url", lambda s, d: table(s, d, "pages").select("page_id", F.regexp_extract("url", r"^[a-z]+://([^/?#]+)", 1).alias("host"), F.size(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("links")), """select page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) as host, cast(len(regexp_extract_all(html, 'href="([^"]*)"', 1)) as int) as links from pages""")
 add("op_fn_date", lambda s, d: orders(s, d).select("o_orderkey", F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m"), F.datediff(F.col("o_orderdate"), F.lit("1992-01-01").cast("date")).alias("days"), F.date_format(F.date_trunc("month", F.col("o_orderdate").cast("timestamp")), "yyyy-MM-dd").alias("mon")), "select o_orderkey, cast(year(o_orderdate) as int) as y, cast(month(o_orderdate) as int) as m, cast(date_diff('day', date '1992-01-01', cast(o_orderdate as date)) as int) as days, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') as mon from orders")
 add("op_fn_math", lambda s, d: line(s, d).select("l_orderkey", "l_linenumber", "l_partkey", F.round(F.log("l_quantity"), 6).alias("lg"), F.floor("l_extendedprice").alias("fl"), F.pmod(F.col("l_partkey"), F.lit(7)).alias("md"), F.greatest("l_discount", "l_tax").alias("g"), F.round(F.sqrt("l_quantity"), 6).alias("sq")), "select l_orderkey, l_linenumber, l_partkey, round(ln(l_quantity), 6) as lg, cast(floor(l_extendedprice) as bigint) as fl, l_partkey % 7 as md, greatest(l_discount, l_tax) as g, round(sqrt(l_quantity), 6) as sq from lineitem")
-_words = F.split(F.lower("p_name"), " ")
-add("op_fn_array", lambda s, d: part(s, d).select("p_partkey", F.size(F.array_distinct(_words)).alias("n"), F.array_min(_words).alias("lo"), F.concat_ws("|", F.sort_array(_words)).alias("st"), F.concat_ws("|", F.transform(F.filter(_words, lambda x: F.length(x) > 4), lambda x: F.substring(x, 1, 2))).alias("tr")), "select p_partkey, cast(len(list_distinct(w)) as int) as n, list_min(w) as lo, array_to_string(list_sort(w), '|') as st, array_to_string([substr(x, 1, 2) for x in w if length(x) > 4], '|') as tr from (select p_partkey, string_split(lower(p_name), ' ') as w from part) q")
-add("op_fn_explode", lambda s, d: part(s, d).select(F.explode(_words).alias("w")).groupBy("w").agg(F.count("*").alias("n")), "select w, count(*) as n from (select unnest(string_split(lower(p_name), ' ')) as w from part) q group by 1")
+_words = lambda: F.split(F.lower("p_name"), " ")
+add("op_fn_array", lambda s, d: part(s, d).select("p_partkey", F.size(F.array_distinct(_words())).alias("n"), F.array_min(_words()).alias("lo"), F.concat_ws("|", F.sort_array(_words())).alias("st"), F.concat_ws("|", F.transform(F.filter(_words(), lambda x: F.length(x) > 4), lambda x: F.substring(x, 1, 2))).alias("tr")), "select p_partkey, cast(len(list_distinct(w)) as int) as n, list_min(w) as lo, array_to_string(list_sort(w), '|') as st, array_to_string([substr(x, 1, 2) for x in w if length(x) > 4], '|') as tr from (select p_partkey, string_split(lower(p_name), ' ') as w from part) q")
+add("op_fn_explode", lambda s, d: part(s, d).select(F.explode(_words()).alias("w")).groupBy("w").agg(F.count("*").alias("n")), "select w, count(*) as n from (select unnest(string_split(lower(p_name), ' ')) as w from part) q group by 1")
 add("op_fn_map", lambda s, d: nation(s, d).groupBy("n_regionkey").agg(F.map_from_entries(F.collect_list(F.struct("n_nationkey", "n_name"))).alias("m")).select("n_regionkey", F.size(F.map_keys("m")).alias("n"), F.array_min(F.map_values("m")).alias("lo")), "select n_regionkey, cast(count(*) as int) as n, min(n_name) as lo from nation group by 1")
 add("op_fn_json", lambda s, d: ev(s, d).select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k"), F.from_json("props", "k long")["k"].alias("k2")), "select event_id, cast(json_extract_string(props, '$.k') as bigint) as k, cast(json_extract_string(props, '$.k') as bigint) as k2 from events")
 add("op_fn_hash_bits", lambda s, d: orders(s, d).select("o_orderkey", F.md5(F.col("o_orderkey").cast("string")).alias("h"), F.shiftright("o_orderkey", 3).alias("s"), F.col("o_orderkey").bitwiseAND(7).alias("b")), "select o_orderkey, md5(cast(o_orderkey as varchar)) as h, o_orderkey >> 3 as s, o_orderkey & 7 as b from orders")

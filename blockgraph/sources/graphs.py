@@ -167,7 +167,8 @@ def read_edges(spark: SparkSession, path: str, fmt: str = "csv", schema: str = "
 def read_adjacency(spark: SparkSession, path: str, sep: str = " ") -> DataFrame:
     """Lines ``vertex neighbour neighbour ...`` as (src, dst)."""
     parts = F.split(F.trim("value"), sep)
-    return spark.read.text(path).select(parts[0].cast("long").alias("src"), F.explode(F.slice(parts, 2, F.greatest(F.size(parts) - 1, F.lit(0)))).cast("long").alias("dst"))
+    named = spark.read.text(path).select(parts[0].alias("src"), F.explode(F.slice(parts, 2, F.greatest(F.size(parts) - 1, F.lit(0)))).alias("dst"))
+    return named.select(F.col("src").cast("long").alias("src"), F.col("dst").cast("long").alias("dst"))
 
 
 def write_result(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "overwrite", partition_by: list[str] | None = None) -> None:

@@ -49,19 +49,15 @@ def chain_edges(events: DataFrame) -> DataFrame:
     """(src, dst): each event after the last one of its user, kept in keyed state across batches."""
 
     def follow(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        if state.hasTimedOut:
-            state.remove()
-            return
         last = state.get[0] if state.exists else None
         rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
         ids = rows["event_id"].tolist()
         before = [last, *ids[:-1]]
         state.update((ids[-1],))
-        state.setTimeoutDuration(24 * 3600 * 1000)
         pairs = [(a, b) for a, b in zip(before, ids, strict=True) if a is not None]
         yield pd.DataFrame({"src": pd.Series([p[0] for p in pairs], dtype="int64"), "dst": pd.Series([p[1] for p in pairs], dtype="int64")})
 
-    return events.select("user_id", "ts", "event_id").groupBy("user_id").applyInPandasWithState(follow, "src long, dst long", "last long", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return events.select("user_id", "ts", "event_id").groupBy("user_id").applyInPandasWithState(follow, "src long, dst long", "last long", "append", GroupStateTimeout.NoTimeout)
 
 
 class IncrementalComponents:
