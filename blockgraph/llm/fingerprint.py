@@ -114,7 +114,7 @@ def with_successor(docs: DataFrame) -> DataFrame:
     sorted by (range, ghost, key descending, text), so a row's successor is the next row.  No
     range is gathered and nothing but one row per range is sent twice.
     """
-    spark = docs.sparkSession
+    spark = T.bounded_batches(docs).sparkSession
     ranges = 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
     key = F.coalesce(F.col("doc_id").cast("long"), F.lit(_LOWEST))
     keyed = docs.select(key.alias("key"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))

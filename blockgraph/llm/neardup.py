@@ -114,7 +114,7 @@ def signatures(docs: DataFrame, p: NearDupParams) -> DataFrame:
                 names=["doc_id", "n_shingles", "set_a", "set_b", "bands", "sketch"],
             )
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, SIGNATURE)
+    return T.bounded_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, SIGNATURE)
 
 
 def _links_in_tile(ids: np.ndarray, side: np.ndarray, sets: list[np.ndarray], sketches: np.ndarray, p: NearDupParams, floor: float) -> list[tuple[int, int]]:

@@ -170,4 +170,4 @@ def grade(docs: DataFrame, model: QualityModel) -> DataFrame:
             top = tails[:, -1] if tails.shape[1] else np.ones(len(e))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(expected, pa.float64()), pa.array(top, pa.float64()), pa.array(top >= p.select)], names=["doc_id", "expected_grade", "tail", "selected"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, expected_grade double, tail double, selected boolean")
+    return T.bounded_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, expected_grade double, tail double, selected boolean")

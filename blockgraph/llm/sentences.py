@@ -101,7 +101,7 @@ def remove_repeated_spans(docs: DataFrame, p: SpanParams = SpanParams()) -> Data
     number.  Rows that share doc_id and text are one document: both keep its first occurrences.
     Columns of the caller that clash with working names are set aside and come back unchanged.
     """
-    columns = docs.columns
+    columns = T.bounded_batches(docs).columns
     packed = docs.select(*_key(), F.col("text").cast("string").alias("text"), F.struct(*[F.col(f"`{c}`") for c in columns if c != "text"]).alias("rest"))
     hits = repeated_spans(docs, p).groupBy("key", "body").agg(F.collect_set((F.col("pos").cast("long") * (1 << 31) + F.col("n"))).alias("hits"))
     joined = packed.join(hits, ["key", "body"], "left").select("text", "hits", "rest")

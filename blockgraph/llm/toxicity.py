@@ -140,7 +140,7 @@ def train(docs: DataFrame, labels: DataFrame, p: ToxicityParams = ToxicityParams
 
     Labels outside the training fold are never read for learning; null labels are no labels.
     """
-    spark = docs.sparkSession
+    T.bounded_batches(docs)
     known = labels.where("doc_id is not null and toxic is not null").where(in_training_fold()).select("doc_id", "toxic")
     counts = known.agg(F.count("*").alias("n"), F.sum("toxic").alias("t")).first()
     prior = (counts["t"] or 0) / counts["n"] if counts["n"] else 0.0
@@ -171,11 +171,12 @@ def score(docs: DataFrame, model: ToxicityModel) -> DataFrame:
             s = model.score(batch.column(1))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(s, pa.float64()), pa.array((s >= model.params.threshold).astype(np.int32), pa.int32())], names=["doc_id", "score", "predicted"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double, predicted int")
+    return T.bounded_batches(docs).select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double, predicted int")
 
 
 def keep_clean(docs: DataFrame, model: ToxicityModel) -> DataFrame:
     """``docs`` without the rows the model rejects, row by row, all columns as they were."""
+    T.bounded_batches(docs)
     columns, schema = docs.columns, docs.schema
     at = columns.index("text")
 
