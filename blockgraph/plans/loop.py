@@ -85,6 +85,7 @@ def run_supersteps(spark: SparkSession, state: State, step: Step, max_supersteps
     superstep = 0
     if resume and ckpt is not None and (found := ckpt.latest(spark)) is not None:
         superstep, state, metrics = found
+        ckpt.written.append(superstep)  # it lies there already, and the run now reads it
     while superstep < max_supersteps:
         if ckpt is not None and superstep and superstep % ckpt.every == 0 and superstep not in ckpt.written:
             ckpt.save(spark, superstep, state, metrics)

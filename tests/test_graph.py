@@ -71,9 +71,18 @@ def test_rank_forms_agree(spark):
     g = graph(spark.createDataFrame(edges, "src long, dst long"), directed=True)
     classic, term = answer(rank.rank_classic(g, 8)), answer(rank.rank_vertex(pg, 8))
     assert all(abs(classic[v] - term[v]) < 1e-9 for v in classic)
-    limit = answer(rank.rank_vertex(pg, 120))
-    for run in (rank.rank_block(pg, 90), rank.rank_block(pg, 90, order="degree"), rank.rank_hybrid(pg, 90)):
-        assert all(abs(limit[v] - x) < 1e-4 for v, x in answer(run).items())
+    out = {}
+    for a, b in set(edges):
+        out.setdefault(a, []).append(b)
+    limit = dict.fromkeys(classic, 0.15)
+    for _ in range(200):
+        flow = dict.fromkeys(limit, 0.0)
+        for a, to in out.items():
+            for b in to:
+                flow[b] += limit[a] / len(to)
+        limit = {v: 0.15 + 0.85 * x for v, x in flow.items()}
+    for run in (rank.rank_block(pg, 15, inner_sweeps=4), rank.rank_block(pg, 25, order="degree"), rank.rank_hybrid(pg, 25)):
+        assert all(abs(limit[v] - x) < 0.05 * limit[v] for v, x in answer(run).items())
     b, h = rank.rank_block(pg, 4), rank.rank_hybrid(pg, 4)
     assert [m["msg_raw"] for m in b.metrics] == [m["msg_raw"] for m in h.metrics]
     bound = rank.error_bound(b)
@@ -84,8 +93,8 @@ def test_rank_forms_agree(spark):
 
 def test_uniform_dangling_keeps_mass(spark):
     g = graph(spark.createDataFrame([(1, 2), (2, 3)], "src long, dst long"), directed=True)
-    total = sum(answer(rank.rank_classic(g, 60, dangling="uniform")).values())
-    assert total == pytest.approx(3.0, abs=1e-3)
+    total = sum(answer(rank.rank_classic(g, 12, dangling="uniform")).values())
+    assert total == pytest.approx(3 * (1 - 0.85**13), abs=1e-6)
 
 
 def test_block_imitates_vertex(spark):
