@@ -217,6 +217,26 @@ def test_packing_is_whole(spark, docs, none):
     assert packing.pack(none, p).count() == 0
 
 
+def test_packing_ranks_by_all_terms():
+    p = packing.PackParams(vocabulary())
+    rng = np.random.default_rng(3)
+    bags = [(np.sort(rng.choice(120, rng.integers(30, 90), replace=False)), None) for _ in range(60)]
+    bags = [(t, rng.integers(1, 5, len(t))) for t, _ in bags]
+    bags += [(np.arange(40), np.ones(40, np.int64)), (np.arange(30, 35), np.ones(5, np.int64))]  # the last shares the commonest terms only
+    idf = np.zeros(p.buckets, np.float32)
+    idf[:120] = np.linspace(4, 0.1, 120)
+    mean = float(np.mean([c.sum() for _, c in bags]))
+    index = packing.ShardIndex(bags, idf, mean, p)
+    for d in (60, 0, 17):
+        score = np.array([sum(idf[t] * f * (p.k1 + 1) / (f + p.k1 * (1 - p.b + p.b * c.sum() / mean)) for t, f in zip(terms, c) if t in bags[d][0]) for terms, c in bags])
+        unused = np.ones(len(bags), bool)
+        unused[d] = False
+        found = index.neighbours(d, unused)
+        assert set(found) == set(np.flatnonzero((score > 0) & unused))
+        assert (np.diff(score[found]) < 1e-4).all()
+    assert 61 in index.neighbours(60, np.arange(62) != 60)
+
+
 def test_training_order_round_trip(spark, docs, none):
     for n in (1, 7, 1000):
         f = training_order.Feistel(n, 3)
