@@ -237,6 +237,36 @@ def test_packing_ranks_by_all_terms():
     assert 61 in index.neighbours(60, np.arange(62) != 60)
 
 
+def test_packing_searches_every_shard(spark):
+    """What follows a seed is the best unused document of the whole table, as brute force finds it."""
+    rng = random.Random(9)
+    own = [" ".join(rng.choice(WORDS) + rng.choice(WORDS) + str(i) for _ in range(40)) for i in range(60)]
+    texts = [own[i % 60] + " " + prose(rng, 30) for i in range(120)]  # i and i + 60 are neighbours
+    table = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    p = packing.PackParams(vocabulary(), window=700, shard_rows=10)
+    data, offsets = T.utf8(pa.array(texts))
+    t, rows = packing._buckets(data, offsets, p)
+    tf = np.array([np.bincount(t[a:b], minlength=p.buckets) for a, b in zip(rows, rows[1:])], float)
+    df = (tf > 0).sum(0)
+    weight = np.log1p((120 - df + 0.5) / (df + 0.5)) * tf * (p.k1 + 1) / (tf + p.k1 * (1 - p.b + p.b * 120 * tf.sum(1, keepdims=True) / tf.sum()))
+    score = (tf > 0) @ weight.T  # seed, document
+    total = [len(i) + 1 for i in Encoder(vocabulary()).encode(texts)]
+    for lane_rows, finish in ((1000, 0), (1000, 2048), (8, 0)):
+        by_seq, left = {}, list(total)
+        for r in packing.pack(table, packing.PackParams(vocabulary(), window=700, shard_rows=10, lane_rows=lane_rows, best=2, finish=finish)).collect():
+            by_seq.setdefault(r["sequence_id"], []).append((r["offset"], r["doc_id"], r["length"]))
+        assert sum(sum(x[2] for x in s) < 700 for s in by_seq.values()) <= 1
+        for s in sorted(by_seq):
+            seed = None
+            for _, d, n in sorted(by_seq[s]):
+                if seed is None:
+                    seed = d
+                elif lane_rows == 1000:  # one lane: windows in order
+                    assert score[seed, d] > max(score[seed, x] for x in range(120) if left[x]) - 1e-3
+                left[d] -= n
+        assert not any(left)
+
+
 def test_training_order_round_trip(spark, docs, none):
     for n in (1, 7, 1000):
         f = training_order.Feistel(n, 3)
