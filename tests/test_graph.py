@@ -91,6 +91,37 @@ def test_rank_forms_agree(spark):
         run_hybrid(pg, rank.classic_rank_program())
 
 
+def rank_limit(edges, directed=True):
+    out = {}
+    for a, b in {*edges, *(() if directed else ((b, a) for a, b in edges))}:
+        if directed or a != b:
+            out.setdefault(a, []).append(b)
+    limit = dict.fromkeys({x for e in edges for x in e}, 0.15)
+    for _ in range(400):
+        flow = dict.fromkeys(limit, 0.0)
+        for a, to in out.items():
+            for b in to:
+                flow[b] += limit[a] / len(to)
+        limit = {v: 0.15 + 0.85 * x for v, x in flow.items()}
+    return limit
+
+
+def test_hybrid_rank_converges_across_range_blocks(spark):
+    edges = [(i, i + 1) for i in range(40)] + [(3, 30), (11, 25)]
+    g = graph(spark.createDataFrame(edges, "src long, dst long"))
+    pg = partition_graph(g, partition.range_partition(g.vertices, 4, 11), 4)
+    run = rank.rank_hybrid(pg, 120)
+    limit, got = rank_limit(edges, directed=False), answer(run)
+    assert run.total("msg_raw") > 0 and got.keys() == limit.keys()
+    assert all(abs(limit[v] - x) < 5e-6 for v, x in got.items())
+
+
+def test_rank_hybrid_event_chain_range_gives_all_ranks():
+    from blockgraph.graph_queries import QUERIES, SQL, rank_sql
+
+    assert "rank_hybrid_event_chain_range" in QUERIES and SQL["rank_hybrid_event_chain_range"] == rank_sql("event_chain", 160, False, 5)
+
+
 def test_uniform_dangling_keeps_mass(spark):
     g = graph(spark.createDataFrame([(1, 2), (2, 3)], "src long, dst long"), directed=True)
     total = sum(answer(rank.rank_classic(g, 12, dangling="uniform")).values())
