@@ -149,14 +149,13 @@ add(
 add("rank_top10_part_supp", lambda s, d: _rounded(rank.top_ranks(rank.rank_vertex(pgraph(s, d, "part_supp"), 20).df, 10)), f"select * from ({rank_sql('part_supp', 20)}) q order by rank desc, vid limit 10")
 
 
-@query("rank_l1_modes", "select true as hybrid_close, true as block_close")
+@query("rank_l1_modes")
 def rank_l1_modes(s: SparkSession, d: str) -> DataFrame:
-    """Mean L1 error of two asynchronous modes against a longer block run."""
+    """L1 errors of three modes after 100 supersteps against the long block run."""
     pg = pgraph(s, d, "event_chain", "range")
-    truth = rank.rank_block(pg, 25, inner_sweeps=4).df
-    h, b = (rank.l1_error(run(pg, 25).df, truth).first()["mean_l1"] for run in (rank.rank_hybrid, rank.rank_block))
-    return s.createDataFrame([(h < 1e-2, b < 1e-2)], "hybrid_close boolean, block_close boolean")
-
+    truth = rank.rank_truth(pg).df
+    rows = [(mode, *rank.l1_error(run(pg, 100).df, truth).first()) for mode, run in (("vertex", rank.rank_vertex), ("hybrid", rank.rank_hybrid), ("block", rank.rank_block))]
+    return s.createDataFrame(rows, "mode string, mean_l1 double, total_l1 double")
 
 
 add(

@@ -106,6 +106,36 @@ def rank_limit(edges, directed=True):
     return limit
 
 
+def test_long_rank_runs_reach_the_limit(spark):
+    rng = random.Random(2)
+    edges = [(rng.randrange(30), rng.randrange(30)) for _ in range(90)]
+    pg = make(spark, edges, k=4, directed=True)
+    limit = rank_limit(edges)
+    for run in (rank.rank_block(pg, 90), rank.rank_block(pg, 90, order="degree"), rank.rank_hybrid(pg, 90)):
+        assert all(abs(limit[v] - x) < 1e-4 for v, x in answer(run).items())
+
+
+def test_rank_l1_modes_returns_errors_of_long_runs(spark, monkeypatch):
+    from blockgraph import graph_queries
+    from blockgraph.model import RunResult
+
+    steps = []
+
+    def stub(value):
+        def run(pg, max_iter, **_):
+            steps.append(max_iter)
+            return RunResult(spark.createDataFrame([(1, value), (2, 1.0)], "vid long, rank double"), [])
+
+        return run
+
+    monkeypatch.setattr(graph_queries, "pgraph", lambda *_: None)
+    for name, value in (("rank_vertex", 1.5), ("rank_hybrid", 1.25), ("rank_block", 1.0)):
+        monkeypatch.setattr(rank, name, stub(value))
+    rows = [tuple(r) for r in graph_queries.rank_l1_modes(spark, "").collect()]
+    assert rows == [("vertex", 0.25, 0.5), ("hybrid", 0.125, 0.25), ("block", 0.0, 0.0)]
+    assert steps == [200, 100, 100, 100] and "rank_l1_modes" not in graph_queries.SQL
+
+
 def test_hybrid_rank_converges_across_range_blocks(spark):
     edges = [(i, i + 1) for i in range(40)] + [(3, 30), (11, 25)]
     g = graph(spark.createDataFrame(edges, "src long, dst long"))
