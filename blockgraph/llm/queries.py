@@ -68,7 +68,27 @@ def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprint.edited_likeness(table(spark, sf_dir, "documents"))
 
 
-@query("op8_sentence_span_dedup")
+def sentence_span_sql(sentences: int = 2, min_words: int = 25, wide: int = 24) -> str:
+    """Sliding sentence spans in DuckDB, for texts without full-width stops."""
+    ws, word = r"\x20\x09-\x0D", r"[^\x20\x09-\x0D]"
+    inner = rf"{word}*[^\x20\x09-\x0D.!?][\x20\x09\x0B-\x0D]+"
+    size = f"list_sum(list_transform(w, lambda x: greatest(1, octet_length(encode(x)) // {wide})))"
+    return rf"""with d as (select doc_id, text, regexp_extract(text, '^[{ws}]*') as head from documents),
+    c as (select doc_id, text, head, regexp_extract_all(text, '(?:{inner})*{word}+[{ws}]*') as ss from d),
+    s as (select doc_id, i, s, regexp_extract_all(translate(s, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '{word}+') as w
+        from (select doc_id, unnest(range(len(ss))) as i, unnest(ss) as s from c) q),
+    n as (select doc_id, i, s, array_to_string(w, ' ') as words, {size} as size, sum({size}) over (partition by doc_id order by i) as upto, count(*) over (partition by doc_id) as m from s),
+    f as (select a.doc_id, a.i as lo, min(b.i) as hi from n a join n b on a.doc_id = b.doc_id and b.i >= a.i + {sentences - 1} and b.upto >= a.upto - a.size + {min_words} group by all
+        union select a.doc_id, max(b.i), a.i from n a join n b on a.doc_id = b.doc_id and b.i <= a.i - {sentences - 1} and a.upto >= b.upto - b.size + {min_words} group by a.doc_id, a.i),
+    k as (select f.doc_id, lo, hi, string_agg(words, ' ' order by i) as span from f join n on n.doc_id = f.doc_id and i between lo and hi group by all),
+    r as (select doc_id, lo, hi from k qualify row_number() over (partition by span order by doc_id, lo) > 1),
+    x as (select distinct n.doc_id, i from n join r on n.doc_id = r.doc_id and i between lo and hi),
+    g as (select n.doc_id, string_agg(case when x.i is null then s else '' end, '' order by n.i) as body, count(*) as sentences, count(x.i) as removed from n left join x on x.doc_id = n.doc_id and x.i = n.i group by 1)
+    select c.doc_id, case when text is null then null else head || coalesce(body, '') end as text, cast(coalesce(sentences, 0) as int) as sentences, cast(coalesce(removed, 0) as int) as removed
+    from c left join g using (doc_id)"""
+
+
+@query("op8_sentence_span_dedup", sentence_span_sql())
 def op8(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return sentences.remove_repeated_spans(docs).select("doc_id", "text", F.col("_sentences").alias("sentences"), F.col("_removed").alias("removed"))

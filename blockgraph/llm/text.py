@@ -121,19 +121,33 @@ def _segment(data: np.ndarray, bounds: np.ndarray, code: np.ndarray, gap: np.nda
     return whole, starts, ends
 
 
-def words(data: np.ndarray, offsets: np.ndarray, fold: bool = True, punctuation: bool = False, prefixes: tuple[int, ...] = ()) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def wide_stops(data: np.ndarray) -> np.ndarray:
+    """Byte positions after the full-width full stop, exclamation and question mark."""
+    lead = np.flatnonzero((data == 0xE3) | (data == 0xEF))
+    lead = lead[lead + 2 < len(data)]
+    a, b, c = data[lead], data[lead + 1], data[lead + 2]
+    return lead[((a == 0xE3) & (b == 0x80) & (c == 0x82)) | ((a == 0xEF) & (b == 0xBC) & ((c == 0x81) | (c == 0x9F)))] + 3
+
+
+def words(data: np.ndarray, offsets: np.ndarray, fold: bool = True, punctuation: bool = False, prefixes: tuple[int, ...] = (), breaks: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Word hashes of rows, row offsets into them, and byte starts and ends.
 
     A row longer than a slice is cut at white space; a word longer than a slice stays whole.
-    punctuation: ASCII punctuation ends a word as well.
+    punctuation: ASCII punctuation ends a word as well.  breaks: sorted byte positions that no
+    word crosses.
     """
     code = _FOLDED if fold else _CODE
     gap = _BREAK if punctuation else _SPACE
     hashes, begins, finishes = [], [], []
+    none = np.zeros(0, np.int64)
+
+    def inside(a: int, b: int) -> np.ndarray:
+        return none if breaks is None else breaks[np.searchsorted(breaks, a, side="right") : np.searchsorted(breaks, b)] - a
+
     for i, j in slices(offsets):
         lo, hi = int(offsets[i]), int(offsets[j])
         if hi - lo <= 2 * SLICE or j - i > 1:
-            h, s, e = _segment(data[lo:hi], offsets[i : j + 1] - lo, code, gap, prefixes)
+            h, s, e = _segment(data[lo:hi], np.concatenate([offsets[i : j + 1] - lo, inside(lo, hi)]), code, gap, prefixes)
             hashes.append(h), begins.append(s + lo), finishes.append(e + lo)
             continue
         at = lo
@@ -145,7 +159,7 @@ def words(data: np.ndarray, offsets: np.ndarray, fold: bool = True, punctuation:
                     to = at + int(gaps[-1]) + 1
                     break
                 width *= 2
-            h, s, e = _segment(data[at:to], np.zeros(0, np.int64), code, gap, prefixes)
+            h, s, e = _segment(data[at:to], inside(at, to), code, gap, prefixes)
             hashes.append(h), begins.append(s + at), finishes.append(e + at)
             at = to
     if not hashes:
