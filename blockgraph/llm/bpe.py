@@ -2,8 +2,8 @@
 
 A text's ids are those of the ``tokenizers`` library without special tokens.  Its pre-tokeniser
 cuts a text by character class, so the ids of a text are the ids of its pieces in order.  Texts
-are cut here with numpy over code points; each distinct piece is looked up in a cache, and only
-unseen pieces are merged.  Texts outside what the fast cut covers (characters beyond the tables
+are cut here with numpy over code points; each distinct piece is looked up in a cache by a hash,
+compared character by character, and only unseen pieces go to the library.  Texts outside what the fast cut covers (characters beyond the tables
 below, or the literal spelling of a special token) go to the library whole.
 """
 
@@ -56,22 +56,17 @@ class Encoder:
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         self.special = [t["content"] for t in spec.get("added_tokens", [])]
-        back = _unicode_to_byte()
-        vocabulary = {bytes(back[c] for c in k): v for k, v in spec["model"]["vocab"].items() if k not in self.special}
-        from tiktoken._tiktoken import CoreBPE
-
-        # ids of this vocabulary are in merge order, so they double as ranks
-        self.core = CoreBPE(vocabulary, {}, r"\s+|\S+")
+        back = {b: c for c, b in _unicode_to_byte().items()}
+        self.stand_in = {b: back[b] for b in range(256)}
         self.kind = _classes()
         self.code = T.stream(31, 0x110000)
         self.reset()
 
     def reset(self) -> None:
         self.keys = np.zeros(0, np.uint64)  # sorted piece hashes
-        self.at = np.zeros(0, np.int64)
-        self.size = np.zeros(0, np.int64)
-        self.pool = np.zeros(0, np.uint32)
-        self.recent: tuple[np.ndarray, ...] | None = None
+        self.slot = np.zeros(0, np.int64)  # their places in the tables below
+        self.at, self.size, self.pool = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
+        self.char_at, self.char_size, self.chars = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
 
     def _starts(self, points: np.ndarray, bounds: np.ndarray) -> np.ndarray:
         """Where pieces begin; bounds: text offsets in code points."""
@@ -111,70 +106,105 @@ class Encoder:
                 begin[after[kind[after] == _LETTER]] = True
         return np.flatnonzero(begin)
 
-    def _lookup(self, keys: np.ndarray, starts: np.ndarray, ends: np.ndarray, points: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Pool positions and sizes of the pieces with these distinct hashes."""
+    def _lookup(self, keys: np.ndarray, starts: np.ndarray, ends: np.ndarray, points: np.ndarray, whole: str) -> np.ndarray:
+        """Table places of the pieces with these distinct hashes; the library encodes unseen ones."""
         spot = np.searchsorted(self.keys, keys)
         spot[spot == len(self.keys)] = 0
         known = self.keys[spot] == keys if len(self.keys) else np.zeros(len(keys), bool)
         new = np.flatnonzero(~known)
         if len(new):
-            raw = points.astype("<u4").tobytes()
-            ids = [self.core.encode_single_piece(raw[4 * s : 4 * e].decode("utf-32-le").encode()) for s, e in zip(starts[new].tolist(), ends[new].tolist(), strict=True)]
+            merge, stand_in = self.library.model.tokenize, self.stand_in  # a piece is past the pre-tokeniser
+            ids = [[t.id for t in merge(whole[s:e].encode().decode("latin-1").translate(stand_in))] for s, e in zip(starts[new].tolist(), ends[new].tolist(), strict=True)]
             size = np.array([len(x) for x in ids], dtype=np.int64)
-            at = len(self.pool) + np.cumsum(size) - size
+            wide = ends[new] - starts[new]
+            slot = len(self.at) + np.arange(len(new))
+            self.at = np.concatenate([self.at, len(self.pool) + np.cumsum(size) - size])
+            self.char_at = np.concatenate([self.char_at, len(self.chars) + np.cumsum(wide) - wide])
+            self.size, self.char_size = np.concatenate([self.size, size]), np.concatenate([self.char_size, wide])
             self.pool = np.concatenate([self.pool, np.array([y for x in ids for y in x], dtype=np.uint32)])
+            shift = np.repeat(starts[new] - np.cumsum(wide) + wide, wide)
+            self.chars = np.concatenate([self.chars, points[shift + np.arange(len(shift))]])
             where = np.searchsorted(self.keys, keys[new])
-            self.keys, self.at, self.size = np.insert(self.keys, where, keys[new]), np.insert(self.at, where, at), np.insert(self.size, where, size)
+            order = np.argsort(keys[new], kind="stable")
+            self.keys, self.slot = np.insert(self.keys, where[order], keys[new][order]), np.insert(self.slot, where[order], slot[order])
             spot = np.searchsorted(self.keys, keys)
-        return self.at[spot], self.size[spot]
+        return self.slot[spot]
 
-    def _fast(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """ids of all texts in a row and offsets of the texts; every text is in the tables."""
-        points = np.frombuffer("".join(texts).encode("utf-32-le"), dtype="<u4")
-        bounds = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
+    def _fast(self, points: np.ndarray, bounds: np.ndarray, whole: str) -> tuple[np.ndarray, np.ndarray] | None:
+        """ids of all texts in a row and offsets of the texts; None if two pieces share a hash."""
         n = len(points)
         if not n:
-            return np.zeros(0, np.uint32), np.zeros(len(texts) + 1, np.int64)
+            return np.zeros(0, np.uint32), np.zeros(len(bounds), np.int64)
         starts = self._starts(points, bounds)
         ends = np.append(starts[1:], n)
         up, down = T._Powers.upto(n)
         total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(self.code[points] * up, dtype=np.uint64)])
         keys = T.mix((total[ends] - total[starts]) * down[starts])
-        distinct, first, back = np.unique(keys, return_index=True, return_inverse=True)
+        coded = pa.array(keys).dictionary_encode()
+        distinct, back = coded.dictionary.to_numpy(), coded.indices.to_numpy()
+        first = np.empty(len(distinct), dtype=np.int64)
+        first[back[::-1]] = np.arange(len(back))[::-1]
         if len(self.keys) > self.most_cached:
             self.reset()
-        at, size = self._lookup(distinct, starts[first], ends[first], points)
-        count = size[back]
+        slot = self._lookup(distinct, starts[first], ends[first], points, whole)
+        width = ends - starts
+        one, length = self.char_at[slot], width[first]
+        run = np.repeat(np.cumsum(length) - length, length)
+        within = np.arange(len(run)) - run
+        # every distinct piece is compared with its cached spelling, the others with its length and ends
+        same = np.array_equal(self.char_size[slot], length) and np.array_equal(self.chars[np.repeat(one, length) + within], points[np.repeat(starts[first], length) + within])
+        if not same or not (width == length[back]).all() or not (points[starts] == points[starts[first]][back]).all() or not (points[ends - 1] == points[ends[first] - 1][back]).all():
+            return None
+        slot = slot[back]
+        count = self.size[slot]
         offsets = np.concatenate([[0], np.cumsum(count)])
-        source = np.repeat(at[back] - offsets[:-1], count) + np.arange(int(offsets[-1]))
+        source = np.repeat(self.at[slot] - offsets[:-1], count) + np.arange(int(offsets[-1]))
         return self.pool[source], offsets[np.searchsorted(starts, bounds)]
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         """ids of each text, as 32-bit unsigned integers."""
         out: list[np.ndarray] = [np.zeros(0, np.uint32)] * len(texts)
-        group: list[int] = []
-        held = 0
 
-        def flush() -> None:
-            nonlocal group, held
-            if group:
-                ids, offsets = self._fast([texts[i] for i in group])
-                for k, i in enumerate(group):
-                    out[i] = ids[offsets[k] : offsets[k + 1]]
-            group, held = [], 0
+        def slowly(i: int) -> None:
+            out[i] = np.array(self.library.encode(texts[i], add_special_tokens=False).ids, dtype=np.uint32)
+
+        def flush(group: list[int]) -> None:
+            size = np.array([len(texts[i]) for i in group], dtype=np.int64)
+            whole = "".join([texts[i] for i in group])
+            points = np.frombuffer(whole.encode("utf-32-le"), dtype="<u4")
+            bounds = np.concatenate([[0], np.cumsum(size)])
+            rare = np.flatnonzero(self.kind[points] == _RARE)
+            if len(rare):
+                odd = set(np.unique(np.searchsorted(bounds, rare, side="right") - 1).tolist())
+                for k in odd:
+                    slowly(group[k])
+                if len(odd) < len(group):
+                    flush([i for k, i in enumerate(group) if k not in odd])
+                return
+            done = self._fast(points, bounds, whole)
+            if done is None:
+                for i in group:
+                    slowly(i)
+                return
+            ids, offsets = done
+            for k, i in enumerate(group):
+                out[i] = ids[offsets[k] : offsets[k + 1]]
 
+        group: list[int] = []
+        held = 0
         for i, t in enumerate(texts):
             if not t:
                 continue
-            covered = len(t) <= 4 * T.SLICE and not any(s in t for s in self.special) and not (self.kind[np.frombuffer(t.encode("utf-32-le"), dtype="<u4")] == _RARE).any()
-            if not covered:
-                out[i] = np.array(self.library.encode(t, add_special_tokens=False).ids, dtype=np.uint32)
+            if len(t) > 4 * T.SLICE or any(s in t for s in self.special):
+                slowly(i)
                 continue
             group.append(i)
             held += len(t)
             if held > T.SLICE:
-                flush()
-        flush()
+                flush(group)
+                group, held = [], 0
+        if group:
+            flush(group)
         return out
 
 

@@ -13,7 +13,6 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
 
 SLICE = 1 << 20
 _ODD = np.uint64(0x9E3779B97F4A7C15)
@@ -210,15 +209,6 @@ def row_sum(values: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return total[offsets[1:]] - total[offsets[:-1]]
 
 
-def bounded_batches(frame: DataFrame) -> DataFrame:
-    """Have Arrow hand texts over in batches of a thousand rows, so a task holds few of them at once.
-
-    This is a run-time setting of the session; results do not depend on it.
-    """
-    frame.sparkSession.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
-    return frame
-
-
 def pieces(batch: pa.RecordBatch, column: str, limit: int = 8 * SLICE) -> Iterator[pa.RecordBatch]:
     """Row ranges of a batch whose texts hold at most ``limit`` bytes, one row at least."""
     _, offsets = utf8(batch.column(batch.schema.get_field_index(column)))

@@ -91,7 +91,6 @@ SEQUENCES = "shard long, place long, doc_id long, seq_no long, length int, ids b
 
 def sequences(docs: DataFrame, p: OrderParams) -> DataFrame:
     """(shard, place, doc_id, seq_no, length, ids): every text's ids, closed by ``end``, cut at ``length``."""
-    T.bounded_batches(docs)
     body = F.coalesce(F.col("text").cast("string"), F.lit(""))
     row = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.octet_length(body).alias("size")).agg(
         F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.max("size").alias("most"), F.sum("size").alias("total")
