@@ -85,6 +85,34 @@ def dijkstra(indptr: np.ndarray, targets: np.ndarray, weights: np.ndarray, dista
     return distance
 
 
+def schedule(indptr: np.ndarray, targets: np.ndarray, n: int, position: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Waves of a scan in the order of ``position``: vertices by wave, and where waves end.
+
+    Of two neighbours the earlier one lies in an earlier wave, so working a wave at once gives what
+    the scan one by one gives.  Targets past ``n`` are no part of the scan.  Every edge is visited
+    once.
+    """
+    src = np.repeat(np.arange(n), np.diff(indptr))
+    inner = (targets < n) & (targets != src)
+    a, b = src[inner], targets[inner].astype(np.int64)
+    swap = position[a] > position[b]
+    first, then = np.where(swap, b, a), np.where(swap, a, b)
+    order = np.argsort(first, kind="stable")
+    first, then = first[order], then[order]
+    start = np.searchsorted(first, np.arange(n + 1))
+    waiting = np.bincount(then, minlength=n)
+    waves, wave = [], np.flatnonzero(waiting == 0)
+    while len(wave):
+        waves.append(wave[np.argsort(position[wave], kind="stable")])
+        count = start[wave + 1] - start[wave]
+        at = np.repeat(start[wave] - np.cumsum(count) + count, count) + np.arange(int(count.sum()))
+        reached, times = np.unique(then[at], return_counts=True)
+        waiting[reached] -= times
+        wave = reached[waiting[reached] == 0]
+    ends = np.concatenate([[0], np.cumsum([len(w) for w in waves])]).astype(np.int64)
+    return (np.concatenate(waves) if waves else np.zeros(0, np.int64)), ends
+
+
 def greedy_matching(edges: list[tuple[int, int, float]]) -> list[tuple[int, int]]:
     """A maximal matching by falling weight (ties by ids)."""
     used: set[int] = set()

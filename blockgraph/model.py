@@ -5,10 +5,10 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 from typing import Any
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from blockgraph.storage import materialize
+from blockgraph.storage import drop_path, materialize, work_path
 
 
 @dataclass
@@ -33,6 +33,13 @@ class PGraph:
     ghosts: DataFrame
     k: int
     directed: bool = False
+    paths: set[str] = field(default_factory=set)
+
+    def close(self) -> None:
+        """Remove the written tables; the graph cannot be read afterwards."""
+        for path in self.paths:
+            drop_path(self.edges.sparkSession, path)
+        self.paths = set()
 
     def owned(self) -> DataFrame:
         return self.vertices.select("pid", "vid")
@@ -44,11 +51,29 @@ class PGraph:
 
 @dataclass
 class RunResult:
-    """df: the answer; metrics: a row of numbers per superstep; info: totals and tables by name."""
+    """df: the answer; metrics: a row of numbers per superstep; info: totals and tables by name.
+
+    held: persisted tables and paths: working files that ``df`` still reads; ``close`` frees both.
+    """
 
     df: DataFrame
     metrics: list[dict[str, Any]] = field(default_factory=list)
     info: dict[str, Any] = field(default_factory=dict)
+    held: list[DataFrame] = field(default_factory=list)
+    paths: set[str] = field(default_factory=set)
+
+    def close(self) -> None:
+        """Give back memory and working files; ``df`` cannot be read afterwards."""
+        spark = self.df.sparkSession
+        for table in self.held:
+            table.unpersist()
+        for path in self.paths:
+            drop_path(spark, path)
+        self.held, self.paths = [], set()
+
+    def renamed(self, *columns: Any) -> "RunResult":
+        """The same run with other columns selected."""
+        return RunResult(self.df.select(*columns), self.metrics, self.info, self.held, self.paths)
 
     @property
     def supersteps(self) -> int:
@@ -86,11 +111,20 @@ def graph(edges: DataFrame, vertices: DataFrame | None = None, directed: bool =
 
 
 def partition_graph(g: Graph, assignment: DataFrame, k: int) -> PGraph:
-    """Attach owner blocks (vid, pid) and write the topology once, clustered by owner block."""
+    """Attach owner blocks (vid, pid) and write the topology once, clustered by owner block.
+
+    Every vertex needs a block in 0..k-1: a vertex without one is an error, never dropped.
+    """
     spark = g.edges.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    owner = materialize(g.vertices.join(assignment.select("vid", F.col("pid").cast("int").alias("pid")), "vid"), "owners")
+    paths = {name: work_path(spark, name) for name in ("owners", "topology", "ghosts")}
+    owner = g.vertices.join(assignment.select("vid", F.col("pid").cast("int").alias("pid")), "vid", "left")
+    seen = Observation()
+    astray = F.sum((F.col("pid").isNull() | (F.col("pid") < 0) | (F.col("pid") >= k)).cast("long"))
+    owner = materialize(owner.observe(seen, astray.alias("astray")), "owners", paths["owners"])
+    if seen.get["astray"]:
+        raise ValueError(f"{seen.get['astray']} vertices have no block between 0 and {k - 1}")
     edges = g.edges.join(owner.select(F.col("vid").alias("src"), F.col("pid").alias("src_pid")), "src").join(owner.select(F.col("vid").alias("dst"), F.col("pid").alias("dst_pid")), "dst")
-    edges = materialize(edges.select("src", "dst", "w", "src_pid", "dst_pid").repartition(n, "src_pid").sortWithinPartitions("src_pid", "src"), "topology")
-    ghosts = materialize(edges.where("src_pid <> dst_pid").select(F.col("src_pid").alias("pid"), F.col("dst").alias("vid"), F.col("dst_pid").alias("owner_pid")).distinct(), "ghosts")
-    return PGraph(owner, edges, ghosts, k, g.directed)
+    edges = materialize(edges.select("src", "dst", "w", "src_pid", "dst_pid").repartition(n, "src_pid").sortWithinPartitions("src_pid", "src"), "topology", paths["topology"])
+    ghosts = edges.where("src_pid <> dst_pid").select(F.col("src_pid").alias("pid"), F.col("dst").alias("vid"), F.col("dst_pid").alias("owner_pid")).distinct()
+    return PGraph(owner, edges, materialize(ghosts, "ghosts", paths["ghosts"]), k, g.directed, set(paths.values()))

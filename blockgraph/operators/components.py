@@ -10,15 +10,15 @@ from pyspark.sql import functions as F
 from blockgraph.functions.kernels import LabelUnion, bfs_components, local_components
 from blockgraph.model import PGraph, RunResult
 from blockgraph.operators.star import star_components
-from blockgraph.plans.block import BlockProgram, BlockView, run_block
+from blockgraph.plans.block import BlockProgram, BlockView, check_blocks, run_block
 from blockgraph.plans.hybrid import ScalarProgram, run_hybrid
-from blockgraph.plans.loop import Checkpointer, cut, layout, run_supersteps
+from blockgraph.plans.loop import Checkpointer, cut, derived, layout, run_supersteps, state_paths
 from blockgraph.plans.vertex import VertexProgram, run_vertex
-from blockgraph.storage import drop_path, materialize
+from blockgraph.storage import drop_path, materialize, work_path
 
 
 def _named(run: RunResult) -> RunResult:
-    return RunResult(run.df.select("vid", F.col("value").cast("long").alias("component")), run.metrics, run.info)
+    return run.renamed("vid", F.col("value").alias("component"))
 
 
 def label_program() -> VertexProgram:
@@ -30,9 +30,13 @@ def cc_vertex(pg: PGraph, **options) -> RunResult:
     return _named(run_vertex(pg, label_program(), **options))
 
 
-SCALAR_LABELS = ScalarProgram(
-    "components", lambda ids: ids, lambda n, vid, value, mail: (value, value) if n == 0 and (mail is None or mail >= value) else (mail, mail) if mail is not None and mail < value else (value, None), "min"
-)
+def _least_label(n: int, ids: np.ndarray, value: np.ndarray, mail: np.ndarray, has: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    smaller = has & (mail < value)
+    fresh = np.where(smaller, mail, value)
+    return fresh, fresh, smaller | (n == 0)
+
+
+SCALAR_LABELS = ScalarProgram("components", lambda ids: ids, _least_label, "min", kind="long")
 
 
 def cc_hybrid(pg: PGraph, **options) -> RunResult:
@@ -63,8 +67,10 @@ def cc_block(pg: PGraph, local: str = "union", max_supersteps: int = 10_000, ckp
         # ids are sorted, so the smallest index is the smallest id
         return pa.table({"pid": pa.array(np.full(len(ids), pid, np.int32)), "vid": pa.array(ids), "lc": pa.array(ids[label]), "owned": pa.array(np.isin(ids, owned, assume_unique=True))})
 
+    check_blocks(pg)
     e = pg.edges.select(F.col("src_pid").alias("pid"), "src", "dst")
-    solved = materialize(pg.vertices.select("pid", "vid").groupBy("pid").cogroup(e.groupBy("pid")).applyInArrow(solve, "pid int, vid long, lc long, owned boolean"), "local-components")
+    local_path = work_path(spark, "local-components")
+    solved = materialize(pg.vertices.select("pid", "vid").groupBy("pid").cogroup(e.groupBy("pid")).applyInArrow(solve, "pid int, vid long, lc long, owned boolean"), "local-components", local_path)
     ports = pg.ghosts.select("pid", "vid", "owner_pid").join(solved.where("not owned").select("pid", "vid", "lc"), ["pid", "vid"])
     port_out = layout(ports.select("pid", "lc", "vid", "owner_pid"), "pid", "lc")
     port_in = layout(solved.where("owned").select("pid", "vid", "lc").join(pg.ghosts.select(F.col("owner_pid").alias("pid"), "vid").distinct(), ["pid", "vid"]), "pid", "vid")
@@ -86,8 +92,7 @@ def cc_block(pg: PGraph, local: str = "union", max_supersteps: int = 10_000, ckp
         hit, c = cut(met, "mail", raw=F.sum("raw"), smaller=F.sum((F.col("mail") < F.col("label")).cast("long")))
         counters = {"msg_raw": c["raw"], "msg_combined": c["raw"], "msg_cross": c["raw"], "msg_network": c["raw"]}
         if not c["smaller"]:
-            quiet = s["comp"].withColumn("changed", F.lit(False))
-            quiet._state_path = s["comp"]._state_path if hasattr(s["comp"], "_state_path") else None
+            quiet = derived(s["comp"].withColumn("changed", F.lit(False)), s["comp"])
             drop_path(spark, hit._state_path)
             return {"comp": quiet}, counters | {"active": 0}, bool(c["raw"])
         moves = hit.where("mail < label").select("pid", "label", "mail").distinct().groupBy("pid").applyInArrow(unite, "pid int, label long, fresh long")
@@ -98,7 +103,8 @@ def cc_block(pg: PGraph, local: str = "union", max_supersteps: int = 10_000, ckp
 
     final, metrics = run_supersteps(spark, state, step, max_supersteps, ckpt=ckpt, resume=resume, fail_at=fail_at)
     df = solved.where("owned").select("pid", "vid", "lc").join(final["comp"].select("pid", "lc", "label"), ["pid", "lc"]).select("vid", F.col("label").alias("component"))
-    return RunResult(df, metrics)
+    port_out.unpersist(), port_in.unpersist()
+    return RunResult(df, metrics, paths=state_paths(final) | {local_path})
 
 
 def cc_async_block(pg: PGraph, **options) -> RunResult:
@@ -106,7 +112,7 @@ def cc_async_block(pg: PGraph, **options) -> RunResult:
 
     def step(v: BlockView, state: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
         first = v.superstep == 0
-        label = v.ids().astype(np.float64) if first else state["label"].copy()
+        label = v.ids() if first else state["label"].copy()
         before = label.copy()
         if not first:
             np.minimum.at(label, v.inbox_index, v.inbox_value)
@@ -123,7 +129,7 @@ def cc_async_block(pg: PGraph, **options) -> RunResult:
         v.all_halt()
         return {"label": label}
 
-    return _named(run_block(pg, BlockProgram(step, "min", "label"), **options))
+    return _named(run_block(pg, BlockProgram(step, "min", "label", kind="long"), **options))
 
 
 def cc_pull_sync(pg: PGraph, max_supersteps: int = 10_000) -> RunResult:
@@ -139,7 +145,8 @@ def cc_pull_sync(pg: PGraph, max_supersteps: int = 10_000) -> RunResult:
         return {"label": fresh}, c, bool(c["active"])
 
     final, metrics = run_supersteps(pg.edges.sparkSession, state, step, max_supersteps)
-    return RunResult(final["label"].select("vid", "component"), metrics)
+    edges.unpersist()
+    return RunResult(final["label"].select("vid", "component"), metrics, paths=state_paths(final))
 
 
 def cc_star(pg: PGraph) -> RunResult:

@@ -47,9 +47,14 @@ def project(merge_log: DataFrame, coarse: DataFrame) -> DataFrame:
     return coarse.select("vid", "pid").union(merged)
 
 
-def graph_partition(g: Graph, k: int, rounds: int = 4, target_coarse: int | None = None, mode: str = "block", seed: int = 7) -> RunResult:
-    """Assignment (vid, pid) of the whole graph; info holds the coarse graph and its merge log."""
+def graph_partition(g: Graph, k: int, rounds: int | None = None, target_coarse: int | None = None, mode: str = "block", seed: int = 7, max_supersteps: int = 100) -> RunResult:
+    """Assignment (vid, pid) of the whole graph; info holds the coarse graph and its merge log.
+
+    Coarsening goes on until ``target_coarse`` vertices are left, a round removes under a twentieth
+    of them, or the superstep budget is spent; a coarse graph that fits no task is an error then.
+    """
     pg = partition_graph(g, hash_partition(g.vertices, k), k)
-    run = coarsen(pg, mode, rounds, target_coarse or max(20 * k, 100), seed=seed)
+    run = coarsen(pg, mode, rounds, target_coarse or max(250 * k, 2000), seed=seed, max_supersteps=max_supersteps, least_shrink=0.05)
     coarse = materialize(kway_local(run.df, run.info["edges"], k, seed), "coarse-parts")
-    return RunResult(materialize(project(run.info["merge_log"], coarse), "assignment"), run.metrics, run.info)
+    out = RunResult(materialize(project(run.info["merge_log"], coarse), "assignment"), run.metrics, run.info, paths=run.paths | pg.paths)
+    return out

@@ -18,17 +18,22 @@ def hash_partition(vertices: DataFrame, k: int) -> DataFrame:
 def range_partition(vertices: DataFrame, k: int, width: int | None = None) -> DataFrame:
     """Blocks of equal id width (given), or of about equal size from quantiles of the ids."""
     if width:
-        return vertices.select("vid", F.least(F.expr(f"vid div {width}"), F.lit(k - 1)).cast("int").alias("pid"))
+        return vertices.select("vid", F.greatest(F.lit(0), F.least(F.expr(f"vid div {width}"), F.lit(k - 1))).cast("int").alias("pid"))
     bounds = vertices.agg(F.percentile_approx("vid", [i / k for i in range(1, k)], 10_000).alias("b")).first()["b"] if k > 1 else []
     cuts = sorted(set(bounds or []))
     pid = sum((F.when(F.col("vid") > F.lit(c), 1).otherwise(0) for c in cuts), F.lit(0))
     return vertices.select("vid", pid.cast("int").alias("pid"))
 
 
-def custom_partition(vertices: DataFrame, by: Column | DataFrame) -> DataFrame:
-    """Blocks from an expression over vid, or from a table (vid, pid)."""
+def custom_partition(vertices: DataFrame, by: Column | DataFrame, default: int | None = None) -> DataFrame:
+    """Blocks from an expression over vid, or from a table (vid, pid).
+
+    A vertex the table does not name goes to block ``default``; without one its block is null,
+    which ``partition_graph`` refuses.
+    """
     if isinstance(by, DataFrame):
-        return vertices.join(by.select("vid", "pid"), "vid").select("vid", F.col("pid").cast("int").alias("pid"))
+        given = vertices.join(by.select("vid", "pid"), "vid", "left")
+        return given.select("vid", (F.col("pid") if default is None else F.coalesce("pid", F.lit(default))).cast("int").alias("pid"))
     return vertices.select("vid", by.cast("int").alias("pid"))
 
 

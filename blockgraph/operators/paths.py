@@ -10,14 +10,14 @@ from blockgraph.functions.kernels import dijkstra
 from blockgraph.model import PGraph, RunResult
 from blockgraph.plans.block import BlockProgram, BlockView, run_block
 from blockgraph.plans.hybrid import ScalarProgram, run_hybrid
-from blockgraph.plans.loop import cut, layout, run_supersteps
+from blockgraph.plans.loop import cut, layout, run_supersteps, state_paths
 from blockgraph.plans.vertex import VertexProgram, run_vertex
 
 _INF = float("inf")
 
 
 def _named(run: RunResult) -> RunResult:
-    return RunResult(run.df.where(F.col("value") < F.lit(_INF)).select("vid", F.col("value").alias("distance")), run.metrics, run.info)
+    return RunResult(run.df.where(F.col("value") < F.lit(_INF)).select("vid", F.col("value").alias("distance")), run.metrics, run.info, run.held, run.paths)
 
 
 def sssp_vertex(pg: PGraph, sources: list[int], **options) -> RunResult:
@@ -51,12 +51,13 @@ def sssp_block(pg: PGraph, sources: list[int], **options) -> RunResult:
 
 
 def sssp_hybrid(pg: PGraph, sources: list[int], **options) -> RunResult:
-    known = set(sources)
+    known = np.asarray(sources, dtype=np.int64)
 
-    def compute(n: int, vid: int, value: float, mail: float | None) -> tuple[float, float | None]:
-        if n == 0 and vid in known:
-            return 0.0, 0.0
-        return (mail, mail) if mail is not None and mail < value else (value, None)
+    def compute(n: int, ids: np.ndarray, value: np.ndarray, mail: np.ndarray, has: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        fresh = np.where(has, np.minimum(value, mail), value)
+        if n == 0:
+            fresh = np.where(np.isin(ids, known), 0.0, fresh)
+        return fresh, fresh, fresh < value
 
     return _named(run_hybrid(pg, ScalarProgram("distances", lambda ids: np.full(len(ids), _INF), compute, "min", along=True), **options))
 
@@ -73,7 +74,8 @@ def reach(pg: PGraph, sources: DataFrame) -> RunResult:
         return {"seen": fresh}, {"active": c["new"]}, bool(c["new"])
 
     final, metrics = run_supersteps(pg.edges.sparkSession, state, step)
-    return RunResult(final["seen"], metrics)
+    edges.unpersist()
+    return RunResult(final["seen"], metrics, paths=state_paths(final))
 
 
 def closure(edges: DataFrame, depth: int = 2) -> DataFrame:

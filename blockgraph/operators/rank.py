@@ -10,15 +10,17 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from blockgraph.functions.kernels import schedule
 from blockgraph.model import Graph, PGraph, RunResult
 from blockgraph.plans.block import BlockProgram, BlockView, run_block
 from blockgraph.plans.hybrid import ScalarProgram, run_hybrid
-from blockgraph.plans.loop import cut, layout, run_supersteps
+from blockgraph.plans.loop import cut, derived, layout, run_supersteps, state_paths
 from blockgraph.plans.vertex import VertexProgram, run_vertex
+from blockgraph.storage import drop_path
 
 
 def _named(run: RunResult) -> RunResult:
-    return RunResult(run.df.select("vid", F.col("value").alias("rank")), run.metrics, run.info)
+    return run.renamed("vid", F.col("value").alias("rank"))
 
 
 def rank_classic(g: Graph, iters: int = 20, d: float = 0.85, dangling: str = "drop") -> RunResult:
@@ -36,10 +38,7 @@ def rank_classic(g: Graph, iters: int = 20, d: float = 0.85, dangling: str = "dr
         flow = s["rank"].select(F.col("vid").alias("src"), "rank").join(edges, "src").groupBy("dst").agg(F.sum(F.col("rank") / F.col("degree")).alias("flow"), F.count("*").alias("raw"))
         body = s["rank"].join(flow.withColumnRenamed("dst", "vid"), "vid", "left").select("vid", (F.lit(1 - d + extra) + d * F.coalesce("flow", F.lit(0.0))).alias("rank"), "degree", F.coalesce("raw", F.lit(0)).alias("raw"))
         fresh, c = cut(body, "rank", msg_raw=F.sum("raw"))
-        path = fresh._state_path
-        fresh = fresh.drop("raw")
-        fresh._state_path = path
-        return {"rank": fresh}, c, True
+        return {"rank": derived(fresh.drop("raw"), fresh)}, c, True
 
     final, metrics = run_supersteps(spark, state, step, iters)
     edges.unpersist()
@@ -61,56 +60,64 @@ def rank_vertex(pg: PGraph, max_iter: int = 20, d: float = 0.85, base_set: DataF
     return _named(run_vertex(pg, program, attributes, **options))
 
 
-def _scan(v: BlockView, order: str) -> np.ndarray:
-    if order == "random":
-        return np.random.default_rng(v.pid).permutation(v.n)
-    if order == "degree":
-        return np.argsort(-np.diff(v.indptr), kind="stable")
-    return np.arange(v.n)
+def _position(v: BlockView, order: str) -> np.ndarray:
+    """Place of every owned vertex in the scan."""
+    if order == "id":
+        return np.arange(v.n)
+    scan = np.random.default_rng(v.pid).permutation(v.n) if order == "random" else np.argsort(-np.diff(v.indptr), kind="stable")
+    at = np.empty(v.n, dtype=np.int64)
+    at[scan] = np.arange(v.n)
+    return at
 
 
 def rank_block(pg: PGraph, max_iter: int = 20, d: float = 0.85, order: str = "id", inner_sweeps: int = 1, tol: float | None = None, blocks: DataFrame | None = None, **options) -> RunResult:
     """Accumulative form per block, asynchronous: a push to a local neighbour counts at once.
 
-    Ghosts gather what they are pushed and send it once at the end of the superstep.  The
-    residual is all that is pending, so the true error is at most residual / (1 - d).
+    The scan goes through the vertices in ``order``; those that touch no unscanned earlier one are
+    worked at once, which changes nothing.  Ghosts gather what they are pushed and send it once at
+    the end of the superstep.  The residual is all that is pending, so the true error is at most residual / (1 - d).
     """
 
     def step(v: BlockView, state: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
         if v.superstep == 0:
             rank, delta = np.zeros(v.n), np.zeros(v.size)
             delta[: v.n] = 1 - d
+            scan, ends = schedule(v.indptr, v.targets, v.n, _position(v, order))
         else:
             rank, delta = state["rank"], np.concatenate([state["delta"], np.zeros(v.size - v.n)])
             np.add.at(delta, v.inbox_index, v.inbox_value)
-        degree = np.diff(v.indptr)
+            scan, ends = state["scan"], state["ends"]
         for _ in range(inner_sweeps):
-            for i in _scan(v, order):
+            for a, b in zip(ends[:-1], ends[1:], strict=True):
+                i = scan[a:b]
                 x = delta[i]
-                if x <= 0:
-                    continue
                 rank[i] += x
                 delta[i] = 0.0
-                if degree[i]:
-                    delta[v.targets[v.indptr[i] : v.indptr[i + 1]]] += d * x / degree[i]
+                edge, count = v.edges_of(i)
+                np.add.at(delta, v.targets[edge], np.repeat(d * x / np.maximum(count, 1), count))
         out = v.n + np.flatnonzero(delta[v.n :] > 0)
         v.send(out, delta[out])
-        return {"rank": rank, "delta": delta[: v.n], "pending": np.concatenate([delta[: v.n], delta[out]])}
+        return {"rank": rank, "delta": delta[: v.n], "pending": np.concatenate([delta[: v.n], delta[out]]), "scan": scan, "ends": ends}
 
     return _named(run_block(pg, BlockProgram(step, "sum", "rank", max_iter + 1, "pending", tol), blocks, **options))
 
 
 def rank_program(max_iter: int, d: float = 0.85) -> ScalarProgram:
-    def compute(n: int, vid: int, value: float, mail: float | None) -> tuple[float, float | None]:
-        delta = (1 - d if n == 0 else 0.0) + (mail or 0.0)
-        return (value + delta, d * delta) if delta > 0 else (value, None)
+    def compute(n: int, ids: np.ndarray, value: np.ndarray, mail: np.ndarray, has: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        delta = (1 - d if n == 0 else 0.0) + np.where(has, mail, 0.0)
+        return value + delta, d * delta, delta > 0
 
     return ScalarProgram("accumulative rank", lambda ids: np.zeros(len(ids)), compute, "sum", share=True, steps=max_iter + 1)
 
 
 def classic_rank_program(d: float = 0.85) -> ScalarProgram:
     """The classic rule as a vertex program: right only if a superstep's messages come together."""
-    return ScalarProgram("classic rank", lambda ids: np.full(len(ids), 1 - d), lambda n, vid, v, mail: (1 - d + d * (mail or 0.0),) * 2, "sum", share=True, order_tolerant=False)
+
+    def compute(n: int, ids: np.ndarray, value: np.ndarray, mail: np.ndarray, has: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        fresh = 1 - d + d * np.where(has, mail, 0.0)
+        return fresh, fresh, np.ones(len(ids), dtype=bool)
+
+    return ScalarProgram("classic rank", lambda ids: np.full(len(ids), 1 - d), compute, "sum", share=True, order_tolerant=False)
 
 
 def rank_hybrid(pg: PGraph, max_iter: int = 20, d: float = 0.85, **options) -> RunResult:
@@ -144,19 +151,25 @@ def hits(g: Graph, iters: int = 10) -> RunResult:
     """Hubs and authorities, scores of Euclidean length 1 after every half step."""
     spark = g.edges.sparkSession
     edges = layout(g.edges.select("src", "dst"), "src")
+    back = layout(g.edges.select("src", "dst"), "dst")
     state = {"s": cut(g.vertices.select("vid", F.lit(1.0).alias("hub"), F.lit(1.0).alias("authority")), "hits")[0]}
 
-    def side(s: DataFrame, key: str, other: str, score: str, name: str) -> tuple[DataFrame, float]:
-        gathered = s.select(F.col("vid").alias(key), score).join(edges, key).groupBy(other).agg(F.sum(score).alias(name)).withColumnRenamed(other, "vid")
-        length = gathered.agg(F.sqrt(F.sum(F.col(name) ** 2))).first()[0] or 1.0
-        return gathered.select("vid", (F.col(name) / length).alias(name)), length
+    def side(s: DataFrame, along: DataFrame, key: str, other: str, score: str, name: str) -> tuple[DataFrame, float]:
+        """Gathered scores, written once, and their Euclidean length, observed on the write."""
+        gathered = s.select(F.col("vid").alias(key), score).join(along, key).groupBy(other).agg(F.sum(score).alias(name)).withColumnRenamed(other, "vid")
+        out, c = cut(gathered, name, square=F.sum(F.col(name) ** 2))
+        return out, float(np.sqrt(c["square"])) or 1.0
 
     def step(i: int, s: dict[str, DataFrame]) -> tuple[dict[str, DataFrame], dict, bool]:
-        authority, _ = side(s["s"], "src", "dst", "hub", "authority")
-        with_authority = s["s"].select("vid").join(authority, "vid", "left").fillna(0.0)
-        hub, _ = side(with_authority, "dst", "src", "authority", "hub")
-        fresh, _ = cut(with_authority.join(hub, "vid", "left").fillna(0.0).select("vid", "hub", "authority"), "hits")
+        authority, a = side(s["s"], edges, "src", "dst", "hub", "authority")
+        scaled = authority.select("vid", (F.col("authority") / a).alias("authority"))
+        hub, h = side(scaled, back, "dst", "src", "authority", "hub")
+        body = s["s"].select("vid").join(scaled, "vid", "left").join(hub.select("vid", (F.col("hub") / h).alias("hub")), "vid", "left").fillna(0.0)
+        fresh, _ = cut(body.select("vid", "hub", "authority"), "hits")
+        for half in (authority, hub):
+            drop_path(spark, half._state_path)
         return {"s": fresh}, {}, True
 
     final, metrics = run_supersteps(spark, state, step, iters)
-    return RunResult(final["s"], metrics)
+    edges.unpersist(), back.unpersist()
+    return RunResult(final["s"], metrics, paths=state_paths(final))

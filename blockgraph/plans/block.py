@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from blockgraph.model import PGraph, RunResult
-from blockgraph.plans.loop import Checkpointer, cut, layout, run_supersteps
+from blockgraph.plans.loop import Checkpointer, cut, derived, layout, paths_of, run_supersteps, state_paths, track
 from blockgraph.storage import materialize
 
 MAX_BLOCK_EDGES = 20_000_000
@@ -35,6 +35,7 @@ class BlockView:
     targets: np.ndarray
     weights: np.ndarray
     superstep: int = 0
+    message: type = np.float64
     inbox_index: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))
     inbox_value: np.ndarray = field(default_factory=lambda: np.zeros(0))
     outbox: list[tuple[np.ndarray, np.ndarray]] = field(default_factory=list)
@@ -68,15 +69,41 @@ class BlockView:
     def is_ghost(self, vid: int) -> bool:
         return self.index(vid) >= self.n
 
+    def vertex(self, vid: int) -> dict[str, Any]:
+        """What a block knows of a vertex: local index, ownership, and an owned one's out-edges."""
+        i = self.index(vid)
+        if i < 0:
+            raise KeyError(vid)
+        row = slice(self.indptr[i], self.indptr[i + 1]) if i < self.n else slice(0, 0)
+        return {"index": i, "vid": vid, "owned": i < self.n, "neighbours": self.ids()[self.targets[row]], "weights": self.weights[row], "degree": row.stop - row.start}
+
+    def owned_indexes(self) -> np.ndarray:
+        return np.arange(self.n)
+
+    def active_indexes(self) -> np.ndarray:
+        """Owned vertices that have mail; all of them in superstep 0."""
+        return np.arange(self.n) if self.superstep == 0 else np.unique(self.inbox_index)
+
+    def ghost_indexes(self) -> np.ndarray:
+        return np.arange(self.n, self.size)
+
+    def all_indexes(self) -> np.ndarray:
+        return np.arange(self.size)
+
     def neighbours(self, i: int) -> np.ndarray:
         return self.targets[self.indptr[i] : self.indptr[i + 1]]
 
+    def edges_of(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Positions of the out-edges of owned vertices ``rows``, and how many each has."""
+        count = self.indptr[rows + 1] - self.indptr[rows]
+        return np.repeat(self.indptr[rows] - np.cumsum(count) + count, count) + np.arange(int(count.sum())), count
+
     def send(self, local: np.ndarray, value: np.ndarray) -> None:
         """Messages to the owners of ghosts; an owned vertex is changed in place instead."""
         local = np.asarray(local)
         if len(local) and local.min() < self.n:
             raise ValueError("only a ghost's copy is sent, to its owner")
-        self.outbox.append((local, np.asarray(value, dtype=np.float64)))
+        self.outbox.append((local, np.asarray(value, dtype=self.message)))
 
     def all_halt(self) -> None:
         self.halted = True
@@ -87,7 +114,8 @@ class BlockProgram:
     """step(view, state) -> state, a dict of arrays; combine folds messages per receiver.
 
     result: name of the owned array that is the answer; residual: optional array whose absolute
-    sum is reported; steps: fixed number of supersteps or None (until no message and all halted).
+    sum is reported; steps: fixed number of supersteps or None (until no message and all halted);
+    kind: type of messages and of the answer, "double" or "long" (vertex ids and labels are long).
     """
 
     step: Callable[[BlockView, dict[str, np.ndarray]], dict[str, np.ndarray]]
@@ -96,13 +124,23 @@ class BlockProgram:
     steps: int | None = None
     residual: str | None = None
     tol: float | None = None
+    kind: str = "double"
 
+    @property
+    def dtype(self) -> type:
+        return {"double": np.float64, "long": np.int64}[self.kind]
 
-def pack_blocks(pg: PGraph) -> DataFrame:
-    """One row per block: sorted owned and ghost ids and the edge rows, built once and written."""
+
+def check_blocks(pg: PGraph) -> None:
+    """Refuse a partitioning whose largest block one task should not hold."""
     heavy = pg.edges.groupBy("src_pid").agg(F.count("*").alias("m")).agg(F.max("m")).first()[0] or 0
     if heavy > MAX_BLOCK_EDGES:
         raise ValueError(f"a block holds {heavy} edges, over {MAX_BLOCK_EDGES}: use more blocks")
+
+
+def pack_blocks(pg: PGraph) -> DataFrame:
+    """One row per block: sorted owned and ghost ids and the edge rows, built once and written."""
+    check_blocks(pg)
     schema = "pid int, owned array<long>, ghosts array<long>, ghost_owner array<int>, indptr array<long>, targets array<int>, weights array<double>"
 
     def pack(vertices: pa.Table, edges: pa.Table) -> pa.Table:
@@ -136,53 +174,78 @@ def load(raw: bytes | None) -> dict[str, np.ndarray]:
     return dict(np.load(io.BytesIO(raw))) if raw else {}
 
 
-_OUT = "kind int, pid int, vid long, value double, blob binary, active long, residual double"
+#: superstep tables of this many generations are read together before they are merged into one
+GENERATIONS = 12
 
 
 def run_block(pg: PGraph, program: BlockProgram, blocks: DataFrame | None = None, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None) -> RunResult:
     """Supersteps over packed blocks; only the owners' copies of ghosts receive messages.
 
-    A kernel's state and its messages leave in one table, told apart by ``kind``, that is
-    written once; topology stays where it lies.
+    A block takes part in a superstep if it has mail or has not halted; the others reach no task.
+    A kernel's state and its messages leave in one table, told apart by ``kind``, that is written
+    once; a block that rests keeps its state where it was last written, found by generation.
     """
     spark = pg.edges.sparkSession
-    blocks = layout(pack_blocks(pg) if blocks is None else blocks, "pid")
+    packed = pack_blocks(pg) if blocks is None else blocks
+    blocks = layout(packed, "pid")
     fold = {"min": F.min, "max": F.max, "sum": F.sum}[program.combine]
-    empty = spark.createDataFrame([], "pid int, vid long, value double")
-    state = {"blocks": spark.createDataFrame([], "pid int, blob binary, active long, residual double"), "mail": empty}
+    kind, dtype = program.kind, program.dtype
+    value_type = pa.int64() if kind == "long" else pa.float64()
+    out_schema = f"kind int, pid int, vid long, value {kind}, blob binary, active boolean, residual double, gen int"
+    names = [c.split()[0] for c in out_schema.split(", ")]
+    arrow = [pa.int32(), pa.int32(), pa.int64(), value_type, pa.binary(), pa.bool_(), pa.float64(), pa.int32()]
+    everyone: dict[str, int] = {}
+    start = blocks.select("pid", F.lit(None).cast("binary").alias("blob"), F.lit(True).alias("active"), F.lit(-1).alias("gen"))
+
+    def newest(tables: set[str], schema: Any) -> tuple[DataFrame, set[str]]:
+        """Every block's last state among the written tables (one merged before has no ``kind``)."""
+        every = spark.read.schema(schema).parquet(*sorted(tables)).where("coalesce(kind, 0) = 0").select("pid", "blob", "active", "gen")
+        return every.join(every.groupBy("pid").agg(F.max("gen").alias("gen")), ["pid", "gen"]), tables
+
+    state = {"blocks": start, "mail": spark.createDataFrame([], f"pid int, vid long, value {kind}")}
 
     def kernel_at(superstep: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
         def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            arrow = [pa.int32(), pa.int32(), pa.int64(), pa.float64(), pa.binary(), pa.int64(), pa.float64()]
-            names = ["kind", "pid", "vid", "value", "blob", "active", "residual"]
             for batch in batches:
                 for r in range(batch.num_rows):
                     get = lambda c: batch.column(c)[r]  # noqa: B023, E731
                     array = lambda c, t: np.asarray(get(c).values.to_numpy(zero_copy_only=False) if get(c).is_valid else [], dtype=t)
-                    v = BlockView(get(0).as_py(), array(1, np.int64), array(2, np.int64), array(3, np.int32), array(4, np.int64), array(5, np.int64), array(6, np.float64), superstep)
-                    mail_to, mail = array(8, np.int64), array(9, np.float64)
+                    v = BlockView(get(0).as_py(), array(1, np.int64), array(2, np.int64), array(3, np.int32), array(4, np.int64), array(5, np.int64), array(6, np.float64), superstep, dtype)
+                    mail_to, mail = array(8, np.int64), array(9, dtype)
                     v.inbox_index, v.inbox_value = np.searchsorted(v.owned, mail_to), mail
                     after = program.step(v, load(get(7).as_py()))
                     residual = float(np.abs(after[program.residual]).sum()) if program.residual else 0.0
-                    yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip((0, v.pid, None, None, dump(after), 0 if v.halted else 1, residual), arrow, strict=True)], names=names)
+                    row = (0, v.pid, None, None, dump(after), not v.halted, residual, superstep)
+                    yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, arrow, strict=True)], names=names)
                     for local, value in v.outbox:
                         if len(local):
                             g = local - v.n
                             m = len(g)
-                            yield pa.RecordBatch.from_arrays([pa.array(np.ones(m, np.int32)), pa.array(v.ghost_owner[g]), pa.array(v.ghosts[g]), pa.array(value), pa.nulls(m, pa.binary()), pa.nulls(m, pa.int64()), pa.nulls(m, pa.float64())], names=names)
+                            columns = [pa.array(np.ones(m, np.int32)), pa.array(v.ghost_owner[g]), pa.array(v.ghosts[g]), pa.array(value, value_type)]
+                            yield pa.RecordBatch.from_arrays(columns + [pa.nulls(m, t) for t in arrow[4:]], names=names)
 
         return kernel
 
     def step(n: int, s: dict[str, DataFrame]) -> tuple[dict[str, DataFrame], dict[str, Any], bool]:
         inbox = s["mail"].groupBy("pid", "vid").agg(fold("value").alias("value")).groupBy("pid").agg(F.sort_array(F.collect_list(F.struct("vid", "value"))).alias("mail"))
-        joined = blocks.join(s["blocks"].select("pid", "blob"), "pid", "left").join(inbox, "pid", "left")
-        ready = joined.select("pid", "owned", "ghosts", "ghost_owner", "indptr", "targets", "weights", "blob", F.col("mail.vid").alias("to"), F.col("mail.value").alias("value"))
-        both, c = cut(ready.mapInArrow(kernel_at(n), _OUT), "blocks", active=F.sum("active"), sent=F.sum((F.col("kind") == 1).cast("long")), residual=F.sum("residual"))
+        due = s["blocks"].select("pid", "blob", "active").join(inbox, "pid", "left").where(F.col("active") | F.col("mail").isNotNull())
+        ready = blocks.join(due.hint("shuffle_hash"), "pid").select("pid", "owned", "ghosts", "ghost_owner", "indptr", "targets", "weights", "blob", F.col("mail.vid").alias("to"), F.col("mail.value").alias("value"))
+        is_block = F.col("kind") == 0
+        both, c = cut(
+            ready.mapInArrow(kernel_at(n), out_schema), "blocks", active=F.sum((is_block & F.col("active")).cast("long")), sent=F.sum((F.col("kind") == 1).cast("long")),
+            residual=F.sum("residual"), computed=F.sum(is_block.cast("long")),
+        )
+        if c["computed"] == everyone.setdefault("n", c["computed"] if n == 0 else -1):
+            live, tables = both.where("kind = 0").select("pid", "blob", "active", "gen"), {both._state_path}
+        else:
+            before = s["blocks"] if paths_of(s["blocks"]) else cut(s["blocks"], "blocks")[0]  # a checkpoint stays as it is
+            live, tables = newest(paths_of(before) | {both._state_path}, both.schema)
+            if len(tables) > GENERATIONS:
+                live, _ = cut(live, "blocks")
+                tables = {live._state_path}
         sent = c["sent"]
-        counters = {"active": c["active"], "msg_raw": sent, "msg_combined": sent, "msg_cross": sent, "msg_network": sent, "residual_l1": float(c["residual"])}
-        nxt = {"blocks": both.where("kind = 0").select("pid", "blob", "active", "residual"), "mail": both.where("kind = 1").select("pid", "vid", "value")}
-        for half in nxt.values():
-            half._state_path = both._state_path
+        counters = {"active": c["active"], "computed": c["computed"], "msg_raw": sent, "msg_combined": sent, "msg_cross": sent, "msg_network": sent, "residual_l1": float(c["residual"])}
+        nxt = {"blocks": track(live, tables), "mail": derived(both.where("kind = 1").select("pid", "vid", "value"), both)}
         if program.steps is not None:
             go_on = n + 1 < program.steps
         else:
@@ -197,7 +260,7 @@ def run_block(pg: PGraph, program: BlockProgram, blocks: DataFrame | None = None
         for batch in batches:
             for owned, blob in zip(batch.column(0), batch.column(1), strict=True):
                 ids = owned.values.to_numpy()
-                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(load(blob.as_py())[program.result][: len(ids)].astype(np.float64))], names=["vid", "value"])
+                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(load(blob.as_py())[program.result][: len(ids)].astype(dtype))], names=["vid", "value"])
 
-    out = blocks.select("pid", "owned").join(final["blocks"], "pid").select("owned", "blob").mapInArrow(unpack, "vid long, value double")
-    return RunResult(out, metrics, {"blocks": blocks})
+    out = blocks.select("pid", "owned").join(final["blocks"], "pid").select("owned", "blob").mapInArrow(unpack, f"vid long, value {kind}")
+    return RunResult(out, metrics, {"blocks": blocks}, [blocks], state_paths(final))

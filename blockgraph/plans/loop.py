@@ -27,6 +27,7 @@ class Checkpointer:
     seconds: float = 0.0
     bytes: int = 0
     written: list[int] = field(default_factory=list)
+    worker_seconds: float = 0.0
 
     def save(self, spark: SparkSession, superstep: int, state: State, metrics: list[dict]) -> None:
         began = time.time()
@@ -75,16 +76,37 @@ def cut(df: DataFrame, name: str, **counters: Column) -> tuple[DataFrame, dict[s
     return out, {k: v if v is not None else 0 for k, v in seen.get.items()} if counters else {}
 
 
-def run_supersteps(spark: SparkSession, state: State, step: Step, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None) -> tuple[State, list[dict]]:
+def track(df: DataFrame, paths: set[str]) -> DataFrame:
+    """Remember the written tables that a state table is read from."""
+    df._state_paths = frozenset(paths)
+    return df
+
+
+def paths_of(df: DataFrame) -> set[str]:
+    one = getattr(df, "_state_path", None)
+    return set(getattr(df, "_state_paths", ())) | ({one} if one else set())
+
+
+def state_paths(state: State) -> set[str]:
+    return set().union(*(paths_of(df) for df in state.values())) if state else set()
+
+
+def derived(df: DataFrame, source: DataFrame) -> DataFrame:
+    """``df``, a view of the written table ``source``, as a state table."""
+    return track(df, paths_of(source))
+
+
+def run_supersteps(spark: SparkSession, state: State, step: Step, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None, metrics: list[dict] | None = None) -> tuple[State, list[dict]]:
     """Drive ``step`` until it halts; steps return tables made by ``cut``.
 
-    A state table is removed once its successor is written, so what lies in the
+    metrics: the list that fills up, for steps that look at earlier counters; a resumed run finds
+    those of the checkpoint in it.  A state table is removed once its successor is written, so what lies in the
     shared folder does not grow with the number of supersteps.
     """
-    metrics: list[dict] = []
+    metrics = [] if metrics is None else metrics
     superstep = 0
     if resume and ckpt is not None and (found := ckpt.latest(spark)) is not None:
-        superstep, state, metrics = found
+        superstep, state, metrics[:] = found
         ckpt.written.append(superstep)  # it lies there already, and the run now reads it
     while superstep < max_supersteps:
         if ckpt is not None and superstep and superstep % ckpt.every == 0 and superstep not in ckpt.written:
@@ -93,11 +115,8 @@ def run_supersteps(spark: SparkSession, state: State, step: Step, max_supersteps
             raise InjectedFailure(f"superstep {superstep}")
         began = time.time()
         fresh, counters, go_on = step(superstep, state)
-        alive = {getattr(df, "_state_path", None) for df in fresh.values()}
-        for df in state.values():
-            old = getattr(df, "_state_path", None)
-            if old and old not in alive:
-                drop_path(spark, old)
+        for old in state_paths(state) - state_paths(fresh):
+            drop_path(spark, old)
         state = fresh
         metrics.append(counters | {"superstep": superstep, "step_s": time.time() - began})
         superstep += 1

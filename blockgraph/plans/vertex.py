@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from blockgraph.model import PGraph, RunResult
-from blockgraph.plans.loop import Checkpointer, cut, layout, run_supersteps
+from blockgraph.plans.loop import Checkpointer, cut, derived, layout, run_supersteps, state_paths
 
 _FOLD = {"min": F.min, "max": F.max, "sum": F.sum}
 
@@ -76,9 +76,7 @@ def run_vertex(pg: PGraph, program: VertexProgram, attributes: DataFrame | None
         )
         fresh, c = cut(body, "vertices", msg_raw=F.sum("raw"), msg_combined=F.sum("combined"), msg_cross=F.sum("cross"), active=F.sum(F.col("active").cast("long")), residual_l1=F.sum(F.when(F.col("active"), F.abs("sent").cast("double")).otherwise(0.0)))
         counters = c | {"msg_network": c["msg_combined"]}
-        fresh_path = fresh._state_path
-        fresh = fresh.select("vid", "pid", "degree", "value", "sent", "active")
-        fresh._state_path = fresh_path
+        fresh = derived(fresh.select("vid", "pid", "degree", "value", "sent", "active"), fresh)
         # superstep n + 1 exists if a message was sent: its receivers look at it
         go_on = (n < program.steps) if program.steps is not None else counters["msg_raw"] > 0
         return {"state": fresh}, counters, go_on
@@ -86,4 +84,4 @@ def run_vertex(pg: PGraph, program: VertexProgram, attributes: DataFrame | None
     limit = max_supersteps if program.steps is None else min(max_supersteps, program.steps)
     final, metrics = run_supersteps(spark, state, step, limit, ckpt=ckpt, resume=resume, fail_at=fail_at)
     edges.unpersist()
-    return RunResult(final["state"].select("vid", "value"), metrics)
+    return RunResult(final["state"].select("vid", "value"), metrics, paths=state_paths(final))

@@ -1,8 +1,8 @@
 """Shared working storage: where lineage is cut and intermediate tables live.
 
-The folder is the one the cluster names in ``spark.checkpoint.dir``; it is read from
-the session.  Only where the setting is absent (single-machine tests) a folder of our
-own is chosen and registered with the context.
+The folder is the one the cluster names in ``spark.checkpoint.dir``; it is read from the
+session.  Only on a local master without the setting (tests, bench) a folder of our own is chosen
+and registered with the context; anywhere else its absence is an error.
 """
 
 from __future__ import annotations
@@ -22,6 +22,8 @@ def shared_root(spark: SparkSession) -> str:
     current = sc._jsc.sc().getCheckpointDir()
     if current.isDefined():
         return current.get().rstrip("/")
+    if not sc.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and every executor can reach")
     own = "file://" + tempfile.mkdtemp(prefix="blockgraph-")
     sc.setCheckpointDir(own)
     return sc._jsc.sc().getCheckpointDir().get().rstrip("/")
