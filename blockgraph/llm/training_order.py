@@ -1,13 +1,13 @@
 """Training-order materialisation of token sequences.
 
-Every sequence gets its place from a keyed Feistel permutation of its index (document, number
-within the document); cycle-walking keeps the permutation inside a domain of any size.  Places
-are dealt to shards by range, one shuffle brings a shard's sequences together, and each shard is
-one file of fixed-stride records, so position ``slot`` of the training order is found by a
-manifest look-up and a multiplication, and reading may stop and resume at any slot.
-
-The domain is the span of ids times the most sequences a text can have, known from three
-aggregates without tokenising; the slot is the rank of the place among those taken.
+Every sequence has a dense index: the sequences of the tasks before its own, then its place within
+the task.  A keyed Feistel permutation of 0..N-1, with cycle-walking for an N that is no power of
+two, turns the index into the sequence's global slot.  Slots are dealt to shards by range: a shard
+holds a fixed number of fixed-stride records, so the file and the byte of a slot follow by division,
+and reading may stop and resume at any slot.
+
+A first pass counts the sequences of every task (one number a task reaches the driver); the second
+pass checks that it met as many.
 """
 
 from __future__ import annotations
@@ -67,7 +67,7 @@ class Feistel:
 
 @dataclass(frozen=True)
 class OrderParams:
-    """vocabulary: tokenizer file; length: ids per sequence; key: of the order; shard_bytes: text bytes behind a shard."""
+    """vocabulary: tokenizer file; length: ids per sequence; key: of the order; shard_bytes: size of a shard; wide: 32-bit ids."""
 
     vocabulary: str
     length: int = 512
@@ -75,75 +75,134 @@ class OrderParams:
     key: int = 20
     shard_bytes: int = 32 << 20
     wide: bool = False
+    most_tasks: int = 100_000
 
     @property
     def kind(self) -> str:
         return "<u4" if self.wide else "<u2"
 
+    @property
+    def record(self) -> np.dtype:
+        return np.dtype([("doc", "<i8"), ("seq", "<i8"), ("length", "<i8"), ("ids", self.kind, (self.length,))])
+
     @property
     def stride(self) -> int:
-        return 24 + self.length * (4 if self.wide else 2)
+        return self.record.itemsize
+
+    @property
+    def shard_records(self) -> int:
+        return max(1, self.shard_bytes // self.stride)
 
 
 _NO_ID = -(1 << 63)
-SEQUENCES = "shard long, place long, doc_id long, seq_no long, length int, ids binary"
-
-
-def sequences(docs: DataFrame, p: OrderParams) -> DataFrame:
-    """(shard, place, doc_id, seq_no, length, ids): every text's ids, closed by ``end``, cut at ``length``."""
-    body = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    row = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.octet_length(body).alias("size")).agg(
-        F.min("doc_id").alias("low"), F.max("doc_id").alias("high"), F.max("size").alias("most"), F.sum("size").alias("total")
-    ).first()
-    low = row["low"] if row["low"] is not None else 0
-    ids_span = (row["high"] if row["high"] is not None else 0) - low + 2
-    per = -(-((row["most"] or 0) + 1) // p.length)  # a text has no more ids than bytes
-    folded = ids_span * per > 1 << 62  # sparse ids: their hashes stand for them
-    order = Feistel((1 << 62) if folded else ids_span * per, p.key)
-    shards = max(1, -(-(row["total"] or 0) // p.shard_bytes))
-    width = -(-order.size // shards)
+SEQUENCES = "task long, slot long, doc_id long, seq_no long, length int, ids binary"
+
+
+def _bodies(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+
+
+def _sequences_of(ids: np.ndarray, p: OrderParams) -> int:
+    return len(ids) // p.length + 1  # with the end id
+
+
+def count_sequences(docs: DataFrame, p: OrderParams) -> np.ndarray:
+    """Sequences of every task of the scan."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        n = 0
         for whole in batches:
             for batch in T.pieces(whole, "text", 2 * T.SLICE):
-                doc, seq, length, ids = [], [], [], []
-                for d, t in zip(batch.column(0).to_pylist(), encode_column(batch.column(1), p.vocabulary), strict=True):
-                    t = np.append(t, np.uint32(p.end))
-                    for k in range(-(-len(t) // p.length)):
-                        cut = t[k * p.length : (k + 1) * p.length]
-                        doc.append(d), seq.append(k), length.append(len(cut)), ids.append(cut.astype(p.kind).tobytes())
-                key = np.array([0 if d is None else d - low + 1 for d in doc], dtype=np.uint64)
-                number = np.array(seq, dtype=np.uint64)
-                index = (T.mix(T.mix(key) ^ number) >> np.uint64(2)) if folded else key * np.uint64(per) + number
-                place = order.forward(index).astype(np.int64)
+                n += sum(_sequences_of(t, p) for t in encode_column(batch.column(1), p.vocabulary))
+        yield pa.RecordBatch.from_arrays([pa.array([TaskContext.get().partitionId()], pa.int64()), pa.array([n], pa.int64())], names=["part", "n"])
+
+    rows = _bodies(docs).mapInArrow(run, "part long, n long").toArrow()  # a row for each task
+    counts = np.zeros(1 + max(rows["part"].to_pylist(), default=-1), dtype=np.int64)
+    counts[rows["part"].to_numpy()] = rows["n"].to_numpy()
+    return counts
+
+
+def sequences(docs: DataFrame, p: OrderParams) -> tuple[DataFrame, int, int]:
+    """(task, slot, doc_id, seq_no, length, ids) of every text, closed by ``end`` and cut at ``length``.
+
+    Also their number and the number of writing tasks.  ``docs`` must be a table, or another plan
+    whose tasks hold the same rows when they run again.
+    """
+    counts = count_sequences(docs, p)
+    total = int(counts.sum())
+    order = Feistel(max(1, total), p.key)
+    shards = -(-total // p.shard_records)
+    tasks = max(1, min(shards, p.most_tasks))
+    per_task = -(-max(1, shards) // tasks)
+    given = docs.sparkSession.sparkContext.broadcast((np.cumsum(counts) - counts, counts))  # two numbers a task
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        part = TaskContext.get().partitionId()
+        base, expected = (int(x[part]) for x in given.value)
+        done = 0
+        for whole in batches:
+            for batch in T.pieces(whole, "text", 2 * T.SLICE):
+                tokens = [np.append(t, np.uint32(p.end)) for t in encode_column(batch.column(1), p.vocabulary)]
+                size = np.array([len(t) for t in tokens], dtype=np.int64)
+                per = -(-size // p.length)
+                flat = np.concatenate(tokens) if tokens else np.zeros(0, np.uint32)
+                if not p.wide and len(flat) and int(flat.max()) > 0xFFFF:
+                    raise ValueError("the vocabulary needs 32-bit ids: set wide")
+                row = np.repeat(np.arange(len(size)), per)
+                seq = np.arange(len(row)) - np.repeat(np.cumsum(per) - per, per)
+                length = np.minimum(p.length, size[row] - seq * p.length)
+                slot = order.forward(np.arange(base + done, base + done + len(row), dtype=np.uint64)).astype(np.int64)
+                done += len(row)
+                doc = batch.column(0).take(pa.array(row))
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(place // width), pa.array(place), pa.array(doc, pa.int64()), pa.array(seq, pa.int64()), pa.array(length, pa.int32()), pa.array(ids, pa.binary())],
-                    names=["shard", "place", "doc_id", "seq_no", "length", "ids"],
+                    [pa.array(slot // p.shard_records // per_task), pa.array(slot), doc, pa.array(seq), pa.array(length.astype(np.int32)), _binary(flat.astype(p.kind), length)],
+                    names=["task", "slot", "doc_id", "seq_no", "length", "ids"],
                 )
+        if done != expected:
+            raise RuntimeError(f"task {part} met {done} sequences after {expected}: write the input first")
+
+    return _bodies(docs).mapInArrow(run, SEQUENCES), total, tasks
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), body.alias("text")).mapInArrow(run, SEQUENCES)
+
+def _binary(flat: np.ndarray, length: np.ndarray) -> pa.Array:
+    """Runs of ``length`` numbers each as one binary value a row."""
+    offsets = np.concatenate([[0], np.cumsum(length)]).astype(np.int64) * flat.itemsize
+    if offsets[-1] >= 1 << 31:
+        raise ValueError("a batch of ids must stay under 2 GB")
+    return pa.Array.from_buffers(pa.binary(), len(length), [None, pa.py_buffer(offsets.astype(np.int32).tobytes()), pa.py_buffer(flat.tobytes())])
 
 
 def write(docs: DataFrame, p: OrderParams, folder: str | None = None) -> DataFrame:
     """Write all shards; returns the manifest (shard, uri, records, first_slot), one row per shard.
 
-    A null or empty text is one sequence holding the end id; a null doc_id keeps its sequences;
-    repeated rows are repeated sequences; an empty table writes nothing.
+    Shard s holds the slots from s * shard_records on; every shard but the last is full.  A null or
+    empty text is one sequence holding the end id; a null doc_id keeps its sequences; repeated rows
+    are repeated sequences; a text of any length is written whole; an empty table writes nothing.
     """
     spark = docs.sparkSession
     folder = folder or work_path(spark, "shards")
-    placed = sequences(docs, p).repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "shard").sortWithinPartitions("shard", "place", "doc_id", "seq_no", "ids")
-    blank = np.zeros(p.length, dtype=p.kind)
+    placed, total, tasks = sequences(docs, p)
+    if not total:
+        return spark.createDataFrame([], "shard long, uri string, records long, first_slot long")
+    dealt = placed.repartitionById(tasks, F.col("task").cast("int")).sortWithinPartitions("slot").select("slot", "doc_id", "seq_no", "length", "ids")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         done: list[tuple[int, str, int]] = []
-        shard, out, uri, count = None, None, "", 0
-        head = np.dtype([("doc", "<i8"), ("seq", "<i8"), ("length", "<i8")])
+        shard, out, uri, count = -1, None, "", 0
         for batch in batches:
-            number = batch.column(0).to_numpy(zero_copy_only=False)
-            edges = np.concatenate([[0], np.flatnonzero(number[1:] != number[:-1]) + 1, [len(number)]]) if len(number) else [0, 0]
-            doc, seq, length, ids = (batch.column(c).to_pylist() for c in (2, 3, 4, 5))
-            for a, b in zip(edges[:-1], edges[1:], strict=True):
+            slot = batch.column(0).to_numpy()
+            block = np.zeros(len(slot), dtype=p.record)
+            block["doc"] = batch.column(1).fill_null(_NO_ID).to_numpy()
+            block["seq"], block["length"] = batch.column(2).to_numpy(), batch.column(3).to_numpy()
+            data, _ = T.utf8(batch.column(4))
+            block["ids"][np.arange(p.length) < block["length"][:, None]] = np.frombuffer(data.tobytes(), dtype=p.kind)
+            number = slot // p.shard_records
+            edges = np.concatenate([[0], np.flatnonzero(number[1:] != number[:-1]) + 1, [len(number)]])
+            for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
                 if a == b:
                     continue
                 if number[a] != shard:
@@ -152,40 +211,32 @@ def write(docs: DataFrame, p: OrderParams, folder: str | None = None) -> DataFra
                         done.append((shard, uri, count))
                     shard, count = int(number[a]), 0
                     out, uri = open_output(folder, f"shard-{shard:08d}")
-                block = bytearray()
-                for r in range(a, b):
-                    block += np.array([(_NO_ID if doc[r] is None else doc[r], seq[r], length[r])], dtype=head).tobytes()
-                    record = blank.copy()
-                    record[: length[r]] = np.frombuffer(ids[r], dtype=p.kind)
-                    block += record.tobytes()
-                out.write(bytes(block))
-                count += int(b - a)
+                if slot[a] != shard * p.shard_records + count:
+                    raise RuntimeError(f"slot {slot[a]} is out of line in shard {shard}")
+                out.write(block[a:b].tobytes())
+                count += b - a
         if out is not None:
             out.close()
             done.append((shard, uri, count))
         yield pa.RecordBatch.from_arrays([pa.array([d[0] for d in done], pa.int64()), pa.array([d[1] for d in done], pa.string()), pa.array([d[2] for d in done], pa.int64())], names=["shard", "uri", "records"])
 
-    written = materialize(placed.mapInArrow(run, "shard long, uri string, records long"), "shard-index")
-    rows = sorted((r["shard"], r["uri"], r["records"]) for r in written.collect())  # one row per shard
-    first, manifest = 0, []
-    for shard, uri, records in rows:
-        manifest.append((shard, uri, records, first))
-        first += records
-    return spark.createDataFrame(manifest, "shard long, uri string, records long, first_slot long")
+    written = materialize(dealt.mapInArrow(run, "shard long, uri string, records long"), "shard-index")
+    return written.withColumn("first_slot", F.col("shard") * F.lit(p.shard_records))
 
 
 READ = "slot long, shard long, byte_offset long, doc_id long, seq_no long, length int, ids binary"
 
 
 def read(manifest: DataFrame, p: OrderParams, from_slot: int = 0, block: int = 4096) -> DataFrame:
-    """Sequences from ``from_slot`` on, each shard read front to back in blocks of records."""
+    """Sequences from ``from_slot`` on, each shard read front to back in blocks of records.
+
+    A null doc_id comes back as null; an empty manifest gives no row.
+    """
     spark = manifest.sparkSession
     wanted = manifest.where(F.col("first_slot") + F.col("records") > from_slot)
     spread = wanted.repartition(max(1, min(wanted.count(), 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))), "shard")
-    size = 4 if p.wide else 2
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        record = np.dtype([("doc", "<i8"), ("seq", "<i8"), ("length", "<i8"), ("ids", f"V{p.length * size}")])
         for batch in batches:
             for shard, uri, records, first in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 with open_input(uri) as f:
@@ -193,12 +244,12 @@ def read(manifest: DataFrame, p: OrderParams, from_slot: int = 0, block: int = 4
                     f.seek(at * p.stride)
                     while at < records:
                         n = min(block, records - at)
-                        x = np.frombuffer(f.read(n * p.stride), dtype=record)
-                        doc, length = x["doc"], x["length"]
-                        ids = [v.tobytes()[: size * k] for v, k in zip(x["ids"], length.tolist(), strict=True)]
+                        x = np.frombuffer(f.read(n * p.stride), dtype=p.record)
+                        doc, length = x["doc"].copy(), x["length"]
+                        flat = np.ascontiguousarray(x["ids"])[np.arange(p.length) < length[:, None]]
                         spots = np.arange(at, at + n)
                         yield pa.RecordBatch.from_arrays(
-                            [pa.array(first + spots), pa.array(np.full(n, shard)), pa.array(spots * p.stride), pa.array(doc.copy(), mask=doc == _NO_ID), pa.array(x["seq"].copy()), pa.array(length.astype(np.int32)), pa.array(ids, pa.binary())],
+                            [pa.array(first + spots), pa.array(np.full(n, shard)), pa.array(spots * p.stride), pa.array(doc, mask=doc == _NO_ID), pa.array(x["seq"].copy()), pa.array(length.astype(np.int32)), _binary(flat, length)],
                             names=["slot", "shard", "byte_offset", "doc_id", "seq_no", "length", "ids"],
                         )
                         at += n
