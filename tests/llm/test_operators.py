@@ -107,6 +107,44 @@ def test_odd_sketch_estimates_high_similarity():
     assert abs(est - 900 / 1100) < 0.1
 
 
+def spans_by_hand(rows, k, least):
+    """Sentences by a scan, spans by nested loops: (text, sentences, removed) of every row."""
+    cut = {}
+    for d, t in rows:
+        parts = re.findall(r"[^ \t\n\v\f\r]+[ \t\n\v\f\r]*", t)
+        sentences = []
+        fresh = True
+        for w in parts:
+            body = w.rstrip(" \t\n\v\f\r")
+            sentences.append([]) if fresh else None
+            sentences[-1].append(w)
+            fresh = body[-1] in ".!?" or "\n" in w[len(body) :]
+        cut[d] = sentences
+    where = {}
+    for d in sorted(cut):
+        n = [len(s) for s in cut[d]]
+        spans = set()
+        for i in range(len(n)):
+            ends = [j for j in range(i + k, len(n) + 1) if sum(n[i:j]) >= least]
+            begins = [j for j in range(0, i + 2 - k) if sum(n[j : i + 1]) >= least]
+            spans |= {(i, min(ends))} if ends else set()
+            spans |= {(max(begins), i + 1)} if begins else set()
+        for i, j in sorted(spans):
+            key = tuple(re.sub("[A-Z]", lambda m: m[0].lower(), w.strip()) for s in cut[d][i:j] for w in s)
+            where.setdefault(key, []).append((d, i, j))
+    gone = {(d, x) for v in where.values() for d, i, j in sorted(v)[1:] for x in range(i, j)}
+    return {d: ("".join(w for x, s in enumerate(cut[d]) if (d, x) not in gone for w in s), len(cut[d]), sum((d, x) in gone for x in range(len(cut[d])))) for d in cut}
+
+
+def test_spans_against_brute_force(spark):
+    rng = random.Random(12)
+    pool = [" ".join(rng.choice(WORDS) for _ in range(rng.randrange(1, 9))) + rng.choice([". ", "! ", "\n", ".\n\n", "? "]) for _ in range(40)]
+    rows = [(i, "".join(rng.choice(pool) for _ in range(rng.randrange(1, 25)))) for i in range(60)]
+    for p in (sentences.SpanParams(2, 1), sentences.SpanParams(3, 1), sentences.SpanParams(2, 14), sentences.SpanParams(1, 10)):
+        got = {r["doc_id"]: (r["text"], r["_sentences"], r["_removed"]) for r in sentences.remove_repeated_spans(spark.createDataFrame(rows, "doc_id long, text string"), p).collect()}
+        assert got == spans_by_hand(rows, p.sentences, p.min_words), p
+
+
 def test_spans_keep_the_first_passage(spark, docs, none):
     rng = random.Random(8)
     passage = prose(rng, 63) + "\n"
@@ -122,6 +160,15 @@ def test_spans_keep_the_first_passage(spark, docs, none):
     assert sentences.remove_repeated_spans(none).count() == 0
 
 
+def test_spans_of_a_script_without_blanks(spark):
+    rng = random.Random(5)
+    line = lambda: "".join(chr(0x4E00 + rng.randrange(900)) for _ in range(60)) + rng.choice("。！？")
+    passage = "".join(line() for _ in range(6))
+    rows = [(i, "".join(line() for _ in range(4)) + (passage if i in (1, 3) else "") + line()) for i in range(5)]
+    out = {r["doc_id"]: r["text"] for r in sentences.remove_repeated_spans(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert out == {i: t.replace(passage, "") if i == 3 else t for i, t in rows}
+
+
 def test_decontamination_finds_verbatim_and_edited_items(spark, docs, none):
     rng = random.Random(11)
     fresh = lambda n: " ".join("".join(rng.choice("bcdfglmnprst") + rng.choice("aeiou") for _ in range(3)) for _ in range(n))
@@ -237,34 +284,54 @@ def test_packing_ranks_by_all_terms():
     assert 61 in index.neighbours(60, np.arange(62) != 60)
 
 
-def test_packing_searches_every_shard(spark):
-    """What follows a seed is the best unused document of the whole table, as brute force finds it."""
+def test_packing_follows_bm25_within_shards_dealt_by_content(spark):
+    """Neighbours meet in a shard, and what follows a seed is the best unused document of it by brute force."""
     rng = random.Random(9)
     own = [" ".join(rng.choice(WORDS) + rng.choice(WORDS) + str(i) for _ in range(40)) for i in range(60)]
     texts = [own[i % 60] + " " + prose(rng, 30) for i in range(120)]  # i and i + 60 are neighbours
     table = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    p = packing.PackParams(vocabulary(), window=700, shard_rows=10)
+    p = packing.PackParams(vocabulary(), window=700, shard_rows=20)
+    rows, idf, mean = packing.shard_order(table, p)
+    order = [r["doc_id"] for r in rows.collect()]
+    place = {d: k for k, d in enumerate(order)}
+    assert sorted(order) == list(range(120))
+    assert sum(abs(place[i] - place[i + 60]) == 1 for i in range(60)) >= 50  # dealt at random: about one
     data, offsets = T.utf8(pa.array(texts))
-    t, rows = packing._buckets(data, offsets, p)
-    tf = np.array([np.bincount(t[a:b], minlength=p.buckets) for a, b in zip(rows, rows[1:])], float)
+    t, at = packing._buckets(data, offsets, p)
+    tf = np.array([np.bincount(t[a:b], minlength=p.buckets) for a, b in zip(at, at[1:])], float)
     df = (tf > 0).sum(0)
+    assert np.allclose(idf, np.log1p((120 - df + 0.5) / (df + 0.5)), atol=1e-5) and mean == pytest.approx(tf.sum() / 120)
     weight = np.log1p((120 - df + 0.5) / (df + 0.5)) * tf * (p.k1 + 1) / (tf + p.k1 * (1 - p.b + p.b * 120 * tf.sum(1, keepdims=True) / tf.sum()))
     score = (tf > 0) @ weight.T  # seed, document
     total = [len(i) + 1 for i in Encoder(vocabulary()).encode(texts)]
-    for lane_rows, finish in ((1000, 0), (1000, 2048), (8, 0)):
-        by_seq, left = {}, list(total)
-        for r in packing.pack(table, packing.PackParams(vocabulary(), window=700, shard_rows=10, lane_rows=lane_rows, best=2, finish=finish)).collect():
-            by_seq.setdefault(r["sequence_id"], []).append((r["offset"], r["doc_id"], r["length"]))
-        assert sum(sum(x[2] for x in s) < 700 for s in by_seq.values()) <= 1
-        for s in sorted(by_seq):
-            seed = None
-            for _, d, n in sorted(by_seq[s]):
-                if seed is None:
-                    seed = d
-                elif lane_rows == 1000:  # one lane: windows in order
-                    assert score[seed, d] > max(score[seed, x] for x in range(120) if left[x]) - 1e-3
-                left[d] -= n
-        assert not any(left)
+    by_seq, left, followed = {}, list(total), 0
+    for r in packing.pack(table, p).collect():
+        by_seq.setdefault(r["sequence_id"], []).append((r["offset"], r["doc_id"], r["length"]))
+    seen = {}
+    for s in sorted(by_seq):
+        for _, d, _ in by_seq[s]:
+            seen.setdefault(s >> 40, set()).add(d)
+    for s in sorted(by_seq):
+        seed = None
+        for _, d, n in sorted(by_seq[s]):
+            if seed is None:
+                seed = d
+            elif len(seen[s >> 40]) <= p.shard_rows:  # one shard in this task
+                assert score[seed, d] > max(score[seed, x] for x in seen[s >> 40] if left[x]) - 1e-3
+                followed += 1
+            left[d] -= n
+    assert not any(left)
+
+
+def test_packing_deals_a_large_group_of_copies_evenly(spark):
+    rng = random.Random(4)
+    texts = ["the same text again " * 5] * 90 + [prose(rng, 40) for _ in range(60)] + [None, ""]
+    table = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    p = packing.PackParams(vocabulary(), window=64, shard_rows=8, task_bytes=2000)
+    rows, _, _ = packing.shard_order(table, p)
+    sizes = [r["n"] for r in rows.groupBy(F.spark_partition_id().alias("part")).agg(F.count("*").alias("n")).collect()]
+    assert sum(sizes) == 152 and max(sizes) < 60
+    assert packing.pack(table, p).agg(F.sum("length")).first()[0] == sum(len(i) + 1 for i in Encoder(vocabulary()).encode([t or "" for t in texts]))
 
 
 def test_training_order_round_trip(spark, docs, none):
@@ -279,6 +346,11 @@ def test_training_order_round_trip(spark, docs, none):
     enc = Encoder(vocabulary())
     want = sorted((str(i), k, ids[k * 64 : k * 64 + 64].astype("<u2").tobytes()) for i, t in docs.select("doc_id", "text").collect() for ids in [np.append(enc.encode([t or ""])[0], 1)] for k in range(-(-len(ids) // 64)))
     assert sorted((str(r["doc_id"]), r["seq_no"], bytes(r["ids"])) for r in rows) == want
+    assert all(r["slot"] == r["shard"] * p.shard_records + r["byte_offset"] // p.stride for r in rows)
+    assert manifest.where(f"records < {p.shard_records}").count() <= 1
+    huge = spark.createDataFrame([(x, "a b") for x in (-(1 << 62), 5, (1 << 62) + 11, (1 << 63) - 1)], "doc_id long, text string")
+    again = training_order.read(training_order.write(huge, p), p).collect()
+    assert sorted(r["slot"] for r in again) == [0, 1, 2, 3] and len({r["doc_id"] for r in again}) == 4
     later = training_order.read(manifest, p, from_slot=100).collect()
     assert sorted(r["slot"] for r in later) == list(range(100, len(rows)))
     assert training_order.read(training_order.write(none, p), p).count() == 0
