@@ -7,11 +7,13 @@
    representatives go on.
 3. Representatives that share a band key are tied to the smallest id of that bucket, which is
    linear in the bucket, and the ties are closed into clusters.  Every pair that shares a
-   bucket lies in one cluster, so a cluster is a superset of the true components in it.
-4. A cluster is worked in tiles of at most ``2 * tile`` documents.  Inside a tile the XOR
-   population count of two odd sketches estimates their similarity, pairs that could reach the
-   limit are compared on their full sets, and pairs already joined are skipped.
-5. Links found in several tiles of one cluster are closed again.
+   bucket lies in one cluster.
+4. A cluster that fits one tile is verified there.  A larger one is verified bucket by bucket:
+   first every member against its buckets' smallest ids, which joins a large group of near copies
+   in linear work; then, in the buckets that still hold several components, the remaining pairs.
+5. Inside a tile the XOR population count of two odd sketches estimates their similarity, pairs
+   that could reach the limit are compared on their full sets, and pairs already joined are
+   skipped.  Links are closed into components.
 
 A true pair at similarity 0.8 misses every bucket with probability (1 - 0.8^5)^40 = 1.3e-7;
 the screen drops it only if its estimate is 4.5 standard deviations too low.
@@ -24,7 +26,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from blockgraph.llm import text as T
@@ -117,17 +119,19 @@ def signatures(docs: DataFrame, p: NearDupParams) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, SIGNATURE)
 
 
-def _links_in_tile(ids: np.ndarray, side: np.ndarray, sets: list[np.ndarray], sketches: np.ndarray, p: NearDupParams, floor: float) -> list[tuple[int, int]]:
-    """A spanning forest of the links within one tile.
+def _links_in_tile(ids: np.ndarray, side: np.ndarray, known: np.ndarray, sets: list[np.ndarray], sketches: np.ndarray, p: NearDupParams, floor: float) -> list[tuple[int, int]]:
+    """A spanning forest of the links within one tile that join components not yet joined.
 
-    side: 0 or 1 when the tile pairs two blocks (only cross pairs count), else all 0.
+    side: 0 or 1 when the tile pairs two blocks (only cross pairs count), else all 0; known: the
+    component of each document so far.
     """
     n = len(ids)
     order = np.argsort(ids, kind="stable")
-    ids, side, sketches = ids[order], side[order], sketches[order]
+    ids, side, known, sketches = ids[order], side[order], known[order], sketches[order]
     sets = [sets[i] for i in order]
     sizes = np.array([len(s) for s in sets], dtype=np.int64)
-    parent = np.arange(n)
+    _, first, group = np.unique(known, return_index=True, return_inverse=True)
+    parent = first[group]
 
     def root(x: int) -> int:
         while parent[x] != x:
@@ -139,7 +143,6 @@ def _links_in_tile(ids: np.ndarray, side: np.ndarray, sets: list[np.ndarray], sk
     most = p.sketch_bits * 0.5 * (1.0 - np.exp((floor - 1.0) * 4.0 * p.samples / p.sketch_bits))
     crossing = len(np.unique(side)) > 1
     links: list[tuple[int, int]] = []
-    label = parent.copy()
     for x in range(1, n):
         near = np.bitwise_count(words[:x] ^ words[x]).sum(axis=1, dtype=np.int64)
         low, high = np.minimum(sizes[:x], sizes[x]), np.maximum(sizes[:x], sizes[x])
@@ -148,6 +151,8 @@ def _links_in_tile(ids: np.ndarray, side: np.ndarray, sets: list[np.ndarray], sk
             could &= side[:x] != side[x]
         todo = np.flatnonzero(could)
         todo = todo[np.argsort(near[todo], kind="stable")]
+        if len(first) < n and len(todo):
+            todo = todo[np.array([root(int(y)) for y in todo]) != root(x)]
         step = 1
         while len(todo):
             some, todo = todo[:step], todo[step:]
@@ -187,7 +192,7 @@ def near_duplicates(docs: DataFrame, p: NearDupParams = NearDupParams()) -> Data
     pivots = spread.groupBy("band").agg(F.min("rep").alias("pivot"), F.count("*").alias("n")).where("n > 1").drop("n")
     ties = spread.join(pivots, "band").where("rep <> pivot").select(F.col("rep").alias("src"), F.col("pivot").alias("dst"))
     clusters = materialize(star_components(ties).select(F.col("vid").alias("doc_id"), F.col("component").alias("cluster")), "neardup-clusters")
-    links = materialize(verified_links(docs, clusters, usable, p), "neardup-links")
+    links = verified_links(docs, spread, clusters, usable, p)
     solved = star_components(links)
     label = classes.join(solved.withColumnRenamed("vid", "rep"), "rep", "left").select("set_a", "set_b", F.coalesce("component", "rep").alias("component"))
     out = sig.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("set_a")).alias("set_a"), "set_b").join(label, ["set_a", "set_b"], "left")
@@ -195,39 +200,41 @@ def near_duplicates(docs: DataFrame, p: NearDupParams = NearDupParams()) -> Data
     return out.select("doc_id", "n_shingles", component.alias("component_id"), (component == F.col("doc_id")).alias("kept"))
 
 
-def verified_links(docs: DataFrame, clusters: DataFrame, sizes: DataFrame, p: NearDupParams) -> DataFrame:
-    """(src, dst): within each cluster, a spanning forest of the links that full sets confirm.
-
-    sizes: doc_id, n_shingles.  A block holds about ``tile`` documents and ``tile_shingles``
-    shingles at most, so what a tile task holds does not grow with its cluster.
-    """
-    floor = p.num / p.den - 4.5 * float(np.sqrt(p.num / p.den * (1 - p.num / p.den) / p.samples) * 1.15)
-    weight = sizes.groupBy("doc_id").agg(F.max("n_shingles").alias("n"))
-    load = clusters.join(weight, "doc_id").groupBy("cluster").agg(F.count("*").alias("members"), F.sum("n").alias("total"))
-    blocks = F.greatest(F.ceil(F.col("members") / F.lit(p.tile)), F.ceil(F.col("total") / F.lit(p.tile_shingles)))
-    placed = clusters.join(load, "cluster").select("doc_id", "cluster", blocks.cast("int").alias("blocks"))
-    placed = placed.withColumn("block", F.pmod(F.xxhash64("doc_id"), F.col("blocks").cast("long")).cast("int"))
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    joined = texts.join(placed, "doc_id")
-    schema = "doc_id long, cluster long, blocks int, block int, sketch binary, shingles binary"
+def _features(docs: DataFrame, p: NearDupParams) -> DataFrame:
+    """(doc_id, sketch, shingles) of docs(doc_id, text)."""
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         h = Hasher(p)
-        names = ["doc_id", "cluster", "blocks", "block", "sketch", "shingles"]
         for batch in batches:
             for part in T.pieces(batch, "text"):
                 sketch, raw = [], []
                 for s in T.shingle_sets(part.column(1), p.shingle):
                     sketch.append(h.odd_sketch(h.samples(s)).tobytes())
                     raw.append(s.tobytes())
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), part.column(3), part.column(4), pa.array(sketch, pa.binary()), pa.array(raw, pa.binary())], names=names)
-
-    featured = joined.select("doc_id", "text", "cluster", "blocks", "block").mapInArrow(sets, schema)
-    # a tile is an unordered pair of blocks: each document goes to the tiles that hold its block
-    partner = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
-    tiles = featured.select("*", partner).select(
-        "doc_id", "cluster", F.least("block", "other").alias("tile_a"), F.greatest("block", "other").alias("tile_b"), (F.col("block") > F.col("other")).cast("int").alias("side"), "sketch", "shingles"
-    )
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sketch, pa.binary()), pa.array(raw, pa.binary()), *part.columns[2:]], names=["doc_id", "sketch", "shingles", *part.schema.names[2:]])
+
+    extra = "".join(f", {c} {t}" for c, t in docs.dtypes[2:])
+    return docs.mapInArrow(sets, f"doc_id long, sketch binary, shingles binary{extra}")
+
+
+def _blocks(p: NearDupParams) -> Column:
+    """Blocks of a group of ``members`` documents and ``total`` shingles."""
+    return F.greatest(F.lit(1), F.ceil(F.col("members") / F.lit(p.tile)), F.ceil(F.col("total") / F.lit(p.tile_shingles))).cast("int")
+
+
+def _pairs_of_blocks(featured: DataFrame) -> DataFrame:
+    """A tile for every unordered pair of a group's blocks; each document goes to those of its block."""
+    block = F.pmod(F.xxhash64("doc_id"), F.col("blocks").cast("long")).cast("int")
+    spread = featured.withColumn("block", block).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    return spread.select("group", F.least("block", "other").alias("tile_a"), F.greatest("block", "other").alias("tile_b"), "doc_id", (F.col("block") > F.col("other")).cast("int").alias("side"), "known", "sketch", "shingles")
+
+
+def _verify(tiles: DataFrame, p: NearDupParams) -> DataFrame:
+    """(src, dst): links that full sets confirm, tile by tile.
+
+    tiles: group, tile_a, tile_b, doc_id, side, known, sketch, shingles.
+    """
+    floor = p.num / p.den - 4.5 * float(np.sqrt(p.num / p.den * (1 - p.num / p.den) / p.samples) * 1.15)
     width = p.sketch_bits // 8
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -235,11 +242,11 @@ def verified_links(docs: DataFrame, clusters: DataFrame, sizes: DataFrame, p: Ne
         out_b: list[int] = []
 
         def close(rows: list[tuple]) -> None:
-            ids = np.array([r[0] for r in rows], dtype=np.int64)
+            ids, side, known = (np.array([r[c] for r in rows], dtype=np.int64) for c in range(3))
             # repeated rows of one id stay apart only if their sets differ
-            sketches = np.frombuffer(b"".join(r[2] for r in rows), dtype=np.uint8).reshape(len(rows), width)
-            sets_ = [np.frombuffer(r[3], dtype=np.uint64) for r in rows]
-            for a, b in _links_in_tile(ids, np.array([r[1] for r in rows]), sets_, sketches, p, floor):
+            sketches = np.frombuffer(b"".join(r[3] for r in rows), dtype=np.uint8).reshape(len(rows), width)
+            sets_ = [np.frombuffer(r[4], dtype=np.uint64) for r in rows]
+            for a, b in _links_in_tile(ids, side, known, sets_, sketches, p, floor):
                 out_a.append(a), out_b.append(b)
 
         key, rows = None, []
@@ -254,13 +261,45 @@ def verified_links(docs: DataFrame, clusters: DataFrame, sizes: DataFrame, p: Ne
             close(rows)
         yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["src", "dst"])
 
-    n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return (
-        tiles.repartition(n, "cluster", "tile_a", "tile_b")
-        .sortWithinPartitions("cluster", "tile_a", "tile_b", "doc_id")
-        .select("cluster", "tile_a", "tile_b", "doc_id", "side", "sketch", "shingles")
-        .mapInArrow(verify, "src long, dst long")
-    )
+    n = int(tiles.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    key = ["group", "tile_a", "tile_b"]
+    return tiles.repartition(n, *key).sortWithinPartitions(*key, "doc_id").select(*key, "doc_id", "side", "known", "sketch", "shingles").mapInArrow(verify, "src long, dst long")
+
+
+def verified_links(docs: DataFrame, spread: DataFrame, clusters: DataFrame, sizes: DataFrame, p: NearDupParams) -> DataFrame:
+    """(src, dst): links that full sets confirm and that join the true components.
+
+    spread: rep, band; clusters: doc_id, cluster; sizes: doc_id, n_shingles.  A block holds about
+    ``tile`` documents and ``tile_shingles`` shingles at most, so what a task holds does not grow
+    with a cluster or bucket.
+    """
+    weight = sizes.groupBy("doc_id").agg(F.max("n_shingles").alias("size"))
+    member = clusters.join(weight, "doc_id")
+    load = member.groupBy("cluster").agg(F.count("*").alias("members"), F.sum("size").alias("total")).select("cluster", _blocks(p).alias("blocks"))
+    placed = materialize(member.join(load, "cluster").select("doc_id", F.col("cluster").alias("group"), "blocks", "size"), "neardup-placed")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    small = placed.where("blocks = 1").select("doc_id", "group", "blocks", F.col("doc_id").alias("known"))
+    links = _verify(_pairs_of_blocks(_features(texts.join(small, "doc_id").select("doc_id", "text", "group", "blocks", "known"), p)), p)
+    large = placed.where("blocks > 1").select("doc_id", "size")
+    if large.isEmpty():
+        return materialize(links, "neardup-links")
+    sets = materialize(_features(texts.join(large.select("doc_id"), "doc_id", "left_semi"), p), "neardup-sets")
+    held = spread.join(large.withColumnRenamed("doc_id", "rep"), "rep")
+    buckets = held.groupBy("band").agg(F.min("rep").alias("pivot"), F.count("*").alias("members"), F.sum("size").alias("total")).where("members > 1")
+    # members against the smallest id of their buckets, which goes along to every chunk of them
+    ties = held.join(buckets.select("band", "pivot"), "band").where("rep <> pivot").select("pivot", "rep", "size").distinct()
+    chunks = ties.groupBy("pivot").agg(F.count("*").alias("members"), F.sum("size").alias("total")).select("pivot", _blocks(p).alias("chunks"))
+    members = ties.join(chunks, "pivot").select(F.col("pivot").alias("group"), F.pmod(F.xxhash64("rep"), F.col("chunks").cast("long")).cast("int").alias("tile_a"), F.col("rep").alias("doc_id"), F.lit(1).alias("side"))
+    pivots = chunks.select(F.col("pivot").alias("group"), F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("tile_a"), F.col("pivot").alias("doc_id"), F.lit(0).alias("side"))
+    tiles = members.union(pivots).join(sets, "doc_id").select("group", "tile_a", F.lit(0).alias("tile_b"), "doc_id", "side", F.col("doc_id").alias("known"), "sketch", "shingles")
+    links = materialize(links.union(_verify(tiles, p)), "neardup-links")
+    # what is left: buckets whose members are in several components still
+    solved = star_components(links)
+    now = held.join(solved.select(F.col("vid").alias("rep"), "component"), "rep", "left").select("rep", "band", F.coalesce("component", "rep").alias("known"))
+    open_ = now.groupBy("band").agg(F.min("known").alias("low"), F.max("known").alias("high")).where("low < high").select("band")
+    rest = now.join(open_, "band").join(buckets.select("band", _blocks(p).alias("blocks")), "band").select(F.col("rep").alias("doc_id"), F.col("band").alias("group"), "blocks", "known")
+    more = _verify(_pairs_of_blocks(sets.join(rest, "doc_id")), p)
+    return links.union(materialize(more, "neardup-links"))
 
 
 def drop_near_duplicates(docs: DataFrame, p: NearDupParams = NearDupParams()) -> DataFrame:

@@ -184,6 +184,47 @@ def test_decontamination_finds_verbatim_and_edited_items(spark, docs, none):
     assert left.columns == d.columns and left.count() == 18
     assert decontaminate.contaminated(docs, b).count() == 0 and decontaminate.contaminated(none, b).count() == 0
     assert decontaminate.contaminated(d, b.limit(0)).count() == 0
+    blocks = list(decontaminate.item_blocks(b, decontaminate.DecontamParams(block_items=5)))
+    assert [len(x) for x in blocks] == [5, 5, 2]
+    in_blocks = decontaminate.contaminated(d, b, decontaminate.DecontamParams(block_items=5)).collect()
+    assert {(r["doc_id"], r["item_id"]) for r in in_blocks} == found
+
+
+def longest_common(a, b):
+    row = [0] * (len(b) + 1)
+    for x in a:
+        last = 0
+        for j, y in enumerate(b, 1):
+            last, row[j] = row[j], last + 1 if x == y else max(row[j], row[j - 1])
+    return row[-1]
+
+
+def test_decontamination_recall_against_brute_force(spark):
+    """Verbatim and paraphrased items of every length class, found as LCS and answer by brute force say."""
+    rng = random.Random(21)
+    vocabulary_ = ["".join(rng.choice("bcdfglmnprstv") + rng.choice("aeiou") for _ in range(rng.randrange(1, 4))) for _ in range(4000)]
+    zipf = lambda n: rng.choices(vocabulary_, weights=[1 / (k + 3) for k in range(len(vocabulary_))], k=n)
+    items, rows, planted = [], [], []
+    for i in range(90):
+        words = zipf([8, 12, 20, 35, 55][i % 5])
+        items.append((i, " ".join(words)))
+        share = [0.0, 0.2, 0.38][i % 3]
+        answer = max(2, len(words) // 5)
+        body = [w if k >= len(words) - answer or rng.random() > share else rng.choice(vocabulary_) for k, w in enumerate(words)]
+        rows.append((i, " ".join(zipf(rng.randrange(30, 200)) + body + zipf(rng.randrange(30, 200)))))
+        same = longest_common(words, body) / len(words)
+        if same >= 0.6:
+            planted.append((i, len(words), share))
+    rows += [(1000 + k, " ".join(zipf(150))) for k in range(300)]
+    found = {(r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    for n in (8, 12, 20, 35, 55):
+        own = [p for p in planted if p[1] == n]
+        hit = sum((i, i) in found for i, _, _ in own)
+        assert hit >= 0.9 * len(own), (n, hit, len(own))
+    verbatim = [i for i, _, s in planted if s == 0.0]
+    assert all((i, i) in found for i in verbatim)
+    clean = [x for x in found if x[0] >= 1000 and dict(items)[x[1]].count(" ") >= 19]
+    assert not clean
 
 
 def test_toxicity_on_held_out_rows(spark, none):
