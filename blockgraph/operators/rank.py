@@ -6,6 +6,8 @@ nothing (``dangling="drop"``); the classic form can also spread its mass evenly
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterable
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -135,6 +137,29 @@ def l1_error(df: DataFrame, truth: DataFrame) -> DataFrame:
     return pair.agg(F.avg(gap).alias("mean_l1"), F.sum(gap).alias("total_l1"))
 
 
+def convergence_curve(run: Callable[..., RunResult], truth: DataFrame, steps: Iterable[int], d: float = 0.85) -> list[dict]:
+    """L1 error after given supersteps of one run, with the seconds and messages spent by then.
+
+    run(k, watch=...): a run of k supersteps that shows its ranks on the way.
+    """
+    wanted = sorted(set(steps))
+
+    def watch(n: int, values: DataFrame) -> dict | None:
+        if n not in wanted:
+            return None
+        e = l1_error(values.select("vid", F.col("value").alias("rank")), truth).first()
+        return {"steps": n, "mean_l1": e["mean_l1"], "total_l1": e["total_l1"]}
+
+    r = run(wanted[-1], watch=watch)
+    rows, seconds, messages = [], 0.0, 0
+    for m in r.metrics:
+        seconds, messages = seconds + m["step_s"], messages + int(m["msg_network"])
+        if "steps" in m:
+            rows.append({"steps": m["steps"], "mean_l1": m["mean_l1"], "total_l1": m["total_l1"], "bound": (m["residual_l1"] or 0.0) / (1 - d), "seconds": round(seconds, 3), "msg_network": messages})
+    r.close()
+    return rows
+
+
 def error_bound(run: RunResult, d: float = 0.85) -> list[float]:
     """Per superstep, the bound on the total L1 error from what is still pending."""
     return [(m.get("residual_l1") or 0.0) / (1 - d) for m in run.metrics]

@@ -178,12 +178,13 @@ def load(raw: bytes | None) -> dict[str, np.ndarray]:
 GENERATIONS = 12
 
 
-def run_block(pg: PGraph, program: BlockProgram, blocks: DataFrame | None = None, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None) -> RunResult:
+def run_block(pg: PGraph, program: BlockProgram, blocks: DataFrame | None = None, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None, watch: Callable[[int, DataFrame], dict | None] | None = None) -> RunResult:
     """Supersteps over packed blocks; only the owners' copies of ghosts receive messages.
 
     A block takes part in a superstep if it has mail or has not halted; the others reach no task.
     A kernel's state and its messages leave in one table, told apart by ``kind``, that is written
     once; a block that rests keeps its state where it was last written, found by generation.
+    watch(superstep, (vid, value)) may add counters.
     """
     spark = pg.edges.sparkSession
     packed = pack_blocks(pg) if blocks is None else blocks
@@ -254,13 +255,16 @@ def run_block(pg: PGraph, program: BlockProgram, blocks: DataFrame | None = None
             go_on = False
         return nxt, counters, go_on
 
-    final, metrics = run_supersteps(spark, state, step, max_supersteps if program.steps is None else program.steps, ckpt=ckpt, resume=resume, fail_at=fail_at)
-
     def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for owned, blob in zip(batch.column(0), batch.column(1), strict=True):
                 ids = owned.values.to_numpy()
                 yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(load(blob.as_py())[program.result][: len(ids)].astype(dtype))], names=["vid", "value"])
 
-    out = blocks.select("pid", "owned").join(final["blocks"], "pid").select("owned", "blob").mapInArrow(unpack, f"vid long, value {kind}")
-    return RunResult(out, metrics, {"blocks": blocks}, [blocks], state_paths(final))
+    def answer(s: dict[str, DataFrame]) -> DataFrame:
+        return blocks.select("pid", "owned").join(s["blocks"], "pid").select("owned", "blob").mapInArrow(unpack, f"vid long, value {kind}")
+
+    look = None if watch is None else lambda n, s: watch(n, answer(s))
+    limit = max_supersteps if program.steps is None else min(max_supersteps, program.steps)
+    final, metrics = run_supersteps(spark, state, step, limit, ckpt=ckpt, resume=resume, fail_at=fail_at, watch=look)
+    return RunResult(answer(final), metrics, {"blocks": blocks}, [blocks], state_paths(final))

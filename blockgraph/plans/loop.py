@@ -20,7 +20,10 @@ Step = Callable[[int, State], tuple[State, dict[str, Any], bool]]
 
 @dataclass
 class Checkpointer:
-    """Every ``every`` supersteps the whole state goes to ``folder`` with a manifest."""
+    """Every ``every`` supersteps the whole state goes to ``folder`` with a manifest.
+
+    seconds: elapsed; worker_seconds: elapsed times the tasks that run side by side.
+    """
 
     folder: str
     every: int = 10
@@ -40,7 +43,9 @@ class Checkpointer:
         hadoop = spark._jvm.org.apache.hadoop.fs.Path(at)
         system = hadoop.getFileSystem(spark._jsc.hadoopConfiguration())
         self.bytes += system.getContentSummary(hadoop).getLength()
-        self.seconds += time.time() - began
+        spent = time.time() - began
+        self.seconds += spent
+        self.worker_seconds += spent * spark.sparkContext.defaultParallelism
         self.written.append(superstep)
 
     def latest(self, spark: SparkSession) -> tuple[int, State, list[dict]] | None:
@@ -96,11 +101,12 @@ def derived(df: DataFrame, source: DataFrame) -> DataFrame:
     return track(df, paths_of(source))
 
 
-def run_supersteps(spark: SparkSession, state: State, step: Step, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None, metrics: list[dict] | None = None) -> tuple[State, list[dict]]:
+def run_supersteps(spark: SparkSession, state: State, step: Step, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None, metrics: list[dict] | None = None, watch: Callable[[int, State], dict[str, Any] | None] | None = None) -> tuple[State, list[dict]]:
     """Drive ``step`` until it halts; steps return tables made by ``cut``.
 
     metrics: the list that fills up, for steps that look at earlier counters; a resumed run finds
-    those of the checkpoint in it.  A state table is removed once its successor is written, so what lies in the
+    those of the checkpoint in it.  watch(superstep, state): looks at a state after its superstep,
+    outside the superstep's time; what it returns joins the counters.  A state table is removed once its successor is written, so what lies in the
     shared folder does not grow with the number of supersteps.
     """
     metrics = [] if metrics is None else metrics
@@ -119,6 +125,8 @@ def run_supersteps(spark: SparkSession, state: State, step: Step, max_supersteps
             drop_path(spark, old)
         state = fresh
         metrics.append(counters | {"superstep": superstep, "step_s": time.time() - began})
+        if watch is not None:
+            metrics[-1] |= watch(superstep, state) or {}
         superstep += 1
         if not go_on:
             break

@@ -52,7 +52,7 @@ add("op_agg_basic", lambda s, d: line(s, d).groupBy("l_returnflag", "l_linestatu
 add("op_agg_distinct_having", lambda s, d: line(s, d).groupBy("l_suppkey").agg(F.countDistinct("l_partkey").alias("parts")).where("parts > 400"), "select l_suppkey, count(distinct l_partkey) as parts from lineitem group by 1 having count(distinct l_partkey) > 400")
 add("op_agg_max_by", lambda s, d: orders(s, d).groupBy("o_custkey").agg(F.max_by("o_orderkey", F.struct("o_totalprice", "o_orderkey")).alias("best")), "select o_custkey, arg_max(o_orderkey, (o_totalprice, o_orderkey)) as best from orders group by 1")
 add("op_agg_collect", lambda s, d: supp(s, d).groupBy("s_nationkey").agg(F.concat_ws(",", F.sort_array(F.collect_list(F.lpad(F.col("s_suppkey").cast("string"), 6, "0")))).alias("keys")), "select s_nationkey, string_agg(k, ',' order by k) as keys from (select s_nationkey, lpad(cast(s_suppkey as varchar), 6, '0') as k from supplier) q group by 1")
-add("op_agg_approx_distinct", lambda s, d: line(s, d).agg((F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.countDistinct("l_partkey") - 1) < 0.1).alias("close")), "select true as close")
+add("op_agg_approx_distinct", lambda s, d: line(s, d).groupBy("l_returnflag").agg(F.approx_count_distinct("l_linenumber", 0.01).alias("lines"), F.approx_count_distinct("l_quantity", 0.01).between(45, 55).alias("about_fifty")), "select l_returnflag, count(distinct l_linenumber) as lines, count(distinct l_quantity) between 45 and 55 as about_fifty from lineitem group by 1")
 add("op_agg_rollup", lambda s, d: line(s, d).rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("n")), "select l_returnflag, l_linestatus, count(*) as n from lineitem group by rollup (l_returnflag, l_linestatus)")
 add("op_agg_cube", lambda s, d: line(s, d).cube("l_returnflag", "l_linestatus").agg(F.count("*").alias("n")), "select l_returnflag, l_linestatus, count(*) as n from lineitem group by cube (l_returnflag, l_linestatus)")
 add("op_agg_grouping_sets", lambda s, d: line(s, d).groupingSets([["l_returnflag"], ["l_linestatus"]], "l_returnflag", "l_linestatus").agg(F.count("*").alias("n")), "select l_returnflag, l_linestatus, count(*) as n from lineitem group by grouping sets ((l_returnflag), (l_linestatus))")
@@ -96,21 +96,33 @@ def _sql_functions(s: SparkSession, d: str) -> DataFrame:
 add("op_fn_ids_in_sql", _sql_functions, f"select o_orderkey, o_orderkey * 8 + 1 as vid, o_orderkey as k, 1 as tag, cast({block_sql('o_orderkey * 8 + 1', 8)} as int) as pid from orders")
 
 
-# sources and sinks: a round trip through each format
+# sources and sinks: a graph through each format
 def _round_trip(fmt: str) -> Query:
     def f(s: SparkSession, d: str) -> DataFrame:
-        from blockgraph.sources.graphs import read_edges, write_result
+        from blockgraph.sources.graphs import build_graph, read_edges, write_result
 
-        e = supp(s, d).select((F.col("s_suppkey") * 8 + 3).alias("src"), (F.col("s_nationkey").cast("long") * 8 + 4).alias("dst"), F.lit(1.0).alias("w"))
         path = work_path(s, f"edges-{fmt}")
-        write_result(e, path, fmt)
+        write_result(build_graph(s, d, "part_supp", True).edges, path, fmt)
         return read_edges(s, path, fmt)
 
     return f
 
 
+_WEIGHTED = "select l_partkey * 8 + 2 as src, l_suppkey * 8 + 3 as dst, count(*)::double as w from lineitem group by 1, 2"
 for _fmt in ("parquet", "csv", "json", "orc"):
-    add(f"io_edges_{_fmt}", _round_trip(_fmt), "select s_suppkey * 8 + 3 as src, s_nationkey::bigint * 8 + 4 as dst, 1.0::double as w from supplier")
+    add(f"io_edges_{_fmt}", _round_trip(_fmt), _WEIGHTED)
+
+
+def _partitioned(s: SparkSession, d: str) -> DataFrame:
+    from blockgraph.functions import block_of
+    from blockgraph.sources.graphs import build_graph, write_result
+
+    path = work_path(s, "edges-by-block")
+    write_result(build_graph(s, d, "part_supp", True).edges.withColumn("pid", block_of("src", 4)), path, partition_by=["pid"])
+    return s.read.parquet(path).where("pid = 2").select("src", "dst", "w")
+
+
+add("io_edges_partitioned", _partitioned, f"select * from ({_WEIGHTED}) q where {block_sql('src', 4)} = 2")
 
 
 def _adjacency(s: SparkSession, d: str) -> DataFrame:
@@ -142,6 +154,39 @@ def _stream_table(name: str, build: Callable[[DataFrame], DataFrame], mode: str)
 add("stream_windowed_counts", lambda s, d: _stream_table("windows", st.windowed_counts, "complete")(s, d).select(F.date_format("start", "yyyy-MM-dd HH:mm").alias("start"), "event_type", "n"), "select strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M') as start, event_type, count(*) as n from events group by 1, 2")
 add("stream_dedup", _stream_table("dedup", lambda e: st.deduplicated(e).select("event_id"), "append"), "select distinct event_id from events")
 add("stream_static_join", lambda s, d: _stream_table("enriched", lambda e: e.join(s.range(8).select(F.col("id").alias("pid"), F.concat(F.lit("block"), F.col("id").cast("string")).alias("block")), F.pmod("user_id", F.lit(8)) == F.col("pid")).select("event_id", "block"), "append")(s, d), "select event_id, 'block' || cast(user_id % 8 as varchar) as block from events")
+
+
+def _minute(c: str):
+    return F.date_format(c, "yyyy-MM-dd HH:mm")
+
+
+add("stream_sliding_counts", lambda s, d: _stream_table("sliding", lambda e: st.windowed_counts(e, "2 hours", "1 hour"), "complete")(s, d).select(_minute("start").alias("start"), "event_type", "n"),
+    "select strftime(date_trunc('hour', ts) - to_hours(k), '%Y-%m-%d %H:%M') as start, event_type, count(*) as n from events, (values (0), (1)) t(k) group by 1, 2")
+add("stream_session_sizes", lambda s, d: _stream_table("sessions", st.session_sizes, "complete")(s, d).select("user_id", F.unix_micros("start").alias("start"), "n"),
+    "with a as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts, event_id) <= interval 30 minutes then 0 else 1 end as fresh from events), b as (select user_id, ts, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as k from a) select user_id, epoch_us(min(ts)) as start, count(*) as n from b group by user_id, k")
+add("stream_replies", _stream_table("replies", st.replies, "append"),
+    "select a.event_id as src, b.event_id as dst from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts between a.ts and a.ts + interval 1 hour")
+
+
+def _late(s: SparkSession, d: str) -> DataFrame:
+    """The later half arrives first, then the last event, then the earlier half.
+
+    Lateness is judged by the watermark of the batch before, so the third batch is dropped whole.
+    """
+    path = work_path(s, "late-events")
+    e = ev(s, d)
+    low, high = e.agg(F.min(F.unix_micros(F.col("ts").cast("timestamp"))), F.max(F.unix_micros(F.col("ts").cast("timestamp")))).first()
+    at = F.unix_micros(F.col("ts").cast("timestamp"))
+    half = low + (high - low) // 2
+    for rows in (e.where((at >= half) & (at < high)), e.where(at == high), e.where(at < half)):
+        rows.coalesce(1).write.mode("append").parquet(path)
+    closed = st.run_once(st.windowed_counts(st.event_stream(s, path, 1)), "late", "append")
+    return closed.select(_minute("start").alias("start"), "event_type", "n")
+
+
+add("stream_late_data", _late,
+    """with m as (select min(epoch_us(ts)) as low, max(epoch_us(ts)) as high from events) select strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M') as start, event_type, count(*) as n from events, m
+    where epoch_us(ts) >= low + (high - low) // 2 and epoch_us(date_trunc('hour', ts) + interval 1 hour) <= high - 3600000000 group by 1, 2""")
 add("stream_chain_edges", _stream_table("chain", st.chain_edges, "append"), "select src, dst from (select event_id as src, lead(event_id) over (partition by user_id order by ts, event_id) as dst from events) q where dst is not null")
 
 

@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from blockgraph.functions import cosine, make_vid
+from blockgraph.functions import make_vid
 from blockgraph.model import Graph, graph
-from blockgraph.storage import table
+from blockgraph.storage import materialize, table
 
 #: directed halves as portable SQL over the tables; builders below give the same edges
 EDGE_SQL = {
@@ -81,22 +85,25 @@ def page_links(s: SparkSession, d: str, paths_only: bool = False) -> DataFrame:
     return found.select("src", (F.col("href") if paths_only else F.concat("host", "href")).alias("dst")).distinct()
 
 
-def _dense_ids(named: DataFrame, s: SparkSession) -> DataFrame:
-    """Replace names by ranks in string order.
+def _ranked(names: DataFrame, s: SparkSession, column: str) -> DataFrame:
+    """(column, id): ids of distinct non-null names in string order, from 1.
 
     Ranks come from range partitions and one count per partition, never from a single-task window.
     """
-    from blockgraph.storage import materialize
-
     n = int(s.conf.get("spark.sql.shuffle.partitions"))
-    names = named.select(F.col("src").alias("name")).union(named.select("dst")).distinct()
-    laid = materialize(names.repartitionByRange(n, "name").sortWithinPartitions("name").withColumn("part", F.spark_partition_id()), "names")
-    ranked = laid.withColumn("local", F.row_number().over(Window.partitionBy("part").orderBy("name")))
-    base, total = {}, 0
+    distinct = names.where(F.col(column).isNotNull()).distinct()
+    laid = materialize(distinct.repartitionByRange(n, column).sortWithinPartitions(column).withColumn("part", F.spark_partition_id()), "names")
+    base, total = [], 0
     for r in sorted(laid.groupBy("part").count().collect(), key=lambda r: r["part"]):  # one row per partition
-        base[r["part"]], total = total, total + r["count"]
-    offsets = s.createDataFrame(list(base.items()) or [(0, 0)], "part int, base long")
-    ids = ranked.join(F.broadcast(offsets), "part").select("name", (F.col("base") + F.col("local")).alias("id"))
+        base.append((r["part"], total))
+        total += r["count"]
+    ranked = laid.withColumn("local", F.row_number().over(Window.partitionBy("part").orderBy(column)))
+    return ranked.join(F.broadcast(s.createDataFrame(base or [(0, 0)], "part int, base long")), "part").select(column, (F.col("base") + F.col("local")).alias("id"))
+
+
+def _dense_ids(named: DataFrame, s: SparkSession) -> DataFrame:
+    """Replace the names of (src, dst) by ranks in string order."""
+    ids = _ranked(named.select(F.col("src").alias("name")).union(named.select("dst")), s, "name")
     return named.join(ids.select(F.col("name").alias("src"), F.col("id").alias("a")), "src").join(ids.select(F.col("name").alias("dst"), F.col("id").alias("b")), "dst").select(F.col("a").alias("src"), F.col("b").alias("dst"))
 
 
@@ -106,26 +113,62 @@ def document_lines(s: SparkSession, d: str) -> DataFrame:
     return t.where(F.length("line") > 30).distinct()
 
 
-def _line_ids(lines: DataFrame, s: SparkSession) -> DataFrame:
-    from blockgraph.storage import materialize
+def nearest(vectors: DataFrame, k: int = 3, cell_rows: int = 1024, probes: int = 8, most_cells: int = 4096, fit_rows: int = 16_384) -> DataFrame:
+    """(src, dst): the k most similar vectors by cosine, ties by id, of vectors(vec_id, embedding).
 
-    n = int(s.conf.get("spark.sql.shuffle.partitions"))
-    laid = materialize(lines.select("line").distinct().repartitionByRange(n, "line").withColumn("part", F.spark_partition_id()), "lines")
-    base, total = [], 0
-    for r in sorted(laid.groupBy("part").count().collect(), key=lambda r: r["part"]):  # one row per partition
-        base.append((r["part"], total))
-        total += r["count"]
-    ranked = laid.withColumn("local", F.row_number().over(Window.partitionBy("part").orderBy("line")))
-    return ranked.join(F.broadcast(s.createDataFrame(base or [(0, 0)], "part int, base long")), "part").select("line", (F.col("base") + F.col("local")).alias("id"))
+    Vectors are dealt to cells around centres fitted on a bounded sample, and each is compared with
+    its ``probes`` nearest cells, block by block, so no task holds more than two blocks; with no
+    more cells than probes the answer is exact.  Vectors that are null, or of length 0, have no row.
+    """
+    e = vectors.where("vec_id is not null and embedding is not null").select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("v"))
+    n = e.count()
+    if not n:
+        return e.select(F.col("vec_id").alias("src"), F.col("vec_id").alias("dst"))
+    cells = max(1, min(-(-n // cell_rows), most_cells))
+    sample = e.orderBy(F.xxhash64("vec_id"), "vec_id").limit(fit_rows).select("v").toArrow()["v"].to_pylist()  # fit_rows vectors
+    x = _unit(np.array(sample))
+    centre = x[:cells]
+    for _ in range(10 if cells > 1 else 0):
+        own = np.argmax(x @ centre.T, axis=1)
+        total = np.zeros_like(centre)
+        np.add.at(total, own, x)
+        centre = np.where(np.bincount(own, minlength=len(centre))[:, None] > 0, _unit(total), centre)
+    cells = len(centre)
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            v = np.array(batch.column(1).to_pylist(), dtype=np.float64).reshape(batch.num_rows, -1)
+            near = np.argsort(-(_unit(v) @ centre.T), axis=1, kind="stable")[:, :probes].astype(np.int32)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(near.tolist(), pa.list_(pa.int32()))], names=["vec_id", "v", "cells"])
+
+    dealt = materialize(e.mapInArrow(deal, "vec_id long, v array<double>, cells array<int>"), "dealt-vectors")
+    blocks = max(1, -(-n // (cells * cell_rows)) * 2)
+    block = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")
+    targets = dealt.select(F.col("cells")[0].alias("cell"), block.alias("block"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("q"), "vec_id", "v")
+    asking = dealt.select(F.explode("cells").alias("cell"), block.alias("q"), "vec_id", "v").withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+
+    def best(asked: pa.Table, held: pa.Table) -> pa.Table:
+        if not asked.num_rows or not held.num_rows:
+            return pa.table({"src": pa.array([], pa.int64()), "dst": pa.array([], pa.int64()), "c": pa.array([], pa.float64())})
+        ids, other = (t.column("vec_id").to_numpy() for t in (asked, held))
+        order = np.argsort(other)
+        other = other[order]
+        score = _unit(np.array(asked.column("v").to_pylist())) @ _unit(np.array(held.column("v").to_pylist())[order]).T
+        score = np.round(score, 12)
+        score[ids[:, None] == other] = -np.inf
+        top = np.argsort(-score, axis=1, kind="stable")[:, :k]
+        c = np.take_along_axis(score, top, axis=1)
+        ok = np.isfinite(c)
+        return pa.table({"src": np.repeat(ids, ok.sum(axis=1)), "dst": other[top][ok], "c": c[ok]})
+
+    key = ["cell", "block", "q"]
+    found = asking.groupBy(*key).cogroup(targets.groupBy(*key)).applyInArrow(best, "src long, dst long, c double")
+    rank = F.row_number().over(Window.partitionBy("src").orderBy(F.desc("c"), "dst"))
+    return found.withColumn("r", rank).where(F.col("r") <= k).select("src", "dst")
 
 
-def _knn(s, d, k: int = 3):
-    """k nearest vectors by cosine, ties by id: a nested-loop join, for test scale only."""
-    e = table(s, d, "embeddings").select("vec_id", "embedding")
-    pairs = e.alias("a").crossJoin(e.select(F.col("vec_id").alias("other"), F.col("embedding").alias("v"))).where("vec_id <> other")
-    near = pairs.select(F.col("vec_id").alias("src"), F.col("other").alias("dst"), cosine("embedding", "v").alias("c"))
-    rank = F.row_number().over(Window.partitionBy("src").orderBy(F.desc("c"), "dst"))
-    return near.withColumn("r", rank).where(F.col("r") <= k).select("src", "dst")
+def _unit(x: np.ndarray) -> np.ndarray:
+    return x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-300)
 
 
 _BUILDERS = {
@@ -139,8 +182,8 @@ _BUILDERS = {
     "trade_flow": _trade_flow,
     "web_links": lambda s, d: _dense_ids(page_links(s, d), s),
     "web_paths": lambda s, d: _dense_ids(page_links(s, d, True), s),
-    "doc_lines": lambda s, d: document_lines(s, d).join(_line_ids(document_lines(s, d), s), "line").select((F.col("doc_id") * 8 + 1).alias("src"), (F.col("id") * 8 + 2).alias("dst")),
-    "knn": _knn,
+    "doc_lines": lambda s, d: document_lines(s, d).join(_ranked(document_lines(s, d).select("line"), s, "line"), "line").select((F.col("doc_id") * 8 + 1).alias("src"), (F.col("id") * 8 + 2).alias("dst")),
+    "knn": lambda s, d: nearest(table(s, d, "embeddings")),
 }
 
 

@@ -45,55 +45,120 @@ def replies(events: DataFrame, gap: str = "1 hour") -> DataFrame:
     return a.join(b, F.expr(f"user_id = buyer and then >= at and then <= at + interval {gap}")).select("src", "dst")
 
 
-def chain_edges(events: DataFrame) -> DataFrame:
-    """(src, dst): each event after the last one of its user, kept in keyed state across batches."""
+def chain_edges(events: DataFrame, late: str = "1 hour", idle_days: int = 365) -> DataFrame:
+    """(src, dst): each event after the last one of its user, kept in keyed state across batches.
+
+    A user without events for ``idle_days`` of event time is forgotten.
+    """
 
     def follow(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        none = pd.DataFrame({"src": pd.Series([], dtype="int64"), "dst": pd.Series([], dtype="int64")})
+        if state.hasTimedOut:
+            state.remove()
+            yield none
+            return
         last = state.get[0] if state.exists else None
         rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
         ids = rows["event_id"].tolist()
         before = [last, *ids[:-1]]
         state.update((ids[-1],))
+        until = int(rows["ts"].max().timestamp() * 1000) + idle_days * 86_400_000
+        state.setTimeoutTimestamp(max(until, state.getCurrentWatermarkMs() + 1))
         pairs = [(a, b) for a, b in zip(before, ids, strict=True) if a is not None]
-        yield pd.DataFrame({"src": pd.Series([p[0] for p in pairs], dtype="int64"), "dst": pd.Series([p[1] for p in pairs], dtype="int64")})
+        yield pd.DataFrame({"src": pd.Series([p[0] for p in pairs], dtype="int64"), "dst": pd.Series([p[1] for p in pairs], dtype="int64")}) if pairs else none
 
-    return events.select("user_id", "ts", "event_id").groupBy("user_id").applyInPandasWithState(follow, "src long, dst long", "last long", "append", GroupStateTimeout.NoTimeout)
+    keyed = events.withWatermark("ts", late).select("user_id", "ts", "event_id").groupBy("user_id")
+    return keyed.applyInPandasWithState(follow, "src long, dst long", "last long", "append", GroupStateTimeout.EventTimeTimeout)
 
 
 class IncrementalComponents:
     """Components kept under a stream of edges, through ``foreachBatch``.
 
-    A batch's edges are mapped to the labels of their ends; the label pairs are closed among
-    themselves (a graph no larger than the batch), and only moved labels are rewritten.
+    Labels lie in ``folder`` as a log: a batch appends the labels it set or moved, under its own
+    number, and the last entry of a vertex counts.  A batch's edges are mapped to the labels of their
+    ends; the label pairs are closed among themselves, a graph no larger than the batch.  A restarted
+    stream goes on from the folder, and a batch that runs again replaces what it wrote.  After
+    ``compact_every`` batches the log is folded into one table.
     """
 
-    def __init__(self, spark: SparkSession) -> None:
+    def __init__(self, spark: SparkSession, folder: str | None = None, compact_every: int = 16) -> None:
         self.spark = spark
-        self.path: str | None = None
-
-    def labels(self) -> DataFrame:
-        if self.path is None:
+        self.folder = folder or work_path(spark, "labels")
+        self.compact_every = compact_every
+
+    def batches(self) -> list[tuple[int, bool]]:
+        """(number, folded?) of the complete entries of the log, the oldest first."""
+        root = self.spark._jvm.org.apache.hadoop.fs.Path(self.folder)
+        system = root.getFileSystem(self.spark._jsc.hadoopConfiguration())
+        if not system.exists(root):
+            return []
+        found = []
+        for status in system.listStatus(root):
+            kind, _, number = status.getPath().getName().partition("-")
+            if kind in ("batch", "folded") and system.exists(self.spark._jvm.org.apache.hadoop.fs.Path(status.getPath(), "_SUCCESS")):
+                found.append((int(number), kind == "folded"))
+        return sorted(found)
+
+    def labels(self, before: int | None = None) -> DataFrame:
+        """(vid, component) after all batches, or after those numbered below ``before``."""
+        entries = [e for e in self.batches() if before is None or e[0] < before]
+        folded = max((n for n, f in entries if f), default=None)
+        names = [self._path(n, f) for n, f in entries if (f and n == folded) or (not f and (folded is None or n > folded))]
+        if not names:
             return self.spark.createDataFrame([], "vid long, component long")
-        return self.spark.read.parquet(self.path)
+        log = self.spark.read.schema("vid long, component long, batch long").parquet(*names)
+        return log.groupBy("vid").agg(F.max_by("component", "batch").alias("component"))
+
+    def _path(self, number: int, folded: bool = False) -> str:
+        return f"{self.folder}/{'folded' if folded else 'batch'}-{number:012d}"
 
     def update(self, edges: DataFrame, batch_id: int) -> None:
-        known = self.labels()
+        known = self.labels(batch_id)
         e = edges.where("src is not null and dst is not null").select("src", "dst").distinct()
         a = e.join(known.withColumnRenamed("vid", "src").withColumnRenamed("component", "a"), "src", "left")
         b = a.join(known.withColumnRenamed("vid", "dst").withColumnRenamed("component", "b"), "dst", "left")
-        pairs = materialize(b.select(F.coalesce("a", "src").alias("src"), F.coalesce("b", "dst").alias("dst")), "pairs")
-        moves = star_components(pairs).withColumnRenamed("vid", "old").withColumnRenamed("component", "fresh")
-        seen = e.select(F.col("src").alias("vid")).union(e.select("dst")).distinct().join(known, "vid", "left_anti").select("vid", F.col("vid").alias("component"))
-        after = known.union(seen).join(moves, F.col("component") == F.col("old"), "left").select("vid", F.coalesce("fresh", "component").alias("component"))
-        path = work_path(self.spark, "labels")
-        after.write.parquet(path)
-        old, self.path = self.path, path
-        if old:
-            drop_path(self.spark, old)
+        path = work_path(self.spark, "pairs")
+        pairs = materialize(b.select("src", "dst", F.coalesce("a", "src").alias("x"), F.coalesce("b", "dst").alias("y")), "pairs", path)
+        moves = star_components(pairs, "x", "y").withColumnRenamed("vid", "old").withColumnRenamed("component", "fresh").where("old <> fresh")
+        ends = pairs.select(F.col("src").alias("vid")).union(pairs.select("dst")).distinct()
+        new = ends.join(known, "vid", "left_anti").select("vid", F.col("vid").alias("component"))
+        first = new.join(moves, F.col("component") == F.col("old"), "left").select("vid", F.coalesce("fresh", "component").alias("component"))
+        moved = known.join(moves, F.col("component") == F.col("old")).select("vid", F.col("fresh").alias("component"))
+        first.union(moved).withColumn("batch", F.lit(batch_id).cast("long")).write.mode("overwrite").parquet(self._path(batch_id))
+        drop_path(self.spark, path)
+        plain = [n for n, f in self.batches() if not f]
+        folded = max((n for n, f in self.batches() if f), default=-1)
+        if len([n for n in plain if n > folded]) > self.compact_every:
+            # the newest batch stays apart: it may run again
+            keep = sorted(plain)[-2]
+            self.labels(keep + 1).withColumn("batch", F.lit(keep).cast("long")).write.mode("overwrite").parquet(self._path(keep, True))
+            for n, f in self.batches():
+                if n < keep or (n == keep and not f):
+                    drop_path(self.spark, self._path(n, f))
 
 
 def run_once(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Drain what the source has into a memory table and return it (for tests and small results)."""
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """Drain what the source has into files of the shared folder and return them.
+
+    mode "append" keeps every batch, "complete" the last one, "update" the last row of every key
+    batch by batch, told apart by the column ``batch``.
+    """
+    spark = stream.sparkSession
+    folder = work_path(spark, f"stream-{name}")
+    columns = stream.columns
+
+    def sink(rows: DataFrame, batch_id: int) -> None:
+        rows.withColumn("batch", F.lit(batch_id).cast("long")).write.mode("overwrite").parquet(f"{folder}/rows/{batch_id:012d}")
+
+    q = stream.writeStream.foreachBatch(sink).outputMode(mode).option("checkpointLocation", f"{folder}/log").trigger(availableNow=True).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name)
+    if q.exception() is not None:
+        raise q.exception()
+    schema = stream.select("*", F.lit(0).cast("long").alias("batch")).schema
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{folder}/rows")
+    if not path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(path):
+        return spark.createDataFrame([], schema).select(*columns)
+    out = spark.read.schema(schema).option("recursiveFileLookup", True).parquet(f"{folder}/rows")
+    if mode == "complete":
+        out = out.where(F.col("batch") == out.agg(F.max("batch")).first()[0])
+    return out if mode == "update" else out.select(*columns)

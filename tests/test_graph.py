@@ -173,15 +173,205 @@ def test_distances(spark):
     assert answer(paths.reach(pg, spark.createDataFrame([(1,)], "vid long"))) == {k: int(v) for k, v in want.items()}
 
 
-def test_recovery_gives_the_same_result(spark):
-    pg = make(spark, [(i, i + 1) for i in range(12)], k=3)
-    want = answer(cc.cc_vertex(pg))
+FAR = (1 << 53) + 1  # ids that a 64-bit float cannot hold
+
+
+def test_components_of_ids_beyond_floats(spark):
+    pg = make(spark, [(FAR, FAR + 2), (FAR + 2, FAR + 5), (FAR + 4, FAR + 7)], k=3)
+    want = {FAR: FAR, FAR + 2: FAR, FAR + 5: FAR, FAR + 4: FAR + 4, FAR + 7: FAR + 4}
+    for run in (cc.cc_vertex, cc.cc_block, cc.cc_hybrid, cc.cc_async_block, cc.cc_pull_sync, cc.cc_star):
+        assert answer(run(pg)) == want, run.__name__
+    assert answer(run_block(pg, vertex_as_block(cc.SCALAR_LABELS))) == want
+
+
+def test_resting_blocks_reach_no_task(spark):
+    # a chain over the blocks 0..5, and block 6 apart
+    pg = make(spark, [(i, i + 1) for i in range(11)] + [(20, 21)], {**{i: i // 2 for i in range(12)}, 20: 6, 21: 6}, k=7)
+    r = cc.cc_hybrid(pg)
+    computed = [m["computed"] for m in r.metrics]
+    assert computed[0] == 7 and max(computed[1:]) < 7 and computed[-1] <= 2
+    assert answer(r) == {**dict.fromkeys(range(12), 0), 20: 20, 21: 20}
+    r.close()
+
+
+JOBS = {
+    "vertex components": lambda pg, **o: cc.cc_vertex(pg, **o), "block components": lambda pg, **o: cc.cc_block(pg, **o), "hybrid components": lambda pg, **o: cc.cc_hybrid(pg, **o),
+    "vertex rank": lambda pg, **o: rank.rank_vertex(pg, 8, **o), "block rank": lambda pg, **o: rank.rank_block(pg, 8, **o), "hybrid rank": lambda pg, **o: rank.rank_hybrid(pg, 8, **o),
+}
+
+
+@pytest.mark.parametrize("name", JOBS)
+def test_recovery_gives_the_same_result(spark, name):
+    pg = make(spark, [(i, i + 1) for i in range(12)], {i: (i * 5) % 3 for i in range(13)}, k=3)
+    job = JOBS[name]
+    plain = job(pg)
+    ckpt = Checkpointer(work_path(spark, "ckpt"), every=2)
+    with pytest.raises(InjectedFailure):
+        job(pg, ckpt=ckpt, fail_at=3)
+    again = job(pg, ckpt=Checkpointer(ckpt.folder, every=2), resume=True)
+    assert answer(again) == answer(plain) and ckpt.written == [2] and ckpt.bytes > 0 and ckpt.worker_seconds > 0
+    assert again.supersteps == plain.supersteps
+
+
+@pytest.mark.parametrize("mode", ["block", "vertex"])
+def test_coarsening_resumes_from_a_checkpoint(spark, mode):
+    rng = random.Random(3)
+    pg = make(spark, [(rng.randrange(30), rng.randrange(30)) for _ in range(50)], k=3)
+    plain = co.coarsen(pg, mode, 2, phases=2)
     ckpt = Checkpointer(work_path(spark, "ckpt"), every=3)
     with pytest.raises(InjectedFailure):
-        cc.cc_vertex(pg, ckpt=ckpt, fail_at=7)
-    again = cc.cc_vertex(pg, ckpt=Checkpointer(ckpt.folder, every=3), resume=True)
-    assert answer(again) == want and ckpt.written == [3, 6] and ckpt.bytes > 0
-    assert again.supersteps == cc.cc_vertex(pg).supersteps
+        co.coarsen(pg, mode, 2, phases=2, ckpt=ckpt, fail_at=5)
+    again = co.coarsen(pg, mode, 2, phases=2, ckpt=Checkpointer(ckpt.folder, every=3), resume=True)
+    assert sorted(again.df.collect()) == sorted(plain.df.collect()) and again.supersteps == plain.supersteps
+    assert sorted(again.info["merge_log"].collect()) == sorted(plain.info["merge_log"].collect())
+    assert co.coarsen(pg, mode, None, max_supersteps=7).supersteps == 7
+
+
+def test_only_ghosts_are_sent(spark):
+    import numpy as np
+
+    from blockgraph.plans.block import BlockView
+
+    v = BlockView(0, np.array([1, 5]), np.array([7]), np.array([1], np.int32), np.array([0, 2, 3]), np.array([1, 2, 0]), np.ones(3))
+    v.send(np.array([2]), np.array([1.0]))
+    with pytest.raises(ValueError, match="ghost"):
+        v.send(np.array([1]), np.array([1.0]))
+    assert v.is_owned(5) and v.is_ghost(7) and not v.contains(6) and v.vertex(1)["neighbours"].tolist() == [5, 7] and v.vertex(7)["degree"] == 0
+    assert v.owned_indexes().tolist() == [0, 1] and v.ghost_indexes().tolist() == [2] and v.all_indexes().tolist() == [0, 1, 2] and v.active_indexes().tolist() == [0, 1]
+    v.superstep, v.inbox_index = 1, np.array([1])
+    assert v.active_indexes().tolist() == [1]
+
+
+def test_combiner_is_an_option(spark):
+    pg = make(spark, [(1, 9), (2, 9), (3, 9)], {1: 0, 2: 0, 3: 0, 9: 1})
+    with_it, without = cc.cc_vertex(pg), cc.cc_vertex(pg, combiner=False)
+    assert answer(with_it) == answer(without)
+    assert with_it.total("msg_raw") == without.total("msg_raw") == without.total("msg_combined") > with_it.total("msg_combined")
+
+
+def test_vertex_program_facets(spark):
+    from blockgraph.plans.vertex import VertexProgram, run_vertex
+
+    pg = make(spark, [(1, 2), (2, 3), (3, 4)], k=2)
+    # collect: every vertex gets the list of its neighbours' ids
+    heard = VertexProgram(init=F.array(F.col("vid")), send=F.array(F.element_at("value", 1)), update=lambda v, box: F.coalesce(F.sort_array(F.flatten(box)), v), combine="collect", steps=1)
+    assert answer(run_vertex(pg, heard)) == {1: [2], 2: [1, 3], 3: [2, 4], 4: [3]}
+    # direct: everyone writes to vertex 1, whatever its edges; the superstep number is a column
+    counted = VertexProgram(init=F.lit(0).cast("long"), send=F.lit(None).cast("long"), update=lambda v, box: v + F.coalesce(box, F.lit(0)) * (F.col("superstep") + 1), combine="sum", steps=2, active=lambda v, box: F.lit(True),
+                            direct=F.array(F.struct(F.lit(1).cast("long").alias("dst"), F.lit(1).cast("long").alias("msg"))))
+    assert answer(run_vertex(pg, counted)) == {1: 4 + 8, 2: 0, 3: 0, 4: 0}
+    # mutate: without the edge 2-3 the labels stay apart
+    cut = VertexProgram(init=F.col("vid"), send=F.when(F.col("superstep") > 0, F.col("value")), update=lambda v, box: F.least(v, box), steps=4, active=lambda v, box: F.lit(True),
+                        mutate=lambda n, state, edges: edges.where("not (least(src, dst) = 2 and greatest(src, dst) = 3)") if n == 0 else None)
+    assert answer(run_vertex(pg, cut)) == {1: 1, 2: 1, 3: 3, 4: 3}
+
+
+def test_rank_options_truth_and_bound(spark):
+    rng = random.Random(5)
+    edges = [(rng.randrange(20), rng.randrange(20)) for _ in range(60)]
+    edges = [e for e in edges if e[0] != e[1]]
+    pg = make(spark, edges, k=3)
+    limit = rank_limit(edges, directed=False)
+    truth = rank.rank_truth(pg, 120)
+    assert all(abs(limit[v] - x) < 1e-6 for v, x in answer(truth).items())
+    short = rank.rank_block(pg, 6, order="random")
+    error = rank.l1_error(short.df, truth.df).first()["total_l1"]
+    assert error == pytest.approx(rank.error_bound(short)[-1], rel=1e-3)  # no vertex without out-edges: the bound is the error
+    stopped = rank.rank_block(pg, 100, tol=0.5)
+    assert stopped.supersteps < 60 and stopped.metrics[-1]["residual_l1"] < 0.5
+    total = rank.top_ranks(truth.df, 20, normalize=True).agg(F.sum("rank")).first()[0]
+    assert total == pytest.approx(1.0)
+    for run in (rank.rank_vertex, rank.rank_block, rank.rank_hybrid):
+        curve = rank.convergence_curve(lambda k, run=run, **o: run(pg, k, **o), truth.df, (2, 5, 9))
+        assert [c["steps"] for c in curve] == [2, 5, 9] and curve[0]["mean_l1"] > curve[1]["mean_l1"] > curve[2]["mean_l1"]
+        assert curve[0]["seconds"] < curve[2]["seconds"] and all(c["total_l1"] <= c["bound"] * 1.001 for c in curve)
+
+
+def test_every_vertex_needs_a_block(spark):
+    g = graph(spark.createDataFrame(PATH, "src long, dst long"))
+    few = spark.createDataFrame([(1, 0), (2, 1)], "vid long, pid int")
+    with pytest.raises(ValueError, match="4 vertices have no block"):
+        partition_graph(g, partition.custom_partition(g.vertices, few), 2)
+    assert partition_graph(g, partition.custom_partition(g.vertices, few, default=1), 2).vertices.where("pid = 1").count() == 5
+    low = spark.createDataFrame([(-5,), (0,), (99,)], "vid long")
+    assert sorted(r["pid"] for r in partition.range_partition(low, 3, 10).collect()) == [0, 0, 2]
+    even = partition.range_partition(spark.range(0, 800).select((F.col("id") ** 2).cast("long").alias("vid")), 4).groupBy("pid").count().collect()
+    assert len(even) == 4 and all(190 <= r["count"] <= 210 for r in even)
+
+
+def test_original_matching_and_the_greedy_oracle(spark):
+    rng = random.Random(8)
+    edges = sorted({tuple(sorted(rng.sample(range(40), 2))) for _ in range(90)})
+    pg = make(spark, edges, k=3)
+    greedy = greedy_matching([(u, v, 1.0) for u, v in edges])
+    assert not [e for e in edges if not {*e} & {x for p in greedy for x in p}]  # the oracle is maximal
+    for mode in ("block", "vertex"):
+        run = co.coarsen(pg, mode, 1, leaf_rule=False, hub_damping=False, stop_matched=0.5, phases=12)
+        pairs = run.info["merge_log"].collect()
+        asked = [m for m in run.metrics if "pairs" in m]
+        assert sum(m["pairs"] for m in asked) * 2 >= 0.5 * 40 and sum(m["pairs"] for m in asked[:-1]) * 2 < 0.5 * 40
+        assert all(tuple(sorted((p["vid"], p["merged_to"]))) in edges for p in pairs)
+        assert len(greedy) >= len(pairs) >= len(greedy) / 2 * 0.5
+        free = {r["vid"] for r in run.info["match"].where("status = 'FREE'").collect()}
+        assert co.free_edges(run.info["match"], pg.edges).count() == sum(1 for u, v in edges if u in free and v in free) * 2
+
+
+def test_local_coarsening_sends_nothing(spark):
+    pg = make(spark, [(i, i + 1) for i in range(20)], dict.fromkeys(range(21), 0), k=1)
+    block, vertex = co.coarsen(pg, "block", 1), co.coarsen(pg, "vertex", 1)
+    assert block.total("msg_network") == 0 < vertex.total("msg_network")
+
+
+def test_schedule_gives_the_scan(spark):
+    import numpy as np
+
+    from blockgraph.functions.kernels import schedule
+
+    rng = np.random.default_rng(3)
+    for n in (1, 7, 40):
+        m = rng.integers(0, n, (3 * n, 2))
+        order = np.lexsort((m[:, 1], m[:, 0]))
+        indptr = np.concatenate([[0], np.cumsum(np.bincount(m[:, 0], minlength=n))])
+        position = rng.permutation(n)
+        scan, ends = schedule(indptr, m[order, 1], n, position)
+        wave = np.empty(n, int)
+        wave[scan] = np.searchsorted(ends, np.arange(n), side="right")
+        assert sorted(scan.tolist()) == list(range(n))
+        assert all(wave[a] < wave[b] for a, b in m if a != b and position[a] < position[b])
+
+
+def test_star_settles_on_a_long_path(spark):
+    from blockgraph.operators.star import star_components
+
+    edges = spark.createDataFrame([(i, i + 1) for i in range(300)] + [(1000, 1000 + i) for i in range(1, 200)], "src long, dst long")
+    got = {r[0]: r[1] for r in star_components(edges).collect()}
+    assert got == {**dict.fromkeys(range(301), 0), **dict.fromkeys(range(1000, 1200), 1000)}
+
+
+def test_nearest_vectors_recall(spark):
+    import numpy as np
+
+    from blockgraph.sources.graphs import nearest
+
+    rng = np.random.default_rng(2)
+    x = rng.normal(size=(12, 16))[rng.integers(0, 12, 600)] + 0.4 * rng.normal(size=(600, 16))
+    v = spark.createDataFrame([(i, row.tolist()) for i, row in enumerate(x)] + [(9999, None)], "vec_id long, embedding array<double>")
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    score = u @ u.T
+    np.fill_diagonal(score, -9)
+    want = {(i, int(j)) for i in range(600) for j in np.argsort(-score[i])[:3]}
+    exact = {tuple(r) for r in nearest(v).collect()}
+    assert exact == want
+    some = {tuple(r) for r in nearest(v, cell_rows=50, probes=4).collect()}
+    assert len(some & want) >= 0.9 * len(want)
+
+
+def test_graph_close_removes_its_files(spark):
+    pg = make(spark, PATH)
+    assert pg.vertices.count() == 6 and len(pg.paths) == 3
+    pg.close()
+    with pytest.raises(Exception):
+        spark.read.parquet(*pg.vertices.inputFiles()).count()
 
 
 def test_leaf_rule_star_and_pair(spark):
