@@ -46,7 +46,9 @@ def _unicode_to_byte() -> dict[str, int]:
 class Encoder:
     """ids of texts; ``path`` is the vocabulary file in the tokenizers library's format."""
 
-    most_cached = 3_000_000
+    most_cached = 1_000_000
+    most_characters = 1 << 25
+    quick_bits = 21
 
     def __init__(self, path: str) -> None:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -63,10 +65,12 @@ class Encoder:
         self.reset()
 
     def reset(self) -> None:
+        self.quick = np.full(1 << self.quick_bits, -1, dtype=np.int32)  # the leading bits of a hash to a place
+        self.key_at = np.zeros(0, np.uint64)  # hash by place
         self.keys = np.zeros(0, np.uint64)  # sorted piece hashes
-        self.slot = np.zeros(0, np.int64)  # their places in the tables below
-        self.at, self.size, self.pool = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
-        self.char_at, self.char_size, self.chars = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
+        self.slot = np.zeros(0, np.int32)  # their places in the tables below
+        self.at, self.size, self.pool = np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.uint32)
+        self.char_at, self.char_size, self.chars = np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.uint32)
 
     def _starts(self, points: np.ndarray, bounds: np.ndarray) -> np.ndarray:
         """Where pieces begin; bounds: text offsets in code points."""
@@ -106,6 +110,12 @@ class Encoder:
                 begin[after[kind[after] == _LETTER]] = True
         return np.flatnonzero(begin)
 
+    def _insert_quick(self, keys: np.ndarray, slot: np.ndarray) -> None:
+        """Put pieces into the direct table where their place is free; the others are found by search."""
+        place = (keys >> np.uint64(64 - self.quick_bits)).astype(np.int64)
+        free = self.quick[place] < 0
+        self.quick[place[free][::-1]] = slot[free][::-1]
+
     def _lookup(self, keys: np.ndarray, starts: np.ndarray, ends: np.ndarray, points: np.ndarray, whole: str) -> np.ndarray:
         """Table places of the pieces with these distinct hashes; the library encodes unseen ones."""
         spot = np.searchsorted(self.keys, keys)
@@ -117,21 +127,23 @@ class Encoder:
             ids = [[t.id for t in merge(whole[s:e].encode().decode("latin-1").translate(stand_in))] for s, e in zip(starts[new].tolist(), ends[new].tolist(), strict=True)]
             size = np.array([len(x) for x in ids], dtype=np.int64)
             wide = ends[new] - starts[new]
-            slot = len(self.at) + np.arange(len(new))
-            self.at = np.concatenate([self.at, len(self.pool) + np.cumsum(size) - size])
-            self.char_at = np.concatenate([self.char_at, len(self.chars) + np.cumsum(wide) - wide])
-            self.size, self.char_size = np.concatenate([self.size, size]), np.concatenate([self.char_size, wide])
+            slot = (len(self.at) + np.arange(len(new))).astype(np.int32)
+            more = lambda old, add: np.concatenate([old, add.astype(np.int32)])
+            self.at, self.char_at = more(self.at, len(self.pool) + np.cumsum(size) - size), more(self.char_at, len(self.chars) + np.cumsum(wide) - wide)
+            self.size, self.char_size = more(self.size, size), more(self.char_size, wide)
             self.pool = np.concatenate([self.pool, np.array([y for x in ids for y in x], dtype=np.uint32)])
             shift = np.repeat(starts[new] - np.cumsum(wide) + wide, wide)
             self.chars = np.concatenate([self.chars, points[shift + np.arange(len(shift))]])
             where = np.searchsorted(self.keys, keys[new])
+            self.key_at = np.concatenate([self.key_at, keys[new]])
+            self._insert_quick(keys[new], slot)
             order = np.argsort(keys[new], kind="stable")
             self.keys, self.slot = np.insert(self.keys, where[order], keys[new][order]), np.insert(self.slot, where[order], slot[order])
             spot = np.searchsorted(self.keys, keys)
         return self.slot[spot]
 
-    def _fast(self, points: np.ndarray, bounds: np.ndarray, whole: str) -> tuple[np.ndarray, np.ndarray] | None:
-        """ids of all texts in a row and offsets of the texts; None if two pieces share a hash."""
+    def _fast(self, points: np.ndarray, bounds: np.ndarray, whole: str, count_only: bool) -> tuple[np.ndarray, np.ndarray] | None:
+        """ids of all texts in a row (none if only counted) and offsets of the texts; None if two pieces share a hash."""
         n = len(points)
         if not n:
             return np.zeros(0, np.uint32), np.zeros(len(bounds), np.int64)
@@ -140,33 +152,47 @@ class Encoder:
         up, down = T._Powers.upto(n)
         total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(self.code[points] * up, dtype=np.uint64)])
         keys = T.mix((total[ends] - total[starts]) * down[starts])
-        coded = pa.array(keys).dictionary_encode()
-        distinct, back = coded.dictionary.to_numpy(), coded.indices.to_numpy()
-        first = np.empty(len(distinct), dtype=np.int64)
-        first[back[::-1]] = np.arange(len(back))[::-1]
-        if len(self.keys) > self.most_cached:
+        if len(self.keys) > self.most_cached or len(self.chars) > self.most_characters:
             self.reset()
-        slot = self._lookup(distinct, starts[first], ends[first], points, whole)
+        slot = self.quick[(keys >> np.uint64(64 - self.quick_bits)).astype(np.int64)]
+        away = np.flatnonzero((slot < 0) | (self.key_at[slot] != keys)) if len(self.key_at) else np.arange(len(keys))
+        if len(away):
+            coded = pa.array(keys[away]).dictionary_encode()
+            distinct, back = coded.dictionary.to_numpy(), coded.indices.to_numpy()
+            first = np.empty(len(distinct), dtype=np.int64)
+            first[back[::-1]] = away[::-1]
+            slot[away] = self._lookup(distinct, starts[first], ends[first], points, whole)[back]
+        # every piece is compared with its cached spelling
         width = ends - starts
-        one, length = self.char_at[slot], width[first]
-        run = np.repeat(np.cumsum(length) - length, length)
-        within = np.arange(len(run)) - run
-        # every distinct piece is compared with its cached spelling, the others with its length and ends
-        same = np.array_equal(self.char_size[slot], length) and np.array_equal(self.chars[np.repeat(one, length) + within], points[np.repeat(starts[first], length) + within])
-        if not same or not (width == length[back]).all() or not (points[starts] == points[starts[first]][back]).all() or not (points[ends - 1] == points[ends[first] - 1][back]).all():
+        if not np.array_equal(self.char_size[slot], width):
+            return None
+        if not np.array_equal(self.chars[np.repeat(self.char_at[slot] - starts.astype(np.int32), width) + np.arange(n, dtype=np.int32)], points):
             return None
-        slot = slot[back]
         count = self.size[slot]
         offsets = np.concatenate([[0], np.cumsum(count)])
+        if count_only:
+            return self.pool[:0], offsets[np.searchsorted(starts, bounds)]
         source = np.repeat(self.at[slot] - offsets[:-1], count) + np.arange(int(offsets[-1]))
         return self.pool[source], offsets[np.searchsorted(starts, bounds)]
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         """ids of each text, as 32-bit unsigned integers."""
         out: list[np.ndarray] = [np.zeros(0, np.uint32)] * len(texts)
+        self._each(texts, out, np.zeros(len(texts), np.int64), False)
+        return out
+
+    def lengths(self, texts: list[str]) -> np.ndarray:
+        """How many ids each text has."""
+        size = np.zeros(len(texts), np.int64)
+        self._each(texts, [], size, True)
+        return size
 
+    def _each(self, texts: list[str], out: list[np.ndarray], size_of: np.ndarray, count_only: bool) -> None:
         def slowly(i: int) -> None:
-            out[i] = np.array(self.library.encode(texts[i], add_special_tokens=False).ids, dtype=np.uint32)
+            ids = self.library.encode(texts[i], add_special_tokens=False).ids
+            size_of[i] = len(ids)
+            if not count_only:
+                out[i] = np.array(ids, dtype=np.uint32)
 
         def flush(group: list[int]) -> None:
             size = np.array([len(texts[i]) for i in group], dtype=np.int64)
@@ -181,14 +207,16 @@ class Encoder:
                 if len(odd) < len(group):
                     flush([i for k, i in enumerate(group) if k not in odd])
                 return
-            done = self._fast(points, bounds, whole)
+            done = self._fast(points, bounds, whole, count_only)
             if done is None:
                 for i in group:
                     slowly(i)
                 return
             ids, offsets = done
-            for k, i in enumerate(group):
-                out[i] = ids[offsets[k] : offsets[k + 1]]
+            size_of[group] = np.diff(offsets)
+            if not count_only:
+                for k, i in enumerate(group):
+                    out[i] = ids[offsets[k] : offsets[k + 1]]
 
         group: list[int] = []
         held = 0
@@ -205,7 +233,6 @@ class Encoder:
                 group, held = [], 0
         if group:
             flush(group)
-        return out
 
 
 _ENCODERS: dict[str, Encoder] = {}
@@ -218,5 +245,9 @@ def encoder(path: str) -> Encoder:
     return _ENCODERS[path]
 
 
+def count_column(column: pa.Array, path: str) -> np.ndarray:
+    return encoder(path).lengths([t or "" for t in column.to_pylist()])
+
+
 def encode_column(column: pa.Array, path: str) -> list[np.ndarray]:
     return encoder(path).encode([t or "" for t in column.to_pylist()])

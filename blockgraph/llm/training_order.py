@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from blockgraph.llm import text as T
-from blockgraph.llm.bpe import encode_column
+from blockgraph.llm.bpe import count_column, encode_column
 from blockgraph.llm.files import open_input, open_output
 from blockgraph.storage import materialize, work_path
 
@@ -102,10 +102,6 @@ def _bodies(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
 
 
-def _sequences_of(ids: np.ndarray, p: OrderParams) -> int:
-    return len(ids) // p.length + 1  # with the end id
-
-
 def count_sequences(docs: DataFrame, p: OrderParams) -> np.ndarray:
     """Sequences of every task of the scan."""
 
@@ -115,7 +111,7 @@ def count_sequences(docs: DataFrame, p: OrderParams) -> np.ndarray:
         n = 0
         for whole in batches:
             for batch in T.pieces(whole, "text", 2 * T.SLICE):
-                n += sum(_sequences_of(t, p) for t in encode_column(batch.column(1), p.vocabulary))
+                n += int((count_column(batch.column(1), p.vocabulary) // p.length + 1).sum())  # with the end id
         yield pa.RecordBatch.from_arrays([pa.array([TaskContext.get().partitionId()], pa.int64()), pa.array([n], pa.int64())], names=["part", "n"])
 
     rows = _bodies(docs).mapInArrow(run, "part long, n long").toArrow()  # a row for each task
