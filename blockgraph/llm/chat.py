@@ -123,7 +123,7 @@ def format_conversations(turns: DataFrame, p: ChatParams = ChatParams()) -> Data
 
     Null or unknown roles are relabelled; a null text is empty; a null turn orders first; equal
     turns order by role and text; repeated rows are turns of their own; a null conv_id is one
-    conversation; an empty table gives an empty result.
+    conversation; texts of any length pass through whole; an empty table gives an empty result.
     """
     spark = turns.sparkSession
     base = turns.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.col("role").cast("string").alias("role"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))

@@ -92,7 +92,11 @@ class Fingerprinter:
 
 
 def fingerprints(docs: DataFrame, p: FingerprintParams = FingerprintParams()) -> DataFrame:
-    """doc_id and fingerprint of every row's whole text; a null text is an empty one."""
+    """doc_id and fingerprint of every row's whole text.
+
+    A null text is an empty one; a null doc_id stays null; repeated rows are repeated; an empty table
+    gives no row.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         f = Fingerprinter(p)

@@ -16,7 +16,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 
@@ -67,6 +67,7 @@ def digest32(payload: bytes) -> str:
     return base64.b32encode(hashlib.sha1(payload).digest()).decode()
 
 
+HOT = 10_000
 INDEX = "page_id long, url string, payload_digest string, record_type string, file string, offset long, length long"
 
 
@@ -82,11 +83,18 @@ def write_archives(pages: DataFrame, p: WarcParams = WarcParams(), folder: str |
     base = pages.select(
         F.col("page_id").cast("long").alias("page_id"), F.coalesce(F.col("url").cast("string"), F.lit("")).alias("url"), F.encode(F.coalesce(F.col("html").cast("string"), F.lit("")), "utf-8").alias("payload")
     ).withColumn("digest", F.sha1("payload"))
-    # few bytes a row: the payloads stay behind
-    equal = base.where(f"page_id is not null and octet_length(payload) >= {p.least}").groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first")
-    marked = base.join(equal, "digest", "left").select(
-        "page_id", "url", "payload", F.when((F.octet_length("payload") >= p.least) & (F.col("first") < F.col("page_id")), F.col("first")).alias("refers_to")
-    )
+    # digests and counts are few bytes a row; a digest with over a HOT-th of all rows (by counting
+    # there are fewer than HOT) is looked up by broadcast, so no task holds all payloads of one digest
+    groups = base.where(f"page_id is not null and octet_length(payload) >= {p.least}").groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n"))
+    seen = Observation()
+    equal = materialize(groups.observe(seen, F.sum("n").alias("rows")).where("n > 1"), "equal-digests")
+    limit = max(1, (seen.get["rows"] or 0) // HOT)
+    hot = equal.where(F.col("n") > limit).select("digest", F.col("first").alias("hot_first"))
+    cold = equal.where(F.col("n") <= limit).select(F.col("digest").alias("key"), F.col("first").alias("cold_first"))
+    salt = F.concat(F.lit("-"), F.xxhash64("page_id", "url").cast("string"))
+    known = base.join(F.broadcast(hot), "digest", "left").withColumn("key", F.when(F.col("hot_first").isNull(), F.col("digest")).otherwise(salt)).join(cold, "key", "left")
+    first = F.coalesce("hot_first", "cold_first")
+    marked = known.select("page_id", "url", "payload", F.when((F.octet_length("payload") >= p.least) & (first < F.col("page_id")), first).alias("refers_to"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out, uri, at = None, "", 0
@@ -118,7 +126,8 @@ def read_records(index: DataFrame, p: WarcParams = WarcParams()) -> DataFrame:
     """The records of the selected index rows, read back from their archives.
 
     Digest and length of a response are those of the bytes read; a mismatch with its header is
-    an error.  A revisit's payload is null: its digest and size come from its header.
+    an error.  A revisit's payload is null: its digest and size come from its header.  An index
+    row that occurs twice is read twice; an empty index gives no record.
     """
     spark = index.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))

@@ -412,25 +412,60 @@ def test_warc_round_trip(spark):
 
 
 def cheapest(roles, p):
-    """Least repair cost by exhaustive search over actions."""
-    r = chat.Repair(p)
-    best = {chat.NONE: 0.0}
-    for given in roles:
-        nxt = {}
-        for state, cost in best.items():
-            for after in range(4):
-                c = cost + r.steps[r.code(given)][0][state, after]
-                if c < nxt.get(after, 1e9):
-                    nxt[after] = c
-        best = nxt
-    return min(c + r.close[s] for s, c in best.items())
-
-
-def test_chat_repair(spark):
+    """Least repair cost by search over legal outputs, written apart from the operator."""
+    from functools import lru_cache
+
+    known = ("system", "user", "assistant")
+    given = [(r or "").strip().lower() for r in roles]
+    given = [r if r in known else None for r in given]
+    follow = {None: ("system", "user"), "system": ("user",), "user": ("assistant",), "assistant": ("user",)}
+
+    @lru_cache(None)
+    def rest(i, last):
+        """From turn i on, after an output that ends with ``last``; empty turns may come in anywhere."""
+        options = [0.0] if i == len(given) and last == "assistant" else []
+        seen, wave, paid = {last}, [last], 0.0
+        while wave:  # insert 0, 1, 2 ... empty turns, then take turn i or stop
+            for state in wave:
+                if i == len(given):
+                    if state == "assistant":
+                        options.append(paid)
+                    continue
+                for role in known:
+                    wrong = 0.0 if given[i] == role else p.relabel
+                    if role in follow[state]:
+                        options.append(paid + wrong + rest(i + 1, role))
+                    if paid == 0 and state == role:
+                        options.append(p.merge + wrong + rest(i + 1, role))
+            paid += p.insert
+            wave = [x for x in {y for z in wave for y in follow[z] if y != "system"} if x not in seen]
+            seen |= set(wave)
+        return min(options)
+
+    for i in range(len(given), 0, -1):
+        for last in (None, *known):
+            rest(i, last)
+    return rest(0, None)
+
+
+@pytest.mark.parametrize("tasks", ["2", "7"])
+def test_chat_repair(spark, tasks):
     p = chat.ChatParams()
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", tasks)
+    try:
+        _chat_repair(spark, p)
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
+def _chat_repair(spark, p):
     rows = [(1, 0, "user", "a"), (1, 1, "assistant", "b"), (2, 0, "assistant", "x"), (2, 1, "user", "y"), (3, 0, "user", "a"), (3, 1, "user", None), (3, 2, "bot", "c"), (4, 0, None, None), (None, 0, "user", "q"), (5, None, "system", "s"), (5, 1, "user", "u"), (5, 2, "assistant", "v")]
     rows += [(9, i, "user" if i % 2 == 0 else "assistant", f"t{i}") for i in range(400)] + [(9, 400, "user", "last"), (9, 7, "user", "twin"), (9, 7, "user", "twin")]
-    turns = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    rng = random.Random(2)
+    rows += [(20 + c, i, rng.choice(["user", "assistant", "system", "User ", "tool", None]), "w" * rng.randrange(3)) for c in range(25) for i in range(rng.randrange(1, 9))]
+    rows = [(*r, "x", 1) for r in rows]
+    turns = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string, part string, position int")
     out = chat.format_conversations(turns, p).collect()
     cost = {"keep": 0.0, "relabel": p.relabel, "merge": p.merge, "insert": p.insert}
     for conv in {r[0] for r in rows}:
@@ -442,11 +477,126 @@ def test_chat_repair(spark):
         assert body.count("<|end|>") == sum(r["action"] != "merge" for r in own)
         given = sorted((r for r in rows if r[0] == conv), key=lambda r: (r[1] is not None, r[1] or 0, r[2] or "", r[3] or ""))
         paid = sum(cost[r["action"]] + (p.relabel if r["action"] == "merge" and chat.Repair.code(r["source_role"]) != chat.ROLES.index(r["role"]) + 1 else 0) for r in own)
-        if conv != 9:
-            assert paid == pytest.approx(cheapest([r[2] for r in given], p)), conv
+        assert paid == pytest.approx(cheapest([r[2] for r in given], p)), conv
     assert chat.format_conversations(turns.limit(0)).count() == 0
 
 
+def test_fingerprints_from_their_definition(spark, docs):
+    """Fingerprints and both likenesses recomputed one bin at a time."""
+    p = fingerprint.FingerprintParams()
+    seeds = T.stream(211, p.bins)
+    one = lambda x: int(T.mix(np.array([x % (1 << 64)], dtype=np.uint64))[0])
+    shift = 64 - (p.bins.bit_length() - 1)
+
+    def codes(text):
+        s = next(T.shingle_sets(pa.array([text]), p.shingle))
+        low = {}
+        for h in (one(int(x) ^ 0xC2B2AE3D27D4EB4F) for x in s):
+            low[h >> shift] = min(low.get(h >> shift, 1 << 64), h)
+        out = []
+        for k in range(p.bins if low else 0):
+            at, attempt = k, 0
+            while at not in low:
+                at = one(int(seeds[k]) + attempt * 0x9E3779B97F4A7C15) >> shift
+                attempt += 1
+                if len(low) == 1:
+                    at = next(iter(low))
+            out.append(one(low[at]) % (1 << p.bits))
+        return out
+
+    def likeness(a, b):
+        if not a or not b:
+            return float(not a and not b)
+        agree = sum(x == y for x, y in zip(a, b)) / p.bins
+        return min(1.0, max(0.0, (agree - 2**-p.bits) / (1 - 2**-p.bits)))
+
+    some = docs.where("doc_id is not null and doc_id <> 3 and doc_id < 108")
+    rows = sorted(((r[0], r[1] or "") for r in some.select("doc_id", "text").collect()), reverse=True)
+    got = {r["doc_id"]: r for r in fingerprint.edited_likeness(some).collect()}
+    for k, (i, t) in enumerate(rows):
+        following = rows[(k + 1) % len(rows)][1]
+        half = len(t) // 2
+        own, edit, nxt = codes(t), codes(t[: len(t) - half] + following[:half]), codes(following)
+        assert got[i]["near_edited"] == pytest.approx(likeness(own, edit)) and got[i]["near_next"] == pytest.approx(likeness(own, nxt)), i
+        hexed = "".join(f"{x:x}" for x in own)
+        assert got[i]["fingerprint"] == hexed and got[i]["edited_fingerprint"] == "".join(f"{x:x}" for x in edit)
+
+
+def test_texts_beyond_one_slice(spark):
+    """A text of over a megabyte, cut into slices on the way, counts to its last word."""
+    rng = random.Random(30)
+    body = prose(rng, 250_000)
+    passage = "\n" + " ".join(rng.choice(WORDS) + str(rng.randrange(99)) for _ in range(40)) + ".\n" + prose(rng, 30) + "\n"
+    item = " ".join(rng.choice(WORDS) + rng.choice(WORDS) for _ in range(30))
+    texts = [body + passage + item, passage + prose(rng, 20), body[:-100] + " zz" + passage, "short text"]
+    assert len(texts[0]) > T.SLICE
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    near = {r["doc_id"]: r for r in neardup.near_duplicates(d).collect()}
+    assert [near[i]["n_shingles"] for i in range(4)] == [len(shingle_set(t, 5)) for t in texts]
+    assert near[2]["component_id"] == 0 and near[1]["component_id"] == 1
+    out = {r["doc_id"]: r["text"] for r in sentences.remove_repeated_spans(d).collect()}
+    assert passage.strip() not in out[1] and passage.strip() in out[0] and out[3] == texts[3]
+    b = spark.createDataFrame([(7, item)], "item_id long, text string")
+    assert {(r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(d, b).collect()} == {(0, 7)}
+    own = Encoder(vocabulary()).encode(texts)
+    packed = packing.pack(d, packing.PackParams(vocabulary())).groupBy("doc_id").agg(F.sum("length").alias("n")).collect()
+    assert {r["doc_id"]: r["n"] for r in packed} == {i: len(t) + 1 for i, t in enumerate(own)}
+    op = training_order.OrderParams(vocabulary())
+    read = training_order.read(training_order.write(d, op), op).groupBy("doc_id").agg(F.sum("length").alias("n")).collect()
+    assert {r["doc_id"]: r["n"] for r in read} == {i: len(t) + 1 for i, t in enumerate(own)}
+    assert {r["doc_id"]: r["n_chars"] for r in fingerprint.edited_likeness(d).collect()} == {i: len(t) for i, t in enumerate(texts)}
+    labels = spark.createDataFrame([(i, i % 2) for i in range(4)], "doc_id long, toxic int")
+    assert toxicity.score(d, toxicity.train(d, labels)).count() == 4
+    graded = quality.grade(d, quality.train(d, labels.withColumnRenamed("toxic", "grade")))
+    assert graded.count() == 4 and graded.where("expected_grade is null").count() == 0
+
+
+def test_quality_on_hard_rows(spark, docs, none):
+    ratings = spark.createDataFrame([(0, 1), (1, 2), (2, 1), (102, 2), (103, 1), (None, 2), (4, None)], "doc_id long, grade int")
+    model = quality.train(docs, ratings)
+    out = quality.grade(docs, model)
+    assert out.count() == docs.count() and out.where("expected_grade between 1 and 2").count() == docs.count()
+    assert quality.grade(none, model).count() == 0
+    untrained = quality.train(docs, ratings.limit(0))
+    assert quality.grade(docs, untrained).count() == docs.count()
+
+
+def test_conversion_of_pages_with_clashing_columns(spark):
+    pages = spark.createDataFrame([(1, "u", "<p>" + "x" * 2_000_000 + "</p>", "d", 1, "f"), (2, None, None, "d", 1, "f")], "page_id long, url string, html string, digest string, first int, refers_to string")
+    out = {r["page_id"]: r for r in warc.read_records(warc.write_archives(pages)).collect()}
+    assert out[1]["payload_bytes"] == 2_000_007 and out[2]["payload_bytes"] == 0
+
+
+@pytest.mark.parametrize("stage", ["toxicity", "near_dedup", "substring_dedup", "decontamination", "packing"])
+def test_pipeline_stage_on_hard_rows(spark, tmp_path, docs, none, stage):
+    import corpus_pipeline
+
+    d = str(tmp_path)
+    spark.createDataFrame([(i, int(i % 5 == 0)) for i in range(30)], "doc_id long, toxic int").write.parquet(f"{d}/labels.parquet")
+    items = [r["text"][:200] for r in docs.where("doc_id in (7, 9)").collect()]
+    spark.createDataFrame(list(enumerate(items)), "item_id long, text string").write.parquet(f"{d}/benchmark.parquet")
+    run = dict(corpus_pipeline.STAGES)[stage]
+    given = [r["doc_id"] for r in docs.collect()]
+    out = run(spark, docs, d)
+    rows = out.collect()
+    left = [r["doc_id"] for r in rows]
+    if stage != "packing":
+        assert out.columns == docs.columns
+    if stage == "near_dedup":
+        assert 100 not in left and 101 not in left and left.count(3) == 1 and {0, 102, 103, 104} <= set(left) and left.count(None) == 2
+    if stage == "substring_dedup":
+        assert sorted(map(str, left)) == sorted(map(str, given))
+        assert all((r["n_chars"] is None) if r["text"] is None else r["n_chars"] == len(r["text"]) for r in rows)
+        assert {r["text"] for r in rows if r["doc_id"] == 100} == {""}
+    if stage == "decontamination":
+        assert set(given) - set(left) == {7, 9}
+    if stage == "toxicity":
+        assert {102, 103, None} <= set(left)
+    if stage == "packing":
+        assert {r["doc_id"] for r in rows} == set(given) and all(0 <= r["offset"] and r["offset"] + r["length"] <= 2048 for r in rows)
+    assert run(spark, none, d).count() == 0
+
+
 def test_pipeline_on_hard_rows(spark, tmp_path, docs):
     import corpus_pipeline
 
