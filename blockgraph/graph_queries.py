@@ -14,8 +14,8 @@ from blockgraph.operators import components as cc
 from blockgraph.operators import gp, partition, paths, rank
 from blockgraph.plans.block import pack_blocks
 from blockgraph.plans.vertex import combine_messages
-from blockgraph.sources.graphs import EDGE_SQL, build_graph
-from blockgraph.storage import table
+from blockgraph.sources.graphs import EDGE_SQL, build_graph, write_bucketed
+from blockgraph.storage import table, work_path
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -383,3 +383,14 @@ add("sql_graph_neighbours", _in_sql("select v.vid as origin, n.vid, n.hops from
 add("sql_unpack_block", _in_sql("select t.src, t.dst, t.w from chain_blocks b, lateral unpack_block(b.owned, b.ghosts, b.indptr, b.targets, b.weights) t"), f"with {both_ways('conv_chain')} select a as src, b as dst, 1.0::double as w from u")
 add("sql_label_union", _in_sql("select least_label as component, count(*) as n from (select explode(map_values(m)) as least_label from (select map_from_arrays(transform(sequence(0, size(x) div 2 - 1), i -> x[2 * i]), transform(sequence(0, size(x) div 2 - 1), i -> x[2 * i + 1])) as m from (select label_union_agg(src, dst) as x from chain_edges) q) r) t group by 1"),
     "select min(conv_id * 64 + turn) as component, count(*) as n from conversations group by conv_id having count(*) > 1")
+
+
+@query("io_bucketed_edges", blocks_sql("conv_chain") + " select cast(src_pid as int) as src_pid, count(*) as edges, true as read_without_shuffle from c group by 1")
+def bucketed_edges(s: SparkSession, d: str) -> DataFrame:
+    """The topology as a bucketed table: grouping by owner block needs no exchange."""
+    path = work_path(s, "bucketed")
+    name = "bucketed_" + path.rsplit("-", 1)[-1]
+    write_bucketed(pgraph(s, d, "conv_chain").edges, name, 4, path)
+    counts = s.table(name).groupBy("src_pid").agg(F.count("*").alias("edges"))
+    plan = counts._jdf.queryExecution().executedPlan().toString()
+    return counts.withColumn("read_without_shuffle", F.lit("Exchange" not in plan))

@@ -132,7 +132,7 @@ def cc_async_block(pg: PGraph, **options) -> RunResult:
     return _named(run_block(pg, BlockProgram(step, "min", "label", kind="long"), **options))
 
 
-def cc_pull_sync(pg: PGraph, max_supersteps: int = 10_000) -> RunResult:
+def cc_pull_sync(pg: PGraph, max_supersteps: int = 10_000, **loop) -> RunResult:
     """Synchronous gather: vertices next to a changed one take the least label around them."""
     state = {"label": cut(pg.vertices.select("vid", F.col("vid").alias("component"), F.lit(True).alias("changed")), "label")[0]}
     edges = layout(pg.edges.select("src", "dst"), "src")
@@ -144,7 +144,7 @@ def cc_pull_sync(pg: PGraph, max_supersteps: int = 10_000) -> RunResult:
         fresh, c = cut(body, "label", active=F.sum(F.col("changed").cast("long")), msg_raw=F.sum("raw"))
         return {"label": fresh}, c, bool(c["active"])
 
-    final, metrics = run_supersteps(pg.edges.sparkSession, state, step, max_supersteps)
+    final, metrics = run_supersteps(pg.edges.sparkSession, state, step, max_supersteps, **loop)
     edges.unpersist()
     return RunResult(final["label"].select("vid", "component"), metrics, paths=state_paths(final))
 

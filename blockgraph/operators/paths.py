@@ -62,7 +62,7 @@ def sssp_hybrid(pg: PGraph, sources: list[int], **options) -> RunResult:
     return _named(run_hybrid(pg, ScalarProgram("distances", lambda ids: np.full(len(ids), _INF), compute, "min", along=True), **options))
 
 
-def reach(pg: PGraph, sources: DataFrame) -> RunResult:
+def reach(pg: PGraph, sources: DataFrame, **loop) -> RunResult:
     """(vid, hops): vertices reachable from sources(vid), by semi-naive expansion."""
     edges = layout(pg.edges.select("src", "dst"), "src")
     state = {"seen": cut(sources.select("vid", F.lit(0).alias("hops")).distinct(), "seen")[0]}
@@ -73,7 +73,7 @@ def reach(pg: PGraph, sources: DataFrame) -> RunResult:
         fresh, c = cut(s["seen"].union(found.select("vid", F.lit(n + 1).alias("hops"))), "seen", new=F.sum((F.col("hops") == n + 1).cast("long")))
         return {"seen": fresh}, {"active": c["new"]}, bool(c["new"])
 
-    final, metrics = run_supersteps(pg.edges.sparkSession, state, step)
+    final, metrics = run_supersteps(pg.edges.sparkSession, state, step, **loop)
     edges.unpersist()
     return RunResult(final["seen"], metrics, paths=state_paths(final))
 

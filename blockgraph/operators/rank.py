@@ -25,7 +25,7 @@ def _named(run: RunResult) -> RunResult:
     return run.renamed("vid", F.col("value").alias("rank"))
 
 
-def rank_classic(g: Graph, iters: int = 20, d: float = 0.85, dangling: str = "drop") -> RunResult:
+def rank_classic(g: Graph, iters: int = 20, d: float = 0.85, dangling: str = "drop", **loop) -> RunResult:
     """Every iteration recomputes all ranks from all ranks of the last one, starting from 1 - d."""
     spark = g.edges.sparkSession
     degree = g.edges.groupBy("src").agg(F.count("*").alias("degree"))
@@ -42,7 +42,7 @@ def rank_classic(g: Graph, iters: int = 20, d: float = 0.85, dangling: str = "dr
         fresh, c = cut(body, "rank", msg_raw=F.sum("raw"))
         return {"rank": derived(fresh.drop("raw"), fresh)}, c, True
 
-    final, metrics = run_supersteps(spark, state, step, iters)
+    final, metrics = run_supersteps(spark, state, step, iters, **loop)
     edges.unpersist()
     return RunResult(final["rank"].select("vid", "rank"), metrics)
 
@@ -172,7 +172,7 @@ def top_ranks(df: DataFrame, k: int = 10, normalize: bool = False) -> DataFrame:
     return df.orderBy(F.desc("rank"), "vid").limit(k)
 
 
-def hits(g: Graph, iters: int = 10) -> RunResult:
+def hits(g: Graph, iters: int = 10, **loop) -> RunResult:
     """Hubs and authorities, scores of Euclidean length 1 after every half step."""
     spark = g.edges.sparkSession
     edges = layout(g.edges.select("src", "dst"), "src")
@@ -195,6 +195,6 @@ def hits(g: Graph, iters: int = 10) -> RunResult:
             drop_path(spark, half._state_path)
         return {"s": fresh}, {}, True
 
-    final, metrics = run_supersteps(spark, state, step, iters)
+    final, metrics = run_supersteps(spark, state, step, iters, **loop)
     edges.unpersist(), back.unpersist()
     return RunResult(final["s"], metrics, paths=state_paths(final))

@@ -189,7 +189,7 @@ def run_block(pg: PGraph, program: BlockProgram, blocks: DataFrame | None = None
     spark = pg.edges.sparkSession
     packed = pack_blocks(pg) if blocks is None else blocks
     blocks = layout(packed, "pid")
-    fold = {"min": F.min, "max": F.max, "sum": F.sum}[program.combine]
+    fold = {"min": np.minimum, "max": np.maximum, "sum": np.add}[program.combine]
     kind, dtype = program.kind, program.dtype
     value_type = pa.int64() if kind == "long" else pa.float64()
     out_schema = f"kind int, pid int, vid long, value {kind}, blob binary, active boolean, residual double, gen int"
@@ -213,7 +213,9 @@ def run_block(pg: PGraph, program: BlockProgram, blocks: DataFrame | None = None
                     array = lambda c, t: np.asarray(get(c).values.to_numpy(zero_copy_only=False) if get(c).is_valid else [], dtype=t)
                     v = BlockView(get(0).as_py(), array(1, np.int64), array(2, np.int64), array(3, np.int32), array(4, np.int64), array(5, np.int64), array(6, np.float64), superstep, dtype)
                     mail_to, mail = array(8, np.int64), array(9, dtype)
-                    v.inbox_index, v.inbox_value = np.searchsorted(v.owned, mail_to), mail
+                    order = np.argsort(mail_to, kind="stable")
+                    met, first = np.unique(mail_to[order], return_index=True)
+                    v.inbox_index, v.inbox_value = np.searchsorted(v.owned, met), fold.reduceat(mail[order], first) if len(met) else mail
                     after = program.step(v, load(get(7).as_py()))
                     residual = float(np.abs(after[program.residual]).sum()) if program.residual else 0.0
                     row = (0, v.pid, None, None, dump(after), not v.halted, residual, superstep)
@@ -228,7 +230,8 @@ def run_block(pg: PGraph, program: BlockProgram, blocks: DataFrame | None = None
         return kernel
 
     def step(n: int, s: dict[str, DataFrame]) -> tuple[dict[str, DataFrame], dict[str, Any], bool]:
-        inbox = s["mail"].groupBy("pid", "vid").agg(fold("value").alias("value")).groupBy("pid").agg(F.sort_array(F.collect_list(F.struct("vid", "value"))).alias("mail"))
+        # a block gets at most one message from each copy of an owned vertex; its kernel folds them
+        inbox = s["mail"].groupBy("pid").agg(F.collect_list(F.struct("vid", "value")).alias("mail"))
         due = s["blocks"].select("pid", "blob", "active").join(inbox, "pid", "left").where(F.col("active") | F.col("mail").isNotNull())
         ready = blocks.join(due.hint("shuffle_hash"), "pid").select("pid", "owned", "ghosts", "ghost_owner", "indptr", "targets", "weights", "blob", F.col("mail.vid").alias("to"), F.col("mail.value").alias("value"))
         is_block = F.col("kind") == 0

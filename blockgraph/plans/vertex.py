@@ -57,7 +57,7 @@ def combine_messages(messages: DataFrame, how: str, level: str = "full") -> Data
 
 def run_vertex(
     pg: PGraph, program: VertexProgram, attributes: DataFrame | None = None, max_supersteps: int = 10_000, ckpt: Checkpointer | None = None, resume: bool = False, fail_at: int | None = None, combiner: bool = True,
-    watch: Callable[[int, DataFrame], dict | None] | None = None,
+    watch: Callable[[int, DataFrame], dict | None] | None = None, hub_edges: int = 1_000_000,
 ) -> RunResult:
     """Run to quiet or to ``program.steps``; returns (vid, value) and a row of counters per superstep.
 
@@ -71,13 +71,28 @@ def run_vertex(
     start = pg.vertices.join(degree, "vid", "left").select("vid", "pid", F.coalesce("degree", F.lit(0)).alias("degree"))
     if attributes is not None:
         start = start.join(attributes, "vid", "left")
-    state = {"state": cut(start.select("vid", "pid", "degree", program.init.alias("value"), program.init.alias("sent"), F.lit(True).alias("active")), "vertices")[0]}
-    topology = {"edges": layout(pg.edges.select("src", "dst", "w", "src_pid", "dst_pid"), "src")}
+    begin, c = cut(start.select("vid", "pid", "degree", program.init.alias("value"), program.init.alias("sent"), F.lit(True).alias("active")), "vertices", heaviest=F.max("degree"), edges=F.sum("degree"))
+    state = {"state": begin}
+    # a vertex with more edges than this is a hub: there are fewer than 100,000 of them, so what
+    # hubs send is broadcast to their edges, which lie in many tasks
+    limit = max(hub_edges, c["edges"] // 100_000)
+    plain = pg.edges.select("src", "dst", "w", "src_pid", "dst_pid")
+    topology = {"edges": layout(plain, "src")}
+    if c["heaviest"] > limit:
+        hubs = cut(start.where(F.col("degree") > limit).select(F.col("vid").alias("src")), "hubs")[0]
+        topology = {"edges": layout(plain.join(F.broadcast(hubs), "src", "left_anti"), "src"), "hubs": layout(plain.join(F.broadcast(hubs), "src", "left_semi"), "dst")}
     nought = lambda c: F.coalesce(c, F.lit(0))
 
+    def current() -> DataFrame:
+        edges = topology["edges"]
+        return (edges.unionByName(topology["hubs"]) if "hubs" in topology else edges).select("src", "dst", "w")
+
     def step(n: int, s: dict[str, DataFrame]) -> tuple[dict[str, DataFrame], dict, bool]:
         frontier = s["state"].where("active").select(F.col("vid").alias("src"), F.col("pid").alias("from_pid"), "value", "sent", "degree", F.lit(n).alias("superstep"))
-        raw = frontier.join(topology["edges"], "src").select("src_pid", "dst_pid", "dst", program.send.alias("msg")).where("msg is not null")
+        along = frontier.join(topology["edges"], "src")
+        if "hubs" in topology:
+            along = along.unionByName(F.broadcast(frontier.where(F.col("degree") > limit)).join(topology["hubs"], "src"))
+        raw = along.select("src_pid", "dst_pid", "dst", program.send.alias("msg")).where("msg is not null")
         if program.direct is not None:
             chosen = frontier.select(F.col("from_pid").alias("src_pid"), F.explode(program.direct).alias("m")).select("src_pid", F.col("m.dst").alias("dst"), F.col("m.msg").alias("msg"))
             raw = raw.unionByName(chosen.join(pg.vertices.select(F.col("vid").alias("dst"), F.col("pid").alias("dst_pid")), "dst"))
@@ -96,8 +111,10 @@ def run_vertex(
         fresh, c = cut(body, "vertices", msg_raw=F.sum("raw"), msg_combined=F.sum("combined"), msg_cross=F.sum("cross"), active=F.sum(F.col("active").cast("long")), residual_l1=F.max(F.lit(0.0)) if not number else pending)
         counters = c | {"msg_network": c["msg_combined"]}
         fresh = derived(fresh.select("vid", "pid", "degree", "value", "sent", "active"), fresh)
-        if program.mutate is not None and (changed := program.mutate(n, fresh, topology["edges"].select("src", "dst", "w"))) is not None:
-            topology["edges"].unpersist()
+        if program.mutate is not None and (changed := program.mutate(n, fresh, current())) is not None:
+            for old in topology.values():
+                old.unpersist()
+            topology.pop("hubs", None)
             pid = fresh.select(F.col("vid").alias("src"), F.col("pid").alias("src_pid"))
             placed = changed.join(pid, "src").join(pid.select(F.col("src").alias("dst"), F.col("src_pid").alias("dst_pid")), "dst")
             topology["edges"] = layout(cut(placed.select("src", "dst", "w", "src_pid", "dst_pid"), "topology")[0], "src")
@@ -110,10 +127,11 @@ def run_vertex(
         go_on = (n < program.steps) if program.steps is not None else counters["msg_raw"] > 0
         return {"state": fresh}, counters, go_on
 
-    limit = max_supersteps if program.steps is None else min(max_supersteps, program.steps)
+    most = max_supersteps if program.steps is None else min(max_supersteps, program.steps)
     look = None if watch is None else lambda n, s: watch(n + 1, s["state"].select("vid", "value"))
-    final, metrics = run_supersteps(spark, state, step, limit, ckpt=ckpt, resume=resume, fail_at=fail_at, watch=look)
-    topology["edges"].unpersist()
+    final, metrics = run_supersteps(spark, state, step, most, ckpt=ckpt, resume=resume, fail_at=fail_at, watch=look)
+    for old in topology.values():
+        old.unpersist()
     return RunResult(final["state"].select("vid", "value"), metrics, paths=state_paths(final))
 
 

@@ -219,6 +219,7 @@ def write_result(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "ov
     (w.partitionBy(*partition_by) if partition_by else w).save(path)
 
 
-def write_bucketed(pg_edges: DataFrame, name: str, buckets: int) -> None:
+def write_bucketed(pg_edges: DataFrame, name: str, buckets: int, path: str | None = None) -> None:
     """Topology as a table bucketed by owner block, which later joins read without a shuffle."""
-    pg_edges.write.mode("overwrite").bucketBy(buckets, "src_pid").sortBy("src_pid", "src").saveAsTable(name)
+    writer = pg_edges.write.mode("overwrite").bucketBy(buckets, "src_pid").sortBy("src_pid", "src")
+    (writer.option("path", path) if path else writer).saveAsTable(name)

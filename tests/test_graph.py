@@ -189,7 +189,7 @@ def test_resting_blocks_reach_no_task(spark):
     pg = make(spark, [(i, i + 1) for i in range(11)] + [(20, 21)], {**{i: i // 2 for i in range(12)}, 20: 6, 21: 6}, k=7)
     r = cc.cc_hybrid(pg)
     computed = [m["computed"] for m in r.metrics]
-    assert computed[0] == 7 and max(computed[1:]) < 7 and computed[-1] <= 2
+    assert computed[:2] == [7, 7] and computed[2] == 6 and computed == sorted(computed, reverse=True) and computed[-1] <= 2
     assert answer(r) == {**dict.fromkeys(range(12), 0), 20: 20, 21: 20}
     r.close()
 
@@ -249,6 +249,14 @@ def test_combiner_is_an_option(spark):
     assert with_it.total("msg_raw") == without.total("msg_raw") == without.total("msg_combined") > with_it.total("msg_combined")
 
 
+def test_hubs_are_split(spark):
+    star = [(0, i) for i in range(1, 40)] + [(50, 51), (39, 50)]
+    pg = make(spark, star, k=3)
+    plain, split = cc.cc_vertex(pg), cc.cc_vertex(pg, hub_edges=5)
+    assert answer(plain) == answer(split) == dict.fromkeys([*range(40), 50, 51], 0)
+    assert [m["msg_raw"] for m in plain.metrics] == [m["msg_raw"] for m in split.metrics]
+
+
 def test_vertex_program_facets(spark):
     from blockgraph.plans.vertex import VertexProgram, run_vertex
 
