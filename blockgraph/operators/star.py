@@ -42,12 +42,10 @@ def star_components(edges: DataFrame, src: str = "src", dst: str = "dst", max_ro
             break
         limit = max(1, c["ends"] // HOT)
         least = around.select("u", F.least("u", "m").alias("m"), "n")
-        hot, cold = F.broadcast(least.where(F.col("n") > limit).drop("n")), least.where(F.col("n") <= limit).drop("n")
+        hot, cold = F.broadcast(least.where(F.col("n") > limit).drop("n")), least.where(F.col("n") <= limit).drop("n").hint("merge")
         up = both.where("v > u")
         joined = up.join(hot, "u").unionByName(up.join(hot.select("u"), "u", "left_anti").join(cold, "u"))
         large = joined.select(F.col("v").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
-        large_path = work_path(spark, "star")
-        large = materialize(large, "star", large_path)
         low = large.groupBy("a").agg(F.min("b").alias("m"))
         small = (
             large.join(low, "a").where("b <> m").select(F.col("b").alias("hi"), F.col("m").alias("lo"))
@@ -56,7 +54,7 @@ def star_components(edges: DataFrame, src: str = "src", dst: str = "dst", max_ro
         )
         fresh = work_path(spark, "star")
         current = materialize(small, "star", fresh)
-        for old in (path, large_path, around._state_path):
+        for old in (path, around._state_path):
             drop_path(spark, old)
         path = fresh
     else:
