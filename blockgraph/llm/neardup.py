@@ -279,11 +279,11 @@ def verified_links(docs: DataFrame, spread: DataFrame, clusters: DataFrame, size
     placed = materialize(member.join(load, "cluster").select("doc_id", F.col("cluster").alias("group"), "blocks", "size"), "neardup-placed")
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     small = placed.where("blocks = 1").select("doc_id", "group", "blocks", F.col("doc_id").alias("known"))
-    links = _verify(_pairs_of_blocks(_features(texts.join(small, "doc_id").select("doc_id", "text", "group", "blocks", "known"), p)), p)
+    links = _verify(_pairs_of_blocks(_features(texts.join(small.hint("merge"), "doc_id").select("doc_id", "text", "group", "blocks", "known"), p)), p)
     large = placed.where("blocks > 1").select("doc_id", "size")
     if large.isEmpty():
         return materialize(links, "neardup-links")
-    sets = materialize(_features(texts.join(large.select("doc_id"), "doc_id", "left_semi"), p), "neardup-sets")
+    sets = materialize(_features(texts.join(large.select("doc_id").hint("merge"), "doc_id", "left_semi"), p), "neardup-sets")
     held = spread.join(large.withColumnRenamed("doc_id", "rep"), "rep")
     buckets = held.groupBy("band").agg(F.min("rep").alias("pivot"), F.count("*").alias("members"), F.sum("size").alias("total")).where("members > 1")
     # members against the smallest id of their buckets, which goes along to every chunk of them
