@@ -6,7 +6,7 @@ from conftest import SF
 from blockgraph.plans import workloads
 
 SMALL = {
-    "W1": {"graphs": ("conv_chain", "web_links"), "hows": ("hash", "gp")}, "W2": {"graphs": ("conv_chain",), "hows": ("hash",)}, "W3": {"graphs": ("conv_chain",), "hows": ("gp",)},
+    "W1": {"graphs": ("conv_chain", "web_links"), "hows": ("hash", "quantile")}, "W2": {"graphs": ("conv_chain",), "hows": ("hash",)}, "W3": {"graphs": ("conv_chain",), "hows": ("quantile",)},
     "W4": {"graphs": ("conv_chain",), "hows": ("hash",), "steps": (1, 3), "truth": 12}, "W5": {"graphs": ("web_links",), "hows": ("hash",), "steps": 2}, "W6": {"graphs": ("conv_chain",), "steps": 6},
     "W7": {"graphs": ("conv_chain",), "steps": 4}, "W8": {"graphs": ("conv_chain",), "hows": ("hash",), "steps": 2}, "W9": {"graphs": ("conv_chain",), "hows": ("hash",), "steps": 3, "coarsen_steps": 4, "every": 2},
     "W10": {"graphs": ("conv_chain",), "hows": ("hash",)}, "W11": {"graphs": ("conv_chain",), "steps": 2},
@@ -26,7 +26,7 @@ def test_workload_runs(spark, wid):
     if wid == "W1":
         assert {r["directed"] for r in rows if r["graph"] == "web_links"} == {True, False}
         cut = {r["partitioning"]: r["ncut"] for r in rows if r["graph"] == "conv_chain"}
-        assert cut["gp"] < cut["hash"]
+        assert cut["quantile"] < cut["hash"]
     if wid == "W2":
         assert totals["components", "block"]["msg_raw"] < totals["components", "vertex"]["msg_raw"]
         steps = [r for r in rows if r.get("report") == "superstep" and r["mode"] == "vertex"]
