@@ -93,9 +93,12 @@ def run_hybrid(pg: PGraph, program: ScalarProgram, order: str = "id", blocks=Non
         v.send(out, box[out])
         if not has[: v.n].any():
             v.all_halt()
-        return {"value": value, "inner": box[: v.n], "kept": has[: v.n], "scan": scan, "ends": ends}
+        after = {"value": value, "inner": box[: v.n], "kept": has[: v.n], "scan": scan, "ends": ends}
+        # of sums, what is under way yet bounds what is missing
+        return after | ({"pending": np.concatenate([box[: v.n], box[out]])} if program.combine == "sum" else {})
 
-    return run_block(pg, BlockProgram(step, program.combine, "value", program.steps, kind=program.kind), blocks, **options)
+    residual = "pending" if program.combine == "sum" else None
+    return run_block(pg, BlockProgram(step, program.combine, "value", program.steps, residual, kind=program.kind), blocks, **options)
 
 
 def vertex_as_block(program: ScalarProgram) -> BlockProgram:
