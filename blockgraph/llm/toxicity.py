@@ -69,18 +69,25 @@ def _sigmoid(z: np.ndarray) -> np.ndarray:
 def fit_nnpu(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, p: ToxicityParams) -> ToxicityModel:
     """Minimise the non-negative risk with logistic loss by proximal Adam on the full sample.
 
-    Without positives the model scores every text near 0.
+    Without positives the model scores every text near 0.  The two lists are emptied on the way:
+    only features that enough positives have are kept, as 32-bit places.
     """
     if not positive or not unlabelled:
         return ToxicityModel(np.zeros(0, np.int64), np.zeros(0, np.float32), -6.0, p)
     prior = min(max(prior, 1e-4), 0.9)
-    share = np.bincount(np.concatenate(positive), minlength=p.buckets)
+    share = np.zeros(p.buckets, dtype=np.int64)
+    for row in positive:
+        share[row] += 1  # a row's features are distinct
     kept = np.flatnonzero(share >= max(3.0, p.least_share * len(positive)))
-    place = np.full(p.buckets, -1, dtype=np.int64)
+    place = np.full(p.buckets, -1, dtype=np.int32)
     place[kept] = np.arange(len(kept))
 
     def csr(rows: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-        mapped = [m[m >= 0] for m in (place[r] for r in rows)]
+        mapped = []
+        while rows:
+            m = place[rows.pop()]
+            mapped.append(m[m >= 0])
+        mapped.reverse()
         return np.concatenate(mapped), np.concatenate([[0], np.cumsum([len(m) for m in mapped])])
 
     pi, po = csr(positive)
@@ -154,9 +161,11 @@ def train(docs: DataFrame, labels: DataFrame, p: ToxicityParams = ToxicityParams
 
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("text", "kind").mapInArrow(extract, "kind int, f binary").collect()
     sets: dict[int, list[np.ndarray]] = {0: [], 1: []}
-    for r in rows:
-        sets[r["kind"]].append(np.frombuffer(r["f"], dtype=np.int32))
-    return fit_nnpu(sets[1], sets[0], prior, p)
+    rows.reverse()
+    while rows:
+        kind, raw = rows.pop()
+        sets[kind].append(np.frombuffer(raw, dtype=np.int32))
+    return fit_nnpu(sets.pop(1), sets.pop(0), prior, p)
 
 
 def score(docs: DataFrame, model: ToxicityModel) -> DataFrame:
