@@ -459,3 +459,12 @@ def test_every_query_is_registered_with_sql():
 
 def test_degree_rules():
     assert partition.suggest_k(18_520_486, 59) == 177
+
+
+def test_suggest_k_and_recursion_follow_their_tables(spark, tmp_path):
+    from blockgraph import graph_queries, relational_queries
+
+    for name, key, n in (("customer", "c_custkey", 40), ("events", "event_id", 125_001), ("orders", "o_orderkey", 59 * 125_000 + 1)):
+        spark.range(n).withColumnRenamed("id", key).selectExpr("*", "timestamp_seconds(0) as o_orderdate").write.parquet(f"{tmp_path}/{name}.parquet")
+    assert [tuple(r) for r in graph_queries.QUERIES["suggest_k"](spark, str(tmp_path)).collect()] == [("customer", 40, 59), ("events", 125_001, 59), ("orders", 59 * 125_000 + 1, 118)]
+    assert [tuple(r) for r in relational_queries.QUERIES["op_recursion"](spark, str(tmp_path)).collect()] == [(1, 59 * 125_000 + 1)]
