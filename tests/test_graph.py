@@ -468,3 +468,14 @@ def test_suggest_k_and_recursion_follow_their_tables(spark, tmp_path):
         spark.range(n).withColumnRenamed("id", key).selectExpr("*", "timestamp_seconds(0) as o_orderdate").write.parquet(f"{tmp_path}/{name}.parquet")
     assert [tuple(r) for r in graph_queries.QUERIES["suggest_k"](spark, str(tmp_path)).collect()] == [("customer", 40, 59), ("events", 125_001, 59), ("orders", 59 * 125_000 + 1, 118)]
     assert [tuple(r) for r in relational_queries.QUERIES["op_recursion"](spark, str(tmp_path)).collect()] == [(1, 59 * 125_000 + 1)]
+
+
+def test_one_task_runs_like_the_superstep_loop(spark):
+    rng = random.Random(4)
+    pg = make(spark, [(rng.randrange(40), rng.randrange(40)) for _ in range(70)], k=4)
+    names = ("active", "computed", "msg_raw", "msg_network")
+    for run in (lambda **o: rank.rank_block(pg, 9, **o), lambda **o: rank.rank_hybrid(pg, 9, **o), lambda **o: cc.cc_hybrid(pg, **o)):
+        loop, one = run(), run(one_task_edges=1000)
+        assert one.df.inputFiles()[0].split("/")[-2].startswith("state-one-task") and answer(one) == pytest.approx(answer(loop), abs=1e-12)
+        assert [[m[c] for c in names] for m in one.metrics] == [[m[c] for c in names] for m in loop.metrics]
+        assert [m["residual_l1"] for m in one.metrics] == pytest.approx([m["residual_l1"] for m in loop.metrics])
