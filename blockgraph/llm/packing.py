@@ -32,9 +32,7 @@ from blockgraph.storage import materialize
 class PackParams:
     """vocabulary: tokenizer file; end: id closing every document; shard_rows: documents an index holds.
 
-    fit_rows: documents whose document frequencies weigh the terms of the dealing keys (those with
-    the least hashed ids); BM25 itself uses the frequencies of all documents.  keys: MinHash samples
-    of a key; task_bytes: text bytes a task is meant to hold.
+    keys: MinHash samples of a key; task_bytes: text bytes a task is meant to hold.
     """
 
     vocabulary: str
@@ -42,7 +40,6 @@ class PackParams:
     end: int = 1
     buckets: int = 1 << 16
     shard_rows: int = 2048
-    fit_rows: int = 4096
     keys: int = 3
     task_bytes: int = 32 << 20
     k1: float = 1.2
@@ -65,11 +62,13 @@ def _idf(df: np.ndarray, n: int) -> np.ndarray:
     return np.log1p((n - df + 0.5) / (df + 0.5)).astype(np.float32)
 
 
-def dealing_weights(docs: DataFrame, p: PackParams) -> np.ndarray:
-    """Per key sample and term, -log(u) / idf^2 with the frequencies of a bounded sample; least wins."""
-    sample = docs.select("doc_id").where("doc_id is not null").orderBy(F.xxhash64("doc_id"), "doc_id").limit(p.fit_rows)
-    chosen = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(sample), "doc_id", "left_semi")  # fit_rows ids
-    df, n, _ = _totals(chosen.select("text").mapInArrow(_counter(p), "chunk int, data binary"), p)
+def statistics(docs: DataFrame, p: PackParams) -> tuple[np.ndarray, int, np.ndarray]:
+    """Document frequencies, number of documents, and (documents, words, bytes) of all texts."""
+    return _totals(docs.select(F.coalesce(F.col("text").cast("string"), F.lit(""))).mapInArrow(_counter(p), "chunk int, data binary"), p)
+
+
+def dealing_weights(df: np.ndarray, n: int, p: PackParams) -> np.ndarray:
+    """Per key sample and term, -log(u) / idf^2 with the frequencies of all documents; least wins."""
     u = (T.stream(211, p.keys * p.buckets) >> np.uint64(11)).astype(np.float64).reshape(p.keys, p.buckets) / 2**53
     return (-np.log(u + 1e-18) / np.maximum(_idf(df, n), 1e-6) ** 2).astype(np.float32)
 
@@ -106,16 +105,15 @@ def _totals(parts: DataFrame, p: PackParams) -> tuple[np.ndarray, int, np.ndarra
     return total[: p.buckets], int(total[p.buckets]), total[p.buckets : p.buckets + 3]
 
 
-KEYED = "doc_id long, text string, keys array<int>, chunk int, data binary"
+KEYED = "doc_id long, text string, keys array<int>"
 
 
-def keyed(docs: DataFrame, p: PackParams) -> DataFrame:
-    """Every document with its dealing key, and rows (chunk, data) of the corpus statistics, in one pass."""
-    weights = docs.sparkSession.sparkContext.broadcast(dealing_weights(docs, p))  # keys x buckets numbers
+def keyed(docs: DataFrame, dealing: np.ndarray, p: PackParams) -> DataFrame:
+    """Every document with its dealing key."""
+    weights = docs.sparkSession.sparkContext.broadcast(dealing)  # keys x buckets numbers
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         w = weights.value
-        df = np.zeros(p.buckets + CHUNKS, dtype=np.int64)
         names = [c.split()[0] for c in KEYED.split(", ")]
         for whole in batches:
             for batch in T.pieces(whole, "text"):
@@ -125,7 +123,6 @@ def keyed(docs: DataFrame, p: PackParams) -> DataFrame:
                     lo, hi = int(offsets[i]), int(offsets[j])
                     t, rows = _buckets(data[lo:hi], offsets[i : j + 1] - lo, p)
                     terms, _, at = _bags(t, rows, p)
-                    _add(df, terms, j - i, len(t), hi - lo, p)
                     full = np.flatnonzero(np.diff(at))
                     if not len(full):
                         continue
@@ -135,11 +132,8 @@ def keyed(docs: DataFrame, p: PackParams) -> DataFrame:
                         hit = np.flatnonzero(x == np.repeat(least, np.diff(at)[full]))
                         out[i + np.searchsorted(at, hit, side="right") - 1, k] = terms[hit]
                 n = batch.num_rows
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0), batch.column(1), pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * p.keys), pa.array(out.ravel())), pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary())], names=names
-                )
-        chunk, data = _chunks(df)
-        yield pa.RecordBatch.from_arrays([pa.nulls(CHUNKS, pa.int64()), pa.nulls(CHUNKS, pa.string()), pa.nulls(CHUNKS, pa.list_(pa.int32())), pa.array(chunk, pa.int32()), pa.array(data, pa.binary())], names=names)
+                at = pa.array(np.arange(n + 1, dtype=np.int32) * p.keys)
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.ListArray.from_arrays(at, pa.array(out.ravel()))], names=names)
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).mapInArrow(run, KEYED)
 
@@ -292,13 +286,13 @@ class _Shard:
 def shard_order(docs: DataFrame, p: PackParams) -> tuple[DataFrame, np.ndarray, float]:
     """(doc_id, text) in key order over range partitions of bounded bytes; idf; mean length in words."""
     spark = docs.sparkSession
-    dealt = materialize(keyed(docs, p), "dealt")
-    df, n, (_, words, size) = _totals(dealt.where("chunk is not null").select("chunk", "data"), p)
+    df, n, (_, words, size) = statistics(docs, p)
+    dealt = materialize(keyed(docs, dealing_weights(df, n, p), p), "dealt")
     parts = max(1, min(int(size) // p.task_bytes + 1, n))
     parts = max(parts, min(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n // p.shard_rows)))
     keys = [F.col("keys")[k] for k in range(p.keys)]
     order = [*keys, F.col("doc_id"), F.xxhash64("text")]
-    rows = dealt.where("chunk is null").repartitionByRange(parts, *order).sortWithinPartitions(*order).select("doc_id", "text")
+    rows = dealt.repartitionByRange(parts, *order).sortWithinPartitions(*order).select("doc_id", "text")
     return rows, _idf(df, n), max(1.0, words / max(1, n))
 
 

@@ -606,3 +606,14 @@ def test_pipeline_on_hard_rows(spark, tmp_path, docs):
     spark.createDataFrame([(1, "some words that occur nowhere else at all")], "item_id long, text string").write.parquet(f"{d}/benchmark.parquet")
     out = corpus_pipeline.run(spark, d)
     assert out.count() > 0 and [n for n, _ in corpus_pipeline.STAGES] == ["toxicity", "near_dedup", "substring_dedup", "decontamination", "packing"]
+
+
+def test_packing_keys_are_weighed_by_all_documents(spark):
+    from blockgraph.llm import packing
+    from blockgraph.llm.queries import vocabulary
+
+    p = packing.PackParams(vocabulary())
+    docs = spark.createDataFrame([(i, "common words here") for i in range(5000)] + [(None, "common other"), (9999, None)], "doc_id long, text string")
+    df, n, totals = packing.statistics(docs, p)
+    assert n == 5002 and sorted(df[df > 0].tolist()) == [1, 5000, 5000, 5001] and totals[1] == 15002
+    assert not hasattr(p, "fit_rows")
