@@ -479,3 +479,21 @@ def test_one_task_runs_like_the_superstep_loop(spark):
         assert one.df.inputFiles()[0].split("/")[-2].startswith("state-one-task") and answer(one) == pytest.approx(answer(loop), abs=1e-12)
         assert [[m[c] for c in names] for m in one.metrics] == [[m[c] for c in names] for m in loop.metrics]
         assert [m["residual_l1"] for m in one.metrics] == pytest.approx([m["residual_l1"] for m in loop.metrics])
+
+
+def test_knn_graph_is_exact_past_the_probed_cells(spark, tmp_path, monkeypatch):
+    import numpy as np
+
+    from blockgraph.sources import graphs
+
+    x = np.random.default_rng(5).normal(size=(700, 24))
+    x[50:90] = x[50]  # equal vectors: the least ids win
+    spark.createDataFrame([(i, row.tolist()) for i, row in enumerate(x)], "vec_id long, embedding array<double>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    score = np.round(u @ u.T, 12)
+    np.fill_diagonal(score, -9)
+    want = {(i, int(j)) for i in range(700) for j in np.argsort(-score[i], kind="stable")[:3]}
+    monkeypatch.setattr(graphs, "EXACT_ROWS", 50)
+    assert {tuple(r) for r in graphs._BUILDERS["knn"](spark, str(tmp_path)).collect()} == want
+    some = {tuple(r) for r in graphs.nearest(spark.read.parquet(f"{tmp_path}/embeddings.parquet"), cell_rows=50).collect()}
+    assert some != want  # what the graph was built of
