@@ -497,3 +497,14 @@ def test_knn_graph_is_exact_past_the_probed_cells(spark, tmp_path, monkeypatch):
     assert {tuple(r) for r in graphs._BUILDERS["knn"](spark, str(tmp_path)).collect()} == want
     some = {tuple(r) for r in graphs.nearest(spark.read.parquet(f"{tmp_path}/embeddings.parquet"), cell_rows=50).collect()}
     assert some != want  # what the graph was built of
+
+
+def test_blocks_grow_in_number_not_in_size(spark):
+    from blockgraph import graph_queries as q
+
+    d = "/root/testdata/sf0.001"
+    for name, how in (("event_chain", "range"), ("order_tree", "hash")):
+        plain, sized = q.pgraph(spark, d, name, how), q.sized_pgraph(spark, d, name, how, block_edges=100)
+        assert sized.k > q.K and sized.vertices.count() == plain.vertices.count() and sized.edges.count() == plain.edges.count()
+        assert sized.edges.groupBy("src_pid").count().agg(F.max("count")).first()[0] < 300
+        assert q.sized_pgraph(spark, d, name, how).k == q.K
