@@ -419,6 +419,27 @@ def test_partitioner_beats_hash_on_a_chain(spark):
     assert cc.cc_block(good).total("msg_raw") < cc.cc_block(hp).total("msg_raw")
 
 
+def test_partitioner_leaves_no_table_to_the_driver(spark, monkeypatch):
+    """Broadcasts are built in the driver, which the ids of a few million vertices did not fit."""
+    from blockgraph import model
+
+    plans = []
+
+    def noted(write):
+        def run(df, *rest, **options):
+            plans.append(df._jdf.queryExecution().executedPlan().toString())
+            return write(df, *rest, **options)
+
+        return run
+
+    for module, name in ((co, "cut"), (gp, "materialize"), (model, "materialize")):
+        monkeypatch.setattr(module, name, noted(getattr(module, name)))
+    g = graph(spark.range(60).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst")).where("dst % 6 > 0"), spark.range(60).withColumnRenamed("id", "vid"))
+    found = gp.graph_partition(g, 2, rounds=1, target_coarse=4).df
+    assert found.count() == found.select("vid").distinct().count() == 60
+    assert len(plans) > 10 and not [x for x in plans if "Broadcast" in x]
+
+
 def test_projection_follows_merges(spark):
     log = spark.createDataFrame([(1, 2, 1), (2, 3, 2)], "vid long, merged_to long, round int")
     assert dict(gp.project(log, spark.createDataFrame([(3, 7)], "vid long, pid int")).collect()) == {1: 7, 2: 7, 3: 7}
