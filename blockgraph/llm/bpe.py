@@ -21,6 +21,8 @@ from blockgraph.llm import text as T
 _SPACE, _LETTER, _DIGIT, _OTHER, _RARE = 0, 1, 2, 3, 4
 _LIMIT = 0x250  # Latin blocks; plus general punctuation and currency signs below
 _EXTRA = range(0x2010, 0x2028)
+#: characters that are cut at once: their arrays stay in a core's cache
+GROUP = 1 << 18
 
 
 def _classes() -> np.ndarray:
@@ -72,10 +74,9 @@ class Encoder:
         self.at, self.size, self.pool = np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.uint32)
         self.char_at, self.char_size, self.chars = np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.uint32)
 
-    def _starts(self, points: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-        """Where pieces begin; bounds: text offsets in code points."""
+    def _starts(self, points: np.ndarray, bounds: np.ndarray, kind: np.ndarray) -> np.ndarray:
+        """Where pieces begin; bounds: text offsets in code points; kind: classes of the points."""
         n = len(points)
-        kind = self.kind[points]
         edge = np.zeros(n + 1, dtype=bool)
         edge[bounds] = True
         begin = edge[:n].copy()
@@ -142,15 +143,21 @@ class Encoder:
             spot = np.searchsorted(self.keys, keys)
         return self.slot[spot]
 
-    def _fast(self, points: np.ndarray, bounds: np.ndarray, whole: str, count_only: bool) -> tuple[np.ndarray, np.ndarray] | None:
-        """ids of all texts in a row (none if only counted) and offsets of the texts; None if two pieces share a hash."""
+    def _fast(self, points: np.ndarray, at: np.ndarray, kind: np.ndarray, bounds: np.ndarray, whole: str, count_only: bool) -> tuple[np.ndarray, np.ndarray] | None:
+        """ids of all texts in a row (none if only counted) and offsets of the texts; None if two pieces share a hash.
+
+        at: the points in the type that indexes arrays.
+        """
         n = len(points)
         if not n:
             return np.zeros(0, np.uint32), np.zeros(len(bounds), np.int64)
-        starts = self._starts(points, bounds)
+        starts = self._starts(points, bounds, kind)
         ends = np.append(starts[1:], n)
         up, down = T._Powers.upto(n)
-        total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(self.code[points] * up, dtype=np.uint64)])
+        total = np.empty(n + 1, dtype=np.uint64)
+        total[0] = 0
+        np.multiply(self.code[at], up, out=total[1:])
+        np.cumsum(total[1:], out=total[1:])
         keys = T.mix((total[ends] - total[starts]) * down[starts])
         if len(self.keys) > self.most_cached or len(self.chars) > self.most_characters:
             self.reset()
@@ -166,7 +173,7 @@ class Encoder:
         width = ends - starts
         if not np.array_equal(self.char_size[slot], width):
             return None
-        if not np.array_equal(self.chars[np.repeat(self.char_at[slot] - starts.astype(np.int32), width) + np.arange(n, dtype=np.int32)], points):
+        if not np.array_equal(self.chars[np.repeat(self.char_at[slot] - starts, width) + np.arange(n)], points):
             return None
         count = self.size[slot]
         offsets = np.concatenate([[0], np.cumsum(count)])
@@ -199,7 +206,9 @@ class Encoder:
             whole = "".join([texts[i] for i in group])
             points = np.frombuffer(whole.encode("utf-32-le"), dtype="<u4")
             bounds = np.concatenate([[0], np.cumsum(size)])
-            rare = np.flatnonzero(self.kind[points] == _RARE)
+            at = points.astype(np.intp)
+            kind = self.kind[at]
+            rare = np.flatnonzero(kind == _RARE)
             if len(rare):
                 odd = set(np.unique(np.searchsorted(bounds, rare, side="right") - 1).tolist())
                 for k in odd:
@@ -207,7 +216,7 @@ class Encoder:
                 if len(odd) < len(group):
                     flush([i for k, i in enumerate(group) if k not in odd])
                 return
-            done = self._fast(points, bounds, whole, count_only)
+            done = self._fast(points, at, kind, bounds, whole, count_only)
             if done is None:
                 for i in group:
                     slowly(i)
@@ -228,7 +237,7 @@ class Encoder:
                 continue
             group.append(i)
             held += len(t)
-            if held > T.SLICE:
+            if held > GROUP:
                 flush(group)
                 group, held = [], 0
         if group:

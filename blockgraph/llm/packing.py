@@ -28,6 +28,10 @@ from blockgraph.llm.gather import CHUNKS, add_up
 from blockgraph.storage import materialize
 
 
+#: text bytes whose words are found at once: their arrays stay in a core's cache
+SLICE = 1 << 18
+
+
 @dataclass(frozen=True)
 class PackParams:
     """vocabulary: tokenizer file; end: id closing every document; shard_rows: documents an index holds.
@@ -80,7 +84,7 @@ def _counter(p: PackParams):
         df = np.zeros(p.buckets + CHUNKS, dtype=np.int64)
         for batch in batches:
             data, offsets = T.utf8(batch.column(0))
-            for i, j in T.slices(offsets):
+            for i, j in T.slices(offsets, SLICE):
                 lo, hi = int(offsets[i]), int(offsets[j])
                 t, rows = _buckets(data[lo:hi], offsets[i : j + 1] - lo, p)
                 _add(df, _bags(t, rows, p)[0], j - i, len(t), hi - lo, p)
@@ -119,7 +123,7 @@ def keyed(docs: DataFrame, dealing: np.ndarray, p: PackParams) -> DataFrame:
             for batch in T.pieces(whole, "text"):
                 data, offsets = T.utf8(batch.column(1))
                 out = np.full((batch.num_rows, p.keys), -1, dtype=np.int32)
-                for i, j in T.slices(offsets):
+                for i, j in T.slices(offsets, SLICE):
                     lo, hi = int(offsets[i]), int(offsets[j])
                     t, rows = _buckets(data[lo:hi], offsets[i : j + 1] - lo, p)
                     terms, _, at = _bags(t, rows, p)
@@ -150,7 +154,9 @@ class ShardIndex:
         length = np.array([c.sum() for _, c in bags], dtype=np.float32)
         weight = idf[terms] * tf * (p.k1 + 1) / (tf + p.k1 * (1 - p.b + p.b * length[doc] / mean_length))
         order = np.argsort(terms, kind="stable")
-        self.doc, self.weight = doc[order], weight[order]
+        # in the types that bincount takes as they are
+        self.doc, self.weight = doc[order].astype(np.intp), weight[order].astype(np.float64)
+        self.alive = np.arange(self.n)  # documents that the postings and the matrix still hold
         counts = np.bincount(terms, minlength=p.buckets)
         self.count, self.bounds = counts, np.concatenate([[0], np.cumsum(counts)])
         # terms that an eighth of the shard holds are rows of a matrix: there are few of them, and adding rows is cheaper
@@ -164,8 +170,24 @@ class ShardIndex:
         shared = self.bounds[terms + 1] - self.bounds[terms] > 1
         self.queries = [terms[a:b][shared[a:b]] for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
 
+    def shrink(self, unused: np.ndarray) -> None:
+        """Leave only unused documents in the index once they are under three quarters of those it holds.
+
+        Weights stay, and so does what any unused document scores.
+        """
+        kept = unused[self.alive]
+        left = int(kept.sum())
+        if 4 * left > 3 * len(self.alive):
+            return
+        held = kept[self.doc]
+        before = np.concatenate([[0], np.cumsum(held)])[self.bounds]
+        place = np.cumsum(kept) - 1
+        self.doc, self.weight = place[self.doc[held]], self.weight[held]
+        self.bounds, self.count = before, np.diff(before)
+        self.dense, self.alive = np.compress(kept, self.dense, axis=1), self.alive[kept]
+
     def scores(self, d: int) -> np.ndarray:
-        """BM25 of every document for all terms of d that another document has."""
+        """BM25 of every document that is held for all terms of d that another document has."""
         own = self.queries[d]
         at = self.row[own]
         score = self.dense[at[at >= 0]].sum(axis=0)
@@ -175,7 +197,7 @@ class ShardIndex:
             total = np.cumsum(count)
             spot = np.repeat(self.bounds[rare] - total + count, count)
             spot += np.arange(len(spot))
-            score += np.bincount(self.doc[spot], weights=self.weight[spot], minlength=self.n)
+            score += np.bincount(self.doc[spot], weights=self.weight[spot], minlength=len(self.alive))
         return score
 
     def best_first(self, d: int, unused: np.ndarray, first: int = 32) -> Iterator[int]:
@@ -184,9 +206,9 @@ class ShardIndex:
         The best few are found without sorting the rest, which is sorted only if it is asked for.
         """
         score = self.scores(d)
-        score[~unused] = 0
+        score[~unused[self.alive]] = 0
         found = np.flatnonzero(score)
-        value = score[found]
+        value, found = score[found], self.alive[found]
         if len(found) > 4 * first:
             least = np.partition(value, len(value) - first)[len(value) - first]
             head = value >= least
@@ -260,6 +282,7 @@ class _Shard:
             lay(seed)
             cut = seed if unused[seed] else None
             if fill:
+                index.shrink(unused)
                 for d in index.best_first(seed, unused):
                     if lay(d):
                         cut = d if unused[d] else None
@@ -315,7 +338,7 @@ def pack(docs: DataFrame, p: PackParams) -> DataFrame:
                 ids = batch.column(0).to_pylist()
                 tokens = encode_column(batch.column(1), p.vocabulary)
                 data, offsets = T.utf8(batch.column(1))
-                for i, j in T.slices(offsets):
+                for i, j in T.slices(offsets, SLICE):
                     lo, hi = int(offsets[i]), int(offsets[j])
                     t, at = _buckets(data[lo:hi], offsets[i : j + 1] - lo, p)
                     terms, counts, at = _bags(t, at, p)

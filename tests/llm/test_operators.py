@@ -325,6 +325,22 @@ def test_packing_ranks_by_all_terms():
     assert 61 in index.neighbours(60, np.arange(62) != 60)
 
 
+def test_packing_index_without_used_documents_ranks_alike():
+    p = packing.PackParams("", buckets=64)
+    rng = np.random.default_rng(5)
+    bags = [(np.unique(rng.integers(0, 64, 12)).astype(np.int32),) for _ in range(200)]
+    bags = [(t, rng.integers(1, 4, len(t)).astype(np.int32)) for (t,) in bags]
+    idf = rng.random(64).astype(np.float32)
+    whole, index = packing.ShardIndex(bags, idf, 20.0, p), packing.ShardIndex(bags, idf, 20.0, p)
+    unused = np.ones(200, dtype=bool)
+    for left in (160, 140, 60, 3):
+        unused[rng.permutation(np.flatnonzero(unused))[left:]] = False
+        index.shrink(unused)
+        assert left <= len(index.alive) <= max(left * 4 / 3, left + 1)
+        for d in range(0, 200, 17):
+            assert index.neighbours(d, unused).tolist() == whole.neighbours(d, unused).tolist()
+
+
 def test_packing_follows_bm25_within_shards_dealt_by_content(spark):
     """Neighbours meet in a shard, and what follows a seed is the best unused document of it by brute force."""
     rng = random.Random(9)
