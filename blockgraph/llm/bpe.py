@@ -68,12 +68,22 @@ class Encoder:
 
     def reset(self) -> None:
         self.quick = np.full(1 << self.quick_bits, -1, dtype=np.int32)  # the leading bits of a hash to a place
+        self.pieces = self.held = self.spelt = 0  # how much of the tables below is in use: pieces, ids, characters
         self.key_at = np.zeros(0, np.uint64)  # hash by place
-        self.keys = np.zeros(0, np.uint64)  # sorted piece hashes
+        self.keys = np.zeros(0, np.uint64)  # sorted hashes of the pieces that the direct table has no room for
         self.slot = np.zeros(0, np.int32)  # their places in the tables below
         self.at, self.size, self.pool = np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.uint32)
         self.char_at, self.char_size, self.chars = np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, np.uint32)
 
+    def _put(self, name: str, used: int, values: np.ndarray) -> None:
+        """Write behind the used part of a table; a full one doubles, so that a new piece does not copy the old ones."""
+        table, end = getattr(self, name), used + len(values)
+        if end > len(table):
+            larger = np.zeros(max(end, 2 * len(table)), table.dtype)
+            larger[:used] = table[:used]
+            setattr(self, name, table := larger)
+        table[used:end] = values
+
     def _starts(self, points: np.ndarray, bounds: np.ndarray, kind: np.ndarray) -> np.ndarray:
         """Where pieces begin; bounds: text offsets in code points; kind: classes of the points."""
         n = len(points)
@@ -111,37 +121,41 @@ class Encoder:
                 begin[after[kind[after] == _LETTER]] = True
         return np.flatnonzero(begin)
 
-    def _insert_quick(self, keys: np.ndarray, slot: np.ndarray) -> None:
-        """Put pieces into the direct table where their place is free; the others are found by search."""
+    def _insert_quick(self, keys: np.ndarray, slot: np.ndarray) -> np.ndarray:
+        """Put pieces into the direct table where their place is free; true for those that found none."""
         place = (keys >> np.uint64(64 - self.quick_bits)).astype(np.int64)
         free = self.quick[place] < 0
         self.quick[place[free][::-1]] = slot[free][::-1]
+        return self.quick[place] != slot
 
     def _lookup(self, keys: np.ndarray, starts: np.ndarray, ends: np.ndarray, points: np.ndarray, whole: str) -> np.ndarray:
-        """Table places of the pieces with these distinct hashes; the library encodes unseen ones."""
+        """Table places of distinct hashes that the direct table lacks; the library encodes unseen pieces."""
         spot = np.searchsorted(self.keys, keys)
         spot[spot == len(self.keys)] = 0
         known = self.keys[spot] == keys if len(self.keys) else np.zeros(len(keys), bool)
+        out = np.empty(len(keys), dtype=np.int32)
+        out[known] = self.slot[spot[known]]
         new = np.flatnonzero(~known)
         if len(new):
-            merge, stand_in = self.library.model.tokenize, self.stand_in  # a piece is past the pre-tokeniser
-            ids = [[t.id for t in merge(whole[s:e].encode().decode("latin-1").translate(stand_in))] for s, e in zip(starts[new].tolist(), ends[new].tolist(), strict=True)]
-            size = np.array([len(x) for x in ids], dtype=np.int64)
+            merge = self.library.model.tokenize  # a piece is past the pre-tokeniser
             wide = ends[new] - starts[new]
-            slot = (len(self.at) + np.arange(len(new))).astype(np.int32)
-            more = lambda old, add: np.concatenate([old, add.astype(np.int32)])
-            self.at, self.char_at = more(self.at, len(self.pool) + np.cumsum(size) - size), more(self.char_at, len(self.chars) + np.cumsum(wide) - wide)
-            self.size, self.char_size = more(self.size, size), more(self.char_size, wide)
-            self.pool = np.concatenate([self.pool, np.array([y for x in ids for y in x], dtype=np.uint32)])
-            shift = np.repeat(starts[new] - np.cumsum(wide) + wide, wide)
-            self.chars = np.concatenate([self.chars, points[shift + np.arange(len(shift))]])
-            where = np.searchsorted(self.keys, keys[new])
-            self.key_at = np.concatenate([self.key_at, keys[new]])
-            self._insert_quick(keys[new], slot)
-            order = np.argsort(keys[new], kind="stable")
-            self.keys, self.slot = np.insert(self.keys, where[order], keys[new][order]), np.insert(self.slot, where[order], slot[order])
-            spot = np.searchsorted(self.keys, keys)
-        return self.slot[spot]
+            chars = points[np.repeat(starts[new] - np.cumsum(wide) + wide, wide) + np.arange(int(wide.sum()))]
+            # the bytes of all new pieces in stand-ins, and where each piece ends
+            spelling = "".join([whole[s:e] for s, e in zip(starts[new].tolist(), ends[new].tolist(), strict=True)]).encode().decode("latin-1").translate(self.stand_in)
+            stops = np.cumsum(1 + (chars >= 0x80) + (chars >= 0x800) + (chars >= 0x10000), dtype=np.int64)[np.cumsum(wide) - 1].tolist()
+            ids = [[t.id for t in merge(spelling[s:e])] for s, e in zip([0, *stops[:-1]], stops, strict=True)]
+            size = np.array([len(x) for x in ids], dtype=np.int64)
+            slot = (self.pieces + np.arange(len(new))).astype(np.int32)
+            self._put("at", self.pieces, self.held + np.cumsum(size) - size), self._put("char_at", self.pieces, self.spelt + np.cumsum(wide) - wide)
+            self._put("size", self.pieces, size), self._put("char_size", self.pieces, wide), self._put("key_at", self.pieces, keys[new])
+            self._put("pool", self.held, np.array([y for x in ids for y in x], dtype=np.uint32)), self._put("chars", self.spelt, chars)
+            self.pieces, self.held, self.spelt = self.pieces + len(new), self.held + int(size.sum()), self.spelt + len(chars)
+            out[new] = slot
+            left = np.flatnonzero(self._insert_quick(keys[new], slot))
+            left = left[np.argsort(keys[new][left], kind="stable")]
+            where = np.searchsorted(self.keys, keys[new][left])
+            self.keys, self.slot = np.insert(self.keys, where, keys[new][left]), np.insert(self.slot, where, slot[left])
+        return out
 
     def _fast(self, points: np.ndarray, at: np.ndarray, kind: np.ndarray, bounds: np.ndarray, whole: str, count_only: bool) -> tuple[np.ndarray, np.ndarray] | None:
         """ids of all texts in a row (none if only counted) and offsets of the texts; None if two pieces share a hash.
@@ -159,10 +173,10 @@ class Encoder:
         np.multiply(self.code[at], up, out=total[1:])
         np.cumsum(total[1:], out=total[1:])
         keys = T.mix((total[ends] - total[starts]) * down[starts])
-        if len(self.keys) > self.most_cached or len(self.chars) > self.most_characters:
+        if self.pieces > self.most_cached or self.spelt > self.most_characters:
             self.reset()
         slot = self.quick[(keys >> np.uint64(64 - self.quick_bits)).astype(np.int64)]
-        away = np.flatnonzero((slot < 0) | (self.key_at[slot] != keys)) if len(self.key_at) else np.arange(len(keys))
+        away = np.flatnonzero((slot < 0) | (self.key_at[slot] != keys)) if self.pieces else np.arange(len(keys))
         if len(away):
             coded = pa.array(keys[away]).dictionary_encode()
             distinct, back = coded.dictionary.to_numpy(), coded.indices.to_numpy()

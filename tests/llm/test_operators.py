@@ -282,6 +282,21 @@ def test_fingerprints(spark, docs, none):
     assert same == 1
 
 
+def test_new_pieces_do_not_copy_the_cached_ones():
+    from tokenizers import Tokenizer
+
+    lib, enc = Tokenizer.from_file(vocabulary()), Encoder(vocabulary())
+    enc.quick_bits = 6  # most pieces find no room in the direct table
+    enc.reset()
+    texts = [" ".join(f"w{i * 7919 + j}é{chr(97 + j % 26)} naïve—{j}€" for j in range(200)) for i in range(30)]
+    for at in (0, 10, 20, 0):
+        assert [x.tolist() for x in enc.encode(texts[at : at + 10])] == [lib.encode(t, add_special_tokens=False).ids for t in texts[at : at + 10]]
+    assert 0 < len(enc.keys) < enc.pieces == len(enc.keys) + int((enc.quick >= 0).sum()) and (np.diff(enc.keys) > 0).all()
+    tables = [getattr(enc, n) for n in ("chars", "pool", "at", "size", "char_at", "char_size", "key_at")]
+    assert enc.encode(["zyxwv"])[0].tolist() == lib.encode("zyxwv", add_special_tokens=False).ids
+    assert all(t is getattr(enc, n) for t, n in zip(tables, ("chars", "pool", "at", "size", "char_at", "char_size", "key_at"), strict=True))
+
+
 def test_packing_is_whole(spark, docs, none):
     from tokenizers import Tokenizer
 
