@@ -5,7 +5,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from blockgraph.functions.kernels import LabelUnion, bfs_components, greedy_matching, kway, local_components
+from blockgraph.functions.kernels import LabelUnion, bfs_components, greedy_matching, heavy_matching, kway, local_components, multilevel_kway
 from blockgraph.model import graph, partition_graph
 from blockgraph.operators import coarsen as co
 from blockgraph.operators import components as cc
@@ -440,6 +440,32 @@ def test_partitioner_leaves_no_table_to_the_driver(spark, monkeypatch):
     assert len(plans) > 10 and not [x for x in plans if "Broadcast" in x]
 
 
+def test_partitioner_leaves_a_small_coarse_graph_to_one_task(spark, monkeypatch):
+    """Every superstep costs the driver the same, however small the graph has become."""
+    n = 3000
+    g = graph(spark.createDataFrame([(i, i + 1) for i in range(n) if i % 100 != 99], "src long, dst long"), spark.range(n + 1).withColumnRenamed("id", "vid"))
+    run = gp.graph_partition(g, 4, target_coarse=60)
+    assert run.supersteps <= 2 + 9 and run.df.count() == run.df.select("vid").distinct().count() == n + 1
+    good, plain = partition_graph(g, run.df, 4), partition_graph(g, partition.hash_partition(g.vertices, 4), 4)
+    assert partition.ncut(good).first()[0] < partition.ncut(plain).first()[0] / 10 and partition.imbalance(good).first()[0] < 1.5
+    monkeypatch.setattr(gp, "MOST_COARSE_EDGES", 2500)
+    more = gp.graph_partition(g, 4, target_coarse=60)
+    assert more.supersteps > run.supersteps and more.info["edges"].count() <= 2500 < run.info["edges"].count()
+
+
+def test_multilevel_partition_of_a_path():
+    import numpy as np
+
+    n, at = 5000, np.random.default_rng(1).permutation(5000)
+    src, dst = np.concatenate([at[:-1], at[1:]]), np.concatenate([at[1:], at[:-1]])
+    part = multilevel_kway(np.ones(n), src, dst, np.ones(2 * n - 2), 4, 200)
+    assert len(part) == n and np.bincount(part, minlength=4).max() <= 1.3 * n / 4 and (part[src] != part[dst]).sum() < n / 20
+    mate = heavy_matching(n, at[:-1], at[1:], np.ones(n - 1), np.random.default_rng(2))
+    held = np.flatnonzero(mate >= 0)
+    assert (mate[mate[held]] == held).all() and not ((mate[at[:-1]] < 0) & (mate[at[1:]] < 0)).any()
+    assert heavy_matching(4, np.array([0, 1, 2]), np.array([1, 2, 3]), np.array([1.0, 5.0, 1.0]), np.random.default_rng(0)).tolist() == [-1, 2, 1, -1]
+
+
 def test_projection_follows_merges(spark):
     log = spark.createDataFrame([(1, 2, 1), (2, 3, 2)], "vid long, merged_to long, round int")
     assert dict(gp.project(log, spark.createDataFrame([(3, 7)], "vid long, pid int")).collect()) == {1: 7, 2: 7, 3: 7}
