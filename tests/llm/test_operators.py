@@ -648,3 +648,44 @@ def test_packing_keys_are_weighed_by_all_documents(spark):
     df, n, totals = packing.statistics(docs, p)
     assert n == 5002 and sorted(df[df > 0].tolist()) == [1, 5000, 5000, 5001] and totals[1] == 15002
     assert not hasattr(p, "fit_rows")
+
+
+def test_latent_index_is_fitted_on_every_text(spark, monkeypatch):
+    """The decomposition gets all rows, those without an id too, and equals that of the whole matrix."""
+    rng = random.Random(33)
+    fresh = lambda n: " ".join("".join(rng.choice("bcdfglmnprst") + rng.choice("aeiou") for _ in range(3)) for _ in range(n))
+    item = fresh(30)
+    rows = [(i if i % 3 else None, fresh(640) + (" " + item if i == 3 else "")) for i in range(40)]
+    d = spark.createDataFrame([*rows, (100, None), (101, "")], "doc_id long, text string")
+    p = decontaminate.DecontamParams(terms=512, rank=24, skip=2)
+    assert not hasattr(p, "fit_rows")
+    fitted = []
+    whole = decontaminate.randomised_svd
+    monkeypatch.setattr(decontaminate, "FLUSH", 50)
+    monkeypatch.setattr(decontaminate, "randomised_svd", lambda docs, idf, p: fitted.append((docs.count(), idf, whole(docs, idf, p))) or fitted[-1][2])
+    found = decontaminate.contaminated(d, spark.createDataFrame([(7, item)], "item_id long, text string"), p).collect()
+    assert [(r["doc_id"], r["item_id"]) for r in found] == [(None, 7)]
+    (n, idf, (_, v, mean)), passages = fitted[0], []
+    for _, text in rows:
+        _, t, _ = decontaminate._terms(np.frombuffer(text.encode(), np.uint8), np.array([0, len(text)]), p)
+        passages += [np.bincount(t[k : k + 64], minlength=p.terms) * idf for k in range(0, len(t), 64)]
+    a = np.array(passages)
+    assert n == 42 and np.allclose(mean, a.mean(axis=0), rtol=1e-4, atol=1e-6)
+    sketch = a.T @ (a @ np.random.default_rng(p.seed).standard_normal((p.terms, p.width)).astype(np.float32))
+    basis, _ = np.linalg.qr(sketch)
+    assert np.allclose(basis @ (basis.T @ v), v, atol=1e-3) and np.allclose(v.T @ v, np.eye(v.shape[1]), atol=1e-3)
+
+
+@pytest.mark.parametrize("texts", [1, 2, 6, 12, 30])
+def test_decontamination_of_few_or_uniform_texts(spark, texts):
+    """Too few directions for a latent space: every window is looked at."""
+    rng = random.Random(texts)
+    fresh = lambda n: " ".join("".join(rng.choice("bcdfglmnprst") + rng.choice("aeiou") for _ in range(3)) for _ in range(n))
+    item, words = fresh(20), fresh(20).split()
+    edited = " ".join("other" if k in (2, 7, 11) else w for k, w in enumerate(words))
+    b = spark.createDataFrame([(7, item), (8, " ".join(words)), (9, fresh(20))], "item_id long, text string")
+    own = [(i, fresh(25) + " " + (item if i == 0 else edited if i == 1 else "") + " " + fresh(25)) for i in range(texts)]
+    same = [(i, item) for i in range(texts)]
+    pairs = lambda rows: {(r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(spark.createDataFrame(rows, "doc_id long, text string"), b).collect()}
+    assert pairs(own) == ({(0, 7), (1, 8)} if texts > 1 else {(0, 7)})
+    assert pairs(same) == {(i, 7) for i in range(texts)}
