@@ -689,3 +689,17 @@ def test_decontamination_of_few_or_uniform_texts(spark, texts):
     pairs = lambda rows: {(r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(spark.createDataFrame(rows, "doc_id long, text string"), b).collect()}
     assert pairs(own) == ({(0, 7), (1, 8)} if texts > 1 else {(0, 7)})
     assert pairs(same) == {(i, 7) for i in range(texts)}
+
+
+def test_leaks_without_an_id_are_dropped(spark):
+    """Rows without an id are checked too; of rows with one id only the one that holds an item goes."""
+    rng = random.Random(34)
+    fresh = lambda n: " ".join("".join(rng.choice("bcdfglmnprst") + rng.choice("aeiou") for _ in range(3)) for _ in range(n))
+    items = [fresh(30), fresh(40)]
+    rows = [(i, fresh(300)) for i in range(20)] + [(None, fresh(90) + " " + items[0]), (None, fresh(90)), (3, fresh(90) + " " + items[1]), (50, None), (None, None), (51, "")]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    b = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    for one in (decontaminate.DecontamParams(), decontaminate.DecontamParams(block_items=1)):
+        left = decontaminate.drop_contaminated(d, b, one)
+        assert left.columns == d.columns
+        assert sorted(map(str, (tuple(r) for r in left.collect()))) == sorted(str(r) for k, r in enumerate(rows) if k not in (20, 22))
