@@ -555,3 +555,40 @@ def test_blocks_grow_in_number_not_in_size(spark):
         assert sized.k > q.K and sized.vertices.count() == plain.vertices.count() and sized.edges.count() == plain.edges.count()
         assert sized.edges.groupBy("src_pid").count().agg(F.max("count")).first()[0] < 300
         assert q.sized_pgraph(spark, d, name, how).k == q.K
+
+
+def test_rank_l1_modes_cuts_large_graphs_into_small_blocks(spark, monkeypatch):
+    """Past the bound, ranges of ids hold about equal shares; none holds the rest of the graph."""
+    from blockgraph import graph_queries
+    from blockgraph.model import RunResult
+
+    seen, small = [], "/root/testdata/sf0.001"
+
+    def stub(pg, max_iter, **_):
+        seen.append(pg)
+        return RunResult(spark.createDataFrame([(1, 1.0)], "vid long, rank double"), [])
+
+    for name in ("rank_vertex", "rank_hybrid", "rank_block"):
+        monkeypatch.setattr(rank, name, stub)
+    graph_queries.rank_l1_modes(spark, small)
+    before = seen[0]
+    monkeypatch.setattr(graph_queries, "BLOCK_EDGES", 1000)
+    monkeypatch.setattr(graph_queries, "RANK_BLOCK_EDGES", 100)
+    graph_queries.rank_l1_modes(spark, small)
+    m = seen[-1].edges.count()
+    heaviest = lambda pg: max(r["count"] for r in pg.edges.groupBy("src_pid").count().collect())
+    assert before.k == 8 and before.edges.count() == m > 1000 and seen[-1].k == -(-m // 100)
+    assert heaviest(seen[-1]) <= 300 < heaviest(before)
+
+
+def test_parts_of_a_block_run_follow_from_the_edges(spark, monkeypatch):
+    from blockgraph.plans import block
+
+    rng = random.Random(4)
+    edges = [(rng.randrange(60), rng.randrange(60)) for _ in range(200)]
+    pg = make(spark, edges, k=6, directed=True)
+    few = rank.rank_block(pg, 12)
+    monkeypatch.setattr(block, "TASK_EDGES", 25)
+    many = rank.rank_block(pg, 12)
+    assert few.held[0].rdd.getNumPartitions() == 2 and many.held[0].rdd.getNumPartitions() == -(-pg.edges.count() // 25)
+    assert answer(many) == pytest.approx(answer(few)) and [x["residual_l1"] for x in many.metrics] == pytest.approx([x["residual_l1"] for x in few.metrics])
